@@ -19,7 +19,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import plain_docs
@@ -107,6 +107,7 @@ def blocks(benchmark: DataFrame, block_words: int) -> Iterator[list[tuple[str, b
     yield block
 
 
+_SPANS = pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))
 _HITS = "doc_id long, n_words long, spans array<struct<a: long, b: long>>, items array<string>"
 
 
@@ -115,19 +116,29 @@ def hit_spans(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_word
     parts = list(blocks(benchmark, block_words))
     if len(parts) == 1:
         return _scan(plain_docs(docs), parts[0], width)
-    # Beyond one block: each document row carries its own key, so that rows with the same id stay apart.
-    keyed = plain_docs(docs, F.xxhash64("doc_id", "text").alias("own"), F.sha2(F.coalesce(F.col("text").cast("binary"), F.lit(b"")), 256).alias("sum")).groupBy("doc_id", "own", "sum").agg(F.first("text").alias("text"), F.count("*").alias("copies"))
-    found = [_scan(keyed, p, width, "own", "sum", "copies") for p in parts]
-    all_hits = found[0]
-    for x in found[1:]:
-        all_hits = all_hits.union(x)
-    union = all_hits.groupBy("doc_id", "own", "sum").agg(F.first("n_words").alias("n_words"), F.max("copies").alias("copies"), F.array_sort(F.flatten(F.collect_list("spans"))).alias("spans"), F.array_distinct(F.flatten(F.collect_list("items"))).alias("items"))
-    span = "struct<a: bigint, b: bigint>"
-    one = F.aggregate(
-        "spans", F.array().cast(f"array<{span}>"),
-        lambda done, x: F.when((F.size(done) > 0) & (x["a"] <= F.element_at(done, -1)["b"]), F.concat(F.slice(done, 1, F.size(done) - 1), F.array(F.struct(F.element_at(done, -1)["a"].alias("a"), F.greatest(F.element_at(done, -1)["b"], x["b"]).alias("b"))))).otherwise(F.concat(done, F.array(x))),
-    )
-    return union.select("doc_id", "n_words", one.alias("spans"), "items", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy")).drop("copy")
+    each = _by_blocks(docs, parts, width)
+    return each.select("doc_id", "n_words", "spans", "items", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy")).drop("copy")
+
+
+def _own() -> Column:
+    return F.xxhash64(F.col("text").cast("string"))
+
+
+def _by_blocks(docs: DataFrame, parts: list[list[tuple[str, bytes]]], width: int) -> DataFrame:
+    """One row per distinct (doc_id, text) with its number of copies, the hits of all blocks joined."""
+    keyed = plain_docs(docs, _own().alias("own"))
+    found = [_scan(keyed, p, width, "own") for p in parts]
+    every = found[0].withColumn("part", F.lit(0))
+    for i, x in enumerate(found[1:], 1):
+        every = every.union(x.withColumn("part", F.lit(i)))
+    each = every.groupBy("doc_id", "own").agg(F.first("n_words").alias("n_words"), F.flatten(F.collect_set("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_set("items"))).alias("items"), F.sum((F.col("part") == 0).cast("long")).alias("copies"))
+
+    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            spans = [[{"a": x, "b": y} for x, y in merged([(s["a"], s["b"]) for s in row])] for row in b.column("spans").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("n_words"), pa.array(spans, _SPANS), b.column("items"), b.column("own"), b.column("copies")], ["doc_id", "n_words", "spans", "items", "own", "copies"])
+
+    return each.select("doc_id", "n_words", "spans", "items", "own", "copies").mapInArrow(join, _HITS + ", own long, copies long")
 
 
 def _scan(docs: DataFrame, items: list[tuple[str, bytes]], width: int, *more: str) -> DataFrame:
@@ -137,18 +148,20 @@ def _scan(docs: DataFrame, items: list[tuple[str, bytes]], width: int, *more: st
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             rows = [table.value.scan(t.as_py()) for t in b.column("text")]
-            cols = [b.column("doc_id"), pa.array([r[0] for r in rows], pa.int64()), pa.array([[{"a": x, "b": y} for x, y in r[1]] for r in rows], pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))), pa.array([sorted(r[2]) for r in rows], pa.list_(pa.string()))]
+            cols = [b.column("doc_id"), pa.array([r[0] for r in rows], pa.int64()), pa.array([[{"a": x, "b": y} for x, y in r[1]] for r in rows], _SPANS), pa.array([sorted(r[2]) for r in rows], pa.list_(pa.string()))]
             yield pa.RecordBatch.from_arrays([*cols, *(b.column(c) for c in more)], ["doc_id", "n_words", "spans", "items", *more])
 
-    kinds = {"own": "long", "sum": "string", "copies": "long"}
-    return docs.select("doc_id", "text", *more).mapInArrow(run, _HITS + "".join(f", {c} {kinds[c]}" for c in more))
+    return docs.select("doc_id", "text", *more).mapInArrow(run, _HITS + "".join(f", {c} long" for c in more))
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 4_000_000) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated: a twentieth of the words hit, or more."""
-    found = hit_spans(docs, benchmark, width, block_words)
+    return _judged(hit_spans(docs, benchmark, width, block_words))
+
+
+def _judged(found: DataFrame, *more: str) -> DataFrame:
     n_hit = F.aggregate("spans", F.lit(0).cast("long"), lambda n, x: n + x["b"] - x["a"])
-    return found.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(F.array_sort("items"), ","), 256).alias("items_sha256")).withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
+    return found.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(F.array_sort("items"), ","), 256).alias("items_sha256"), *more).withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
 
 
 def clean_docs(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 4_000_000) -> DataFrame:
@@ -167,8 +180,8 @@ def clean_docs(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_wor
             return texts.map(judge, na_action=None).astype(bool)
 
         return docs.where(~bad(F.col("text").cast("string").cast("binary")))
-    keys = decontaminate(docs, benchmark, width, block_words).where("contaminated").select(F.col("doc_id").alias("_bad")).distinct()
-    return docs.join(keys, docs["doc_id"].cast("long").eqNullSafe(keys["_bad"]), "left_anti")
+    bad_rows = _judged(_by_blocks(docs, parts, width), "own").where("contaminated")
+    return docs.join(bad_rows, docs["doc_id"].cast("long").eqNullSafe(bad_rows["doc_id"]) & (F.xxhash64(docs["text"].cast("string")) == bad_rows["own"]), "left_anti")
 
 
 def cut_spans(text: bytes | None, spans: list[tuple[int, int]]) -> bytes | None:
