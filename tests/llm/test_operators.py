@@ -244,7 +244,7 @@ def test_quality(spark, tiny, pairs, odd):
         got = quality.quality(frame(spark, rows), labels).collect()
         assert norm((r.doc_id, r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words, r.base_failed) for r in got) == norm(brute.quality(rows))
         assert not any(r.kept and r.base_failed for r in got)
-        assert all(r.kept == (not r.base_failed and r.mean_ratio >= -0.5) for r in got)
+        assert all(r.kept == (not r.base_failed and r.mean_ratio >= -0.1) for r in got)
     none = quality.quality(frame(spark, pairs), labels.limit(0)).collect()
     assert all(r.mean_ratio == 0 for r in none)
 

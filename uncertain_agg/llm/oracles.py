@@ -1 +1,91 @@
-SQL: dict[str, str] = {}
+"""SQL that gives the rows of the operators' queries, for those that SQL can express on whole tables.
+
+SimHash (XXH64), toxicity (a trained model), token counts (an automaton over a vocabulary file), quality (XXH64 buckets),
+line dedup (edit distance in code points) and the pipeline have none; tests/llm hold them against plain versions.
+"""
+
+_LOWER = "translate({0}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_WORDS = r"regexp_extract_all(coalesce({0}, ''), '[^\x20\x09-\x0D]+')"
+_ITEM_WORDS = "regexp_extract_all(" + _LOWER.format("coalesce({0}, '')") + r", '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
+
+_DECONTAMINATE = rf"""
+WITH item AS (SELECT DISTINCT CAST(item_id AS VARCHAR) AS item, {_ITEM_WORDS.format("text")} AS w FROM benchmark WHERE item_id IS NOT NULL),
+win AS (SELECT DISTINCT item, least(len(w), 13) AS n, array_to_string(list_slice(w, i, i + least(len(w), 13) - 1), ' ') AS win
+        FROM (SELECT item, w, unnest(range(1, greatest(1, len(w) - 12) + 1)) AS i FROM item WHERE len(w) > 0) q),
+doc AS (SELECT row_number() OVER () AS r, doc_id, {_ITEM_WORDS.format("text")} AS w FROM documents),
+seen AS (SELECT r, n, i, array_to_string(list_slice(w, i, i + n - 1), ' ') AS win
+       FROM (SELECT r, w, n, unnest(range(1, len(w) - n + 2)) AS i FROM doc, (SELECT DISTINCT n FROM win) l WHERE len(w) >= n) q),
+hit AS (SELECT seen.r, seen.i, seen.n, win.item FROM seen JOIN win ON seen.n = win.n AND seen.win = win.win),
+covered AS (SELECT r, count(DISTINCT p) AS n_hit FROM (SELECT r, unnest(range(i, i + n)) AS p FROM hit) q GROUP BY r),
+found AS (SELECT r, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT r, item FROM hit) q GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(items, '')) AS items_sha256,
+ coalesce(n_hit, 0) > 0 AND 20 * coalesce(n_hit, 0) >= len(w) AS contaminated
+FROM doc LEFT JOIN covered USING (r) LEFT JOIN found USING (r)"""
+
+
+def _level(name: str, groups: str) -> str:
+    """CTEs with the posterior means of a level: groups has g, n, bad, mean0."""
+    return f"""{name}_g AS ({groups}),
+{name}_f AS (SELECT sum(n * pow(CAST(bad AS DOUBLE) / n - mean0, 2)) AS b, sum(mean0 * (1 - mean0)) AS w, sum(n * mean0 * (1 - mean0)) AS s FROM {name}_g),
+{name}_s AS (SELECT 1 / greatest(0.001, least(0.5, (b - w) / greatest(s - w, 1e-9))) - 1 AS strength FROM {name}_f),
+{name} AS (SELECT g, n, bad, strength, (bad + strength * mean0) / (n + strength) AS mean FROM {name}_g, {name}_s)"""
+
+
+_JUNK = " + ".join(f"(length(h) - length(replace(h, '{j}', ''))) / CAST({len(j)} AS DOUBLE)" for j in ("%%%", "###", "***", "$$$", "&amp;&amp;&amp;"))
+_URLS = rf"""
+WITH page AS (SELECT page_id, CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest, coalesce(html, '') AS h FROM pages),
+own AS (SELECT page_id, {_LOWER.format("regexp_extract(rest, '^[^/?#]*')")} AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path,
+        CASE WHEN regexp_matches({_LOWER.format("regexp_extract(rest, '^[^/?#]*')")}, '(^|[^a-z])(ads|adult|bets|casino|pills|porn|spam|viagra|xxx)([^a-z]|$)') OR 10 * ({_JUNK}) > length(h) - length(replace(h, ' ', '')) THEN 1 ELSE 0 END AS bad FROM page),
+hosts AS (SELECT host, count(*) AS n, sum(bad) AS bad, CASE WHEN len(str_split(host, '.')) > 2 THEN array_to_string(list_slice(str_split(host, '.'), -2, -1), '.') ELSE host END AS domain, str_split(host, '.')[-1] AS suffix FROM own GROUP BY host),
+domains AS (SELECT domain, suffix, sum(n) AS n, sum(bad) AS bad FROM hosts GROUP BY 1, 2), suffixes AS (SELECT suffix, sum(n) AS n, sum(bad) AS bad FROM domains GROUP BY 1),
+{_level("ls", "SELECT suffix AS g, n, bad, (SELECT (sum(bad) + 0.5) / (sum(n) + 1.0) FROM suffixes) AS mean0 FROM suffixes")},
+{_level("ld", "SELECT domain AS g, d.n, d.bad, ls.mean AS mean0 FROM domains d JOIN ls ON d.suffix = ls.g")},
+{_level("lh", "SELECT host AS g, h.n, h.bad, ld.mean AS mean0 FROM hosts h JOIN ld ON h.domain = ld.g")},
+known AS (SELECT g, greatest(0.0, mean - 1.645 * sqrt(mean * (1 - mean) / (n + strength + 1))) > 0.1 AS blocked FROM lh),
+rules(verdict, rh, rp) AS (VALUES ('block', 'com', '/en/'), ('allow', 'example.com', '/en/7'), ('allow', 'net', '/de/'), ('block', 'example.net', '/de/8'), ('block', 'org', '/es/')),
+fit AS (SELECT page_id, arg_max(rh || rp, length(rh || rp)) AS rule, arg_max(verdict, length(rh || rp)) AS verdict FROM own, rules WHERE (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp) GROUP BY page_id)
+SELECT own.page_id, host, path, rule, coalesce(fit.verdict, CASE WHEN blocked THEN 'block' ELSE 'allow' END) AS verdict FROM own JOIN known ON host = g LEFT JOIN fit ON own.page_id = fit.page_id"""
+
+_MIX = rf"""
+WITH d AS (SELECT doc_id, source, CAST(len({_WORDS.format("text")}) AS BIGINT) AS size FROM documents),
+a AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size, row_number() OVER (ORDER BY source NULLS LAST) AS src FROM d GROUP BY source),
+b AS (SELECT *, CAST(sum(source_size) OVER () AS BIGINT) AS total, CAST([5, 2, 1][(src - 1) % 3 + 1] AS BIGINT) AS weight, 3 * source_size AS most FROM a),
+c AS (SELECT *, coalesce(sum(most) OVER (ORDER BY CAST(most AS DOUBLE) / weight, src ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS most_before,
+      sum(weight) OVER (ORDER BY CAST(most AS DOUBLE) / weight, src ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS weight_left FROM b),
+e AS (SELECT *, (total - most_before) * weight >= most * weight_left AS is_full FROM c),
+f AS (SELECT *, total - coalesce(sum(most) FILTER (WHERE is_full) OVER (), 0) AS rest, coalesce(sum(weight) FILTER (WHERE NOT is_full) OVER (), 0) AS open_weight FROM e),
+g AS (SELECT src, source, source_size, total, CASE WHEN is_full THEN CAST(most AS DOUBLE) ELSE CAST(weight * rest AS DOUBLE) / CAST(open_weight AS DOUBLE) END AS target FROM f),
+h AS (SELECT *, CASE WHEN total > 0 THEN CAST(floor(target / total * 4294967296.0) AS BIGINT) ELSE 0 END AS width FROM g),
+share AS (SELECT *, CAST(sum(width) OVER (ORDER BY src) AS BIGINT) AS hi, CAST(sum(width) OVER (ORDER BY src) - width AS BIGINT) AS lo, greatest(1, (total + 1048575) // 1048576) AS block FROM h),
+slot AS (SELECT k, (k * 2654435769) % 4294967296 AS point FROM (SELECT unnest(range(CAST(0 AS BIGINT), (SELECT (max(total) + max(block) - 1) // max(block) FROM share))) AS k) q),
+drawn AS (SELECT src, row_number() OVER (PARTITION BY src ORDER BY k) - 1 AS nth, (source_size + block - 1) // block AS n_blocks FROM slot JOIN share ON point >= lo AND point < hi),
+times AS (SELECT src, nth % n_blocks AS block_no, count(*) AS times FROM drawn WHERE nth < 3 * n_blocks GROUP BY 1, 2),
+placed AS (SELECT row_number() OVER () AS r, doc_id, size, source_size, target, src, block, coalesce(sum(size) OVER (PARTITION BY src ORDER BY md5(coalesce(CAST(doc_id AS VARCHAR), '')), doc_id, size ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS o
+           FROM d JOIN share ON d.source IS NOT DISTINCT FROM share.source),
+piece AS (SELECT *, unnest(range(CAST(o // block AS BIGINT), CAST((o + size - 1) // block + 1 AS BIGINT))) AS block_no FROM placed WHERE size > 0),
+got AS (SELECT r, sum(times * (least(o + size, (p.block_no + 1) * block) - greatest(o, p.block_no * block))) AS taken FROM piece p JOIN times t ON p.src = t.src AND p.block_no = t.block_no GROUP BY r)
+SELECT doc_id, size, source_size, target, CAST(coalesce(taken, 0) AS BIGINT) AS taken FROM placed LEFT JOIN got USING (r)"""
+
+_SUBSTRING = rf"""
+WITH doc AS (SELECT row_number() OVER () AS r, doc_id, {_WORDS.format("text")} AS w FROM documents),
+win AS (SELECT r, i, array_to_string(list_slice(w, i, i + 34), ' ') AS win FROM (SELECT r, w, unnest(range(1, len(w) - 33)) AS i FROM doc WHERE len(w) >= 35) q),
+hit AS (SELECT r, i FROM win WHERE win IN (SELECT win FROM win GROUP BY win HAVING count(*) > 1)),
+gone AS (SELECT DISTINCT r, unnest(range(i, i + 35)) AS i FROM hit),
+word AS (SELECT r, unnest(w) AS word, unnest(range(1, len(w) + 1)) AS i FROM doc),
+kept AS (SELECT r, string_agg(word, ' ' ORDER BY i) AS kept, count(*) AS n FROM word ANTI JOIN gone USING (r, i) GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(n, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM doc LEFT JOIN kept USING (r)"""
+
+_LM = rf"""
+WITH doc AS (SELECT row_number() OVER () AS r, doc_id, {_WORDS.format("text")} AS w FROM documents),
+word AS (SELECT r, unnest(w) AS b, unnest(list_concat([NULL], w))  AS a, unnest(range(1, len(w) + 2)) AS i FROM doc WHERE len(w) > 0),
+pos AS (SELECT r, i, a, b FROM word WHERE b IS NOT NULL),
+c1 AS (SELECT b, count(*) AS n FROM pos GROUP BY 1), o1 AS (SELECT r, b, count(*) AS n FROM pos GROUP BY 1, 2),
+c2 AS (SELECT a, b, count(*) AS n FROM pos WHERE a IS NOT NULL GROUP BY 1, 2), o2 AS (SELECT r, a, b, count(*) AS n FROM pos WHERE a IS NOT NULL GROUP BY 1, 2, 3),
+size AS (SELECT r, greatest(1, (SELECT sum(len(w)) FROM doc) - len(w)) AS rest FROM doc),
+x AS (SELECT pos.r, pos.a, rest, c1.n - o1.n AS u, c2.n - o2.n AS n2, ca.n - oa.n AS n1 FROM pos JOIN size USING (r) JOIN c1 USING (b) JOIN o1 ON o1.r = pos.r AND o1.b = pos.b
+ LEFT JOIN c2 ON c2.a = pos.a AND c2.b = pos.b LEFT JOIN o2 ON o2.r = pos.r AND o2.a = pos.a AND o2.b = pos.b LEFT JOIN c1 ca ON ca.b = pos.a LEFT JOIN o1 oa ON oa.r = pos.r AND oa.b = pos.a),
+s AS (SELECT r, a IS NOT NULL AND n2 <= 0 AS lost, CASE WHEN n2 > 0 THEN ln(CAST(n2 AS DOUBLE) / greatest(n1, 1)) ELSE (CASE WHEN a IS NULL THEN 0 ELSE ln(0.4) END) + ln((CASE WHEN u > 0 THEN u ELSE 0.4 END) / CAST(rest AS DOUBLE)) END AS l FROM x),
+t AS (SELECT r, count(*) FILTER (WHERE lost) AS n_backoff, sum(l) AS log_score FROM s GROUP BY r)
+SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_backoff, 0) AS n_backoff, round(coalesce(log_score, 0), 4) AS log_score, round(log_score / len(w), 6) AS mean_log_score FROM doc LEFT JOIN t USING (r)"""
+
+SQL: dict[str, str] = {"op3_decontaminate": _DECONTAMINATE, "op4_url_reputation": _URLS, "op5_mix_sources": _MIX, "op7_substring_dedup": _SUBSTRING, "op8_lm_score": _LM}

@@ -68,7 +68,7 @@ def base_counts(docs: DataFrame) -> DataFrame:
     return p.withColumn("n_repeat_words", F.coalesce(_n_repeat_words(), F.lit(0)).cast("long")).drop("h3", "placed")
 
 
-def quality(docs: DataFrame, labels: DataFrame, buckets: int = 8192, threshold: float = -0.5, sample: int = 20_000) -> DataFrame:
+def quality(docs: DataFrame, labels: DataFrame, buckets: int = 8192, threshold: float = -0.1, sample: int = 20_000) -> DataFrame:
     """doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, mean_ratio."""
     # one row of `buckets` doubles: a proven bound for this broadcast
     ratios = F.broadcast(log_ratios(docs, labels, buckets, sample))

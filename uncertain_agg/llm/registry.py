@@ -6,6 +6,7 @@ from collections.abc import Callable
 
 import corpus_pipeline
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from . import decontaminate, lines, lm_score, mixing, oracles, quality, simhash, substring, tokens, toxicity, urls
 from .common import table
@@ -23,7 +24,7 @@ def queries() -> dict[str, Query]:
         "op5_mix_sources": lambda s, d: mixing.mix(docs(s, d)),
         "op6_token_counts": lambda s, d: tokens.token_counts(docs(s, d)),
         "op7_substring_dedup": lambda s, d: substring.substring_dedup(docs(s, d)),
-        "op8_lm_score": lambda s, d: lm_score.lm_scores(docs(s, d)),
+        "op8_lm_score": lambda s, d: lm_score.lm_scores(docs(s, d)).withColumns({"log_score": F.round("log_score", 4), "mean_log_score": F.round("mean_log_score", 6)}),
         "op9_quality": lambda s, d: quality.quality(docs(s, d), table(s, d, "labels")),
         "op10_line_dedup": lambda s, d: lines.line_report(docs(s, d)),
         "pipeline": corpus_pipeline.run,

@@ -88,7 +88,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = 20_000, n_features: in
         yield pa.RecordBatch.from_arrays([pa.array([own.tobytes()], pa.binary()), pa.array([n], pa.list_(pa.int64()))], ["own", "n"])
 
     counts, n = np.zeros((2, BUCKETS), np.int64), np.zeros(2, np.int64)
-    for row in bags.mapInArrow(count, "own binary, n array<long>").toLocalIterator():  # 12 rows of 2 MB
+    for row in bags.mapInArrow(count, "own binary, n array<long>").collect():  # 12 rows of 2 MB, whatever the input
         counts += np.frombuffer(bytes(row["own"]), np.int32).reshape(2, BUCKETS)
         n += np.array(row["n"])
     base = float((n[1] + 0.5) / (n.sum() + 1.0))

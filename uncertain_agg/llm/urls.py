@@ -5,8 +5,8 @@ shrunk towards that of its public suffix, which is shrunk towards that of all pa
 parent's posterior mean, and a strength fitted to the data by moments over the level's groups.  A url without a rule is
 blocked if even a lower bound of its host's posterior (mean less ``z`` standard deviations) exceeds ``limit``.
 
-Outcomes are an argument.  For the pages at hand, without outside labels, a page is bad if at least a tenth of the words
-of its html are junk: they end in a symbol repeated three times.
+Outcomes are an argument.  For the pages at hand, without outside labels, a page is bad if its host names what spam sells,
+or if over a tenth of the words of its html are junk: they end in a symbol repeated three times.
 
 Rules (verdict, host, path) come first: a rule fits its host and all subdomains if the url's path starts with its own;
 the longest wins.
@@ -26,6 +26,8 @@ from .common import LOWER, UPPER
 RULES = (("block", "com", "/en/"), ("allow", "example.com", "/en/7"), ("allow", "net", "/de/"), ("block", "example.net", "/de/8"), ("block", "org", "/es/"))
 #: What junk words end in, as html writes it.
 JUNK = ("%%%", "###", "***", "$$$", "&amp;&amp;&amp;")
+#: Words of hosts that spam uses.
+SPAM_WORDS = ("ads", "adult", "bets", "casino", "pills", "porn", "spam", "viagra", "xxx")
 
 
 def host_of(url: Column) -> Column:
@@ -38,12 +40,13 @@ def path_of() -> Column:
     return F.coalesce(F.regexp_extract(rest, "(?s)^[^/?#]*([^?#]*)", 1), F.lit(""))
 
 
-def junk_outcome() -> Column:
-    """1 if at least a tenth of the words of html are junk."""
+def weak_outcome() -> Column:
+    """1 if the host has a spam word, or over a tenth of the words of html are junk."""
     html = F.coalesce(F.col("html").cast("string"), F.lit(""))
     junk = sum(((F.length(html) - F.length(F.replace(html, F.lit(j), F.lit("")))) / len(j) for j in JUNK), F.lit(0.0))
     n = F.length(html) - F.length(F.translate(html, " ", ""))
-    return (10 * junk > n).cast("int")
+    named = F.coalesce(host_of(F.col("url").cast("string")), F.lit("")).rlike(f"(^|[^a-z])({'|'.join(SPAM_WORDS)})([^a-z]|$)")
+    return (named | (10 * junk > n)).cast("int")
 
 
 def parsed(pages: DataFrame, outcome: Column) -> DataFrame:
@@ -88,7 +91,7 @@ def reputation(outcomes: DataFrame, z: float = 1.645) -> DataFrame:
 
 def url_verdicts(pages: DataFrame, outcome: Column | None = None, limit: float = 0.1, z: float = 1.645, rules: tuple = RULES) -> DataFrame:
     """page_id, host, path, rule, verdict."""
-    own = parsed(pages, junk_outcome() if outcome is None else outcome)
+    own = parsed(pages, weak_outcome() if outcome is None else outcome)
     known = reputation(own.select("host", "bad"), z).select(F.col("host").alias("of"), (F.col("lower") > limit).alias("blocked"))
     judged = own.join(known, F.col("host") == F.col("of")).withColumn("fit", rule_for(rules))
     verdict = F.coalesce(F.col("fit.verdict"), F.when(F.col("blocked"), "block").otherwise("allow"))
