@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import numpy as np
 import pytest
+from pyspark.errors import AnalysisException
 from pyspark.sql import functions as F
 
 from uncertain_agg.operators import closed_form
@@ -39,9 +40,24 @@ def test_count_vectors(spark, tiny, folder, tmp_path):
     assert all(np.abs(np.array(last[k]) - np.array(batch[k])).max() < 1e-12 for k in batch)
 
 
-def test_watermark_refuses_timestamps_without_zone(spark, tiny):
-    events = spark.read.parquet(f"{tiny}/events.parquet")
-    from pyspark.errors import AnalysisException
-
+def test_watermark_refuses_timestamps_without_zone(spark, folder):
+    schema = spark.read.parquet(folder).schema
+    assert schema["ts"].dataType.simpleString() == "timestamp_ntz"
     with pytest.raises(AnalysisException):
-        events.withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).count().collect()
+        spark.readStream.schema(schema).parquet(folder).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).count()
+
+
+def test_late_and_repeated_events(spark, tiny, tmp_path):
+    """Rows behind the watermark and repeats of an event change nothing."""
+    events = spark.read.parquet(f"{tiny}/events.parquet").orderBy("ts")
+    first = events.limit(300)
+    folder, last = str(tmp_path / "late"), first.agg(F.max("ts")).first()[0]
+    first.coalesce(1).write.parquet(folder)
+    q = incremental.deduplicated(incremental.event_stream(spark, folder, 1), "1 hour").select("event_id", "ts")
+    run = lambda: q.writeStream.outputMode("append").format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "c3")).trigger(availableNow=True).start().awaitTermination(120)
+    run()
+    first.limit(50).withColumn("event_id", F.col("event_id") + 1_000_000).withColumn("ts", F.lit("1990-01-01").cast("timestamp_ntz")).coalesce(1).write.mode("append").parquet(folder)
+    first.where(F.col("ts") == F.lit(last)).coalesce(1).write.mode("append").parquet(folder)
+    run()
+    got = spark.read.parquet(str(tmp_path / "out"))
+    assert got.count() == 300 and got.select("event_id").distinct().count() == 300

@@ -754,7 +754,7 @@ def _(s, d):
     f = uncertain(s, d, "lineitem", "l_orderkey < 12", "l_orderkey").project(["l_orderkey"])
     udfs.register(s)
     f.df.select("l_orderkey", F.col(ANN).alias("ann")).createOrReplaceTempView("__uncertain_orders")
-    return s.sql("SELECT l_orderkey, w.value AS n_there, round(sum(w.prob), 6) AS prob FROM __uncertain_orders, LATERAL worlds(ann) w GROUP BY 1, 2")
+    return s.sql(O.nudged("SELECT l_orderkey, w.value AS n_there, round(sum(w.prob), 6) AS prob FROM __uncertain_orders, LATERAL worlds(ann) w GROUP BY 1, 2"))
 
 
 @query("sql_group_agg", O.by_worlds(items("l_orderkey < 50"), ["l_orderkey"], {"total": "s", "present": "c > 0"}))
