@@ -105,6 +105,20 @@ def edits(a, b):
     return row[-1]
 
 
+def within(a, b, most):
+    """Whether a and b are within so many edits: the table's cells near the diagonal alone."""
+    if abs(len(a) - len(b)) > most:
+        return False
+    far = most + 1
+    row = {j: j for j in range(min(most, len(b)) + 1)}
+    for i, x in enumerate(a, 1):
+        new = {}
+        for j in range(max(0, i - most), min(len(b), i + most) + 1):
+            new[j] = min(row.get(j, far) + 1, new.get(j - 1, far) + 1, row.get(j - 1, far) + (j > 0 and x != b[j - 1]) if j else far)
+        row = new
+    return row.get(len(b), far) <= most
+
+
 def line_dedup(docs, most=1, min_chars=20):
     """(doc_id, n_lines, removed line numbers, n_links) of each document."""
     place = lambda d, i: ((d is not None, d or 0), i)
@@ -113,7 +127,7 @@ def line_dedup(docs, most=1, min_chars=20):
         for i, line in enumerate((text or "").split("\n")):
             if len(line) >= min_chars:
                 first[line] = min(first.get(line, place(d, i)), place(d, i))
-    links = {x: [y for y in first if y != x and abs(len(x) - len(y)) <= most and edits(x, y) <= most] for x in first}
+    links = {x: [y for y in first if y != x and within(x, y, most)] for x in first}
     out = []
     for d, text in docs:
         lines, gone, n = (text or "").split("\n"), [], 0

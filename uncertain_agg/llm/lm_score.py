@@ -7,7 +7,7 @@ S(w | context) = count(context w) / count(context) if that n-gram occurs elsewhe
 context); for a single word count(w) / N, and alpha / N for a word that occurs nowhere else (N words elsewhere, 1 at
 least).  An n-gram does not cross documents; the first words of a text have the context that there is.
 
-Counts travel packed (see exchange), each n-gram once per block.  Order 2 keeps what is shuffled below three times the
+Counts travel packed (see exchange), each n-gram once per block, as differences of sorted hashes.  Order 2 keeps what is shuffled below three times the
 compressed input; a higher ``order`` costs about twice the input each.
 
 Defined results: a text without words has score 0 and mean null; equal rows count for each other; other columns are not
@@ -56,16 +56,16 @@ def lm_scores(docs: DataFrame, order: int = 2, alpha: float = 0.4, least: int =
     def send(block: pa.Table) -> pa.Table:
         grams, _ = _grams(sorted_docs(block), order)
         keys, counts = _counted(grams)
-        by, found, start = to_buckets(keys, keys >> np.uint64(8), n_buckets)
+        by, found, start = to_buckets(keys, _range_bucket(keys, n_buckets), n_buckets)
         keys, counts = keys[by], counts[by].astype(np.uint32)
         cut = list(zip(start[:-1], start[1:], strict=True))
         return pa.table({
             "bucket": pa.array(found, pa.int32()), "block": pa.array([block.column("block")[0].as_py()] * len(found), pa.int32()),
-            "keys": pa.array([keys[a:b].tobytes() for a, b in cut], pa.binary()), "counts": pa.array([_thin(counts[a:b]) for a, b in cut], pa.binary()),
+            "keys": pa.array([_pack_keys(keys[a:b]) for a, b in cut], pa.binary()), "counts": pa.array([_thin(counts[a:b]) for a, b in cut], pa.binary()),
         })
 
     def meet(rows: pa.Table) -> pa.Table:
-        parts = [np.frombuffer(x, np.uint64) for x in rows.column("keys").to_pylist()]
+        parts = [_unpack_keys(x) for x in rows.column("keys").to_pylist()]
         counts = np.concatenate([_thick(x) for x in rows.column("counts").to_pylist()])
         keys, back = np.unique(np.concatenate(parts), return_inverse=True)
         total = np.zeros(len(keys), np.uint64)
@@ -80,7 +80,7 @@ def lm_scores(docs: DataFrame, order: int = 2, alpha: float = 0.4, least: int =
         docs = sorted_docs(block)
         grams, sizes = _grams(docs, order)
         keys, _ = _counted(grams)
-        by, found, start = to_buckets(keys, keys >> np.uint64(8), n_buckets)
+        by, found, start = to_buckets(keys, _range_bucket(keys, n_buckets), n_buckets)
         place = dict(zip(found.tolist(), zip(start[:-1].tolist(), start[1:].tolist(), strict=True), strict=True))
         total = np.zeros(len(keys), np.float64)
         for bucket, packed in zip(answers.column("bucket").to_pylist(), answers.column("totals").to_pylist(), strict=True):
@@ -99,14 +99,37 @@ def lm_scores(docs: DataFrame, order: int = 2, alpha: float = 0.4, least: int =
     return scored.withColumn("mean_log_score", F.when(F.col("n_words") > 0, F.col("log_score") / F.col("n_words")))
 
 
+def _planes(x: np.ndarray, width: int) -> bytes:
+    """The first bytes of all values, then the second and so on: what is alike compresses."""
+    return x.astype(f"<u{width}").view(np.uint8).reshape(-1, width).T.tobytes()
+
+
+def _unplaned(data: bytes, width: int) -> np.ndarray:
+    return np.frombuffer(data, np.uint8).reshape(width, -1).T.copy().view(f"<u{width}").ravel().astype(np.uint64)
+
+
 def _thin(x: np.ndarray) -> bytes:
-    """Counts as bytes, each of the least width that holds the largest; the width comes first."""
+    """Counts, each of the least width that holds the largest; the width comes first."""
     width = next(w for w in (1, 2, 4, 8) if not len(x) or int(x.max()) < 1 << 8 * w)
-    return bytes([width]) + x.astype(f"<u{width}").tobytes()
+    return bytes([width]) + _planes(x, width)
 
 
 def _thick(packed: bytes) -> np.ndarray:
-    return np.frombuffer(packed, f"<u{packed[0]}", offset=1).astype(np.uint64)
+    return _unplaned(packed[1:], packed[0])
+
+
+def _pack_keys(sorted_keys: np.ndarray) -> bytes:
+    """Ascending keys as differences: neighbours in a bucket are close, so the upper bytes are zero."""
+    return _planes(np.diff(sorted_keys, prepend=np.uint64(0)), 8)
+
+
+def _unpack_keys(packed: bytes) -> np.ndarray:
+    return np.cumsum(_unplaned(packed, 8), dtype=np.uint64)
+
+
+def _range_bucket(keys: np.ndarray, n_buckets: int) -> np.ndarray:
+    """Number of the key's even range, 0 .. n_buckets - 1."""
+    return (keys >> np.uint64(32)) * np.uint64(n_buckets) >> np.uint64(32)
 
 
 def _score_one(grams: list[np.ndarray], keys: np.ndarray, total: np.ndarray, n_all: float, alpha: float) -> tuple[int, float]:
