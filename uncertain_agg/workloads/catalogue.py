@@ -12,13 +12,14 @@ from ..functions import expr as E
 from ..functions import udfs
 from ..functions.algebra import BOOLEAN, COUNT, MAX, MIN, NATURAL, PROD, SUM, check_laws
 from ..functions.pmf import Pmf, finite
-from ..operators import baselines, closed_form
+from ..operators import baselines, closed_form, distributed
 from ..operators.frame import ANN, AnnotatedFrame, compare, nested
 from ..plans import ir, sqlfront
 from ..plans.hierarchy import Atom, Query, tractability
 from ..sources import generator
 from ..sources.tables import PARTSUPP_SQL, TENURE_SQL, partsupp, probability, probability_sql, read, tenure, with_p, with_tid
 from ..streaming import incremental
+from . import metrics
 from . import oracle as O
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -804,3 +805,45 @@ def _(s, d):
     laws, e = {1: Pmf.bernoulli(0.5), 2: Pmf.bernoulli(0.5)}, E.plus([("v", 1), ("v", 2)])
     rows = [(r.name, finite(v), p) for r in (BOOLEAN, NATURAL) for v, p in D.Compiler(laws, r).distribution(e).items()]
     return s.createDataFrame(rows, "semiring string, val long, prob double")
+
+
+_shared = f"""WITH t AS (SELECT c_nationkey, c_custkey AS ck, {P['customer']} AS pc, {P['orders']} AS p FROM customer JOIN orders ON c_custkey = o_custkey WHERE c_custkey < 40),
+ n AS (SELECT c_nationkey, CAST(count(*) AS BIGINT) AS m FROM t GROUP BY 1), b AS (SELECT c_nationkey, m, unnest(range(CAST(0 AS BIGINT), m + 1)) AS j FROM n),
+ f AS (SELECT c_nationkey, ck, j, m, any_value(pc) AS pc, sum(0.5 * ln(greatest(pow(1 - p + p * cos(2 * pi() * j / (m + 1)), 2) + pow(p * sin(2 * pi() * j / (m + 1)), 2), 1e-300))) AS lr, sum(atan2(p * sin(2 * pi() * j / (m + 1)), 1 - p + p * cos(2 * pi() * j / (m + 1)))) AS ph FROM t JOIN b USING (c_nationkey) GROUP BY 1, 2, 3, 4),
+ h AS (SELECT c_nationkey, j, m, sum(0.5 * ln(greatest(pow(1 - pc + pc * exp(lr) * cos(ph), 2) + pow(pc * exp(lr) * sin(ph), 2), 1e-300))) AS lr, sum(atan2(pc * exp(lr) * sin(ph), 1 - pc + pc * exp(lr) * cos(ph))) AS ph FROM f GROUP BY 1, 2, 3),
+ g AS (SELECT *, unnest(range(CAST(0 AS BIGINT), m + 1)) AS k FROM h)
+ {O.shown("SELECT c_nationkey, k AS val, avg(exp(lr) * cos(ph - 2 * pi() * j * k / (m + 1))) AS prob FROM g GROUP BY 1, 2", "c_nationkey, val")}"""
+
+
+def _shared_counts(s, d) -> AnnotatedFrame:
+    c = uncertain(s, d, "customer", "c_custkey < 40", "c_custkey", "c_nationkey")
+    o = uncertain(s, d, "orders", "o_custkey < 40", "o_custkey").alias(c_custkey="o_custkey")
+    return c.join(o, ["c_custkey"])
+
+
+@query("component_count", _shared)
+def _(s, d):
+    """Orders per nation in long form: a customer's orders share its variable, components are compiled apart."""
+    return shown(distributed.component_pmf(distributed.long_terms(_shared_counts(s, d), ["c_nationkey"], "COUNT", None), ["c_nationkey"], "COUNT", batch=4))
+
+
+@query("wave_count", _shared)
+def _(s, d):
+    """The same, branching over tasks with a budget that single tasks exceed."""
+    f = _shared_counts(s, d).group_by("c_nationkey").agg(n=("COUNT", None))
+    return shown(distributed.waves(f, "n", ["c_nationkey"], max_nodes=150, branches=8))
+
+
+@query("accuracy_check", "SELECT DISTINCT l_orderkey, true AS exact FROM lineitem WHERE l_orderkey < 25")
+def _(s, d):
+    f = uncertain(s, d, "lineitem", "l_orderkey < 25", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
+    truth = f.enumerated().groupBy("l_orderkey", F.col("total").alias("val")).agg(F.sum("prob").alias("prob"))
+    found = metrics.accuracy(f.distribution("total"), truth, ["l_orderkey"])
+    return found.select("l_orderkey", ((F.col("max_error") < 1e-12) & (F.col("total_variation") < 1e-12) & (F.col("lost_mass") < 1e-12)).alias("exact"))
+
+
+@query("sink_pmf", O.shown(O.count_inversion(items("l_partkey < 10", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
+def _(s, d):
+    """A PMF table through the Parquet sink, partitioned by its group, and back."""
+    out = closed_form.count_pmf(with_p(s, d, "lineitem").where("l_partkey < 10"), ["l_partkey"])
+    return shown(distributed.settled(out, "pmf"))
