@@ -125,7 +125,7 @@ def plus(kids) -> Expr:
                 flat.append(x)
     if constant or not flat:
         flat.append(("c", constant))
-    return flat[0] if len(flat) == 1 else ("+", tuple(sorted(flat, key=repr)))
+    return flat[0] if len(flat) == 1 else ("+", tuple(sorted(flat)))
 
 
 def product(kids) -> Expr:
@@ -140,7 +140,7 @@ def product(kids) -> Expr:
         return ZERO
     if constant != 1 or not flat:
         flat.append(("c", constant))
-    return flat[0] if len(flat) == 1 else ("*", tuple(sorted(flat, key=repr)))
+    return flat[0] if len(flat) == 1 else ("*", tuple(sorted(flat)))
 
 
 def weighted(monoid: str, presence: Expr, value: int) -> Expr:
@@ -149,7 +149,7 @@ def weighted(monoid: str, presence: Expr, value: int) -> Expr:
 
 def msum(monoid: str, kids) -> Expr:
     flat = [x for k in kids for x in (k[2] if k[0] == "m" and k[1] == monoid else (k,))]
-    return ("m", monoid, tuple(sorted(flat, key=repr)))
+    return ("m", monoid, tuple(sorted(flat)))
 
 
 def free(e: Expr, memo: dict | None = None) -> frozenset[int]:
@@ -185,7 +185,7 @@ def substitute(e: Expr, x: int, value: int) -> Expr:
     if e[0] == "a":
         return ("a", e[1], substitute(e[2], x, value), e[3])
     if e[0] == "m":
-        return ("m", e[1], tuple(sorted((substitute(k, x, value) for k in e[2]), key=repr)))
+        return ("m", e[1], tuple(sorted((substitute(k, x, value) for k in e[2]))))
     return ("?", e[1], substitute(e[2], x, value), substitute(e[3], x, value))
 
 
