@@ -16,6 +16,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ..functions.pmf import grid_convolve, grid_of_terms
 from ..operators.closed_form import absence
+from ..operators.distributed import scratch_path
 from ..sources.tables import probability
 
 
@@ -58,3 +59,30 @@ class CountVector(StatefulProcessor):
 def count_vectors(events: DataFrame) -> DataFrame:
     """event_type, masses after each batch (update mode); the session needs the RocksDB state store."""
     return events.select("event_type", "p").groupBy("event_type").transformWithStateInPandas(CountVector(), "event_type string, masses array<double>", "Update", "None")
+
+
+def drained(stream: DataFrame, mode: str, name: str) -> DataFrame:
+    """Runs a stream over what is there and returns what its batches wrote, with batch_id; sink and checkpoint are in the
+    shared folder, and a batch that is repeated after a failure overwrites itself."""
+    spark = stream.sparkSession
+    root = scratch_path(spark, name)
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch_id", F.lit(number)).write.mode("overwrite").parquet(f"{root}/rows/batch={number}")
+
+    q = stream.writeStream.outputMode(mode).foreachBatch(write).option("checkpointLocation", f"{root}/state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.parquet(f"{root}/rows/*")
+
+
+def latest(rows: DataFrame, keys: list[str]) -> DataFrame:
+    """Of updates, the last of each key."""
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*(c for c in rows.columns if c not in (*keys, "batch_id"))), "batch_id").alias("x")).select(*keys, "x.*")
+
+
+def with_rocksdb(spark: SparkSession) -> SparkSession:
+    """A session of its own beside the given one, with the state store that vectors need."""
+    own = spark.newSession()
+    own.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    own.conf.set("spark.sql.shuffle.partitions", min(8, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    return own

@@ -793,13 +793,30 @@ def _(s, d):
     return closed_form.independent_project(closed_form.independent_join(c, some, ["c_custkey"]), ["c_nationkey"]).withColumn("prob", rnd("prob", 6))
 
 
-@query("stream_exists", f"SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, event_type, round(1 - product(1 - p), 6) AS prob FROM (SELECT *, {P['events']} AS p FROM events) q GROUP BY 1, 2")
+@query("exists_by_day", f"SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS day, event_type, round(1 - product(1 - p), 6) AS prob FROM (SELECT *, {P['events']} AS p FROM events) q GROUP BY 1, 2")
 def _(s, d):
-    """The batch twin of the streaming query; tests/test_streaming.py runs the stream against it."""
+    """The batch twin of the stream."""
     events = with_p(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     return incremental.exists_by_window(events).select(F.col("day").cast("timestamp_ntz").alias("day"), "event_type", rnd("prob", 6).alias("prob"))
 
 
+@query("stream_exists", ORACLES["exists_by_day"])
+def _(s, d):
+    """The same, as a stream that is drained: complete windows, written batch by batch."""
+    stream = incremental.exists_by_window(incremental.event_stream(s, f"{d}/event[s].parquet"))
+    rows = incremental.latest(incremental.drained(stream, "complete", "exists"), ["day", "event_type"])
+    return rows.select(F.col("day").cast("timestamp_ntz").alias("day"), "event_type", rnd("prob", 6).alias("prob"))
+
+
+@query("stream_count_pmf", O.shown(O.count_inversion(f"SELECT event_type, {P['events']} AS p FROM events WHERE user_id < 4", ["event_type"]), "event_type, val"))
+def _(s, d):
+    """COUNT distributions per event type as a stream: a vector of masses in state, convolved with each batch."""
+    own = incremental.with_rocksdb(s)
+    stream = incremental.count_vectors(incremental.event_stream(own, f"{d}/event[s].parquet").where("user_id < 4"))
+    rows = incremental.latest(incremental.drained(stream, "update", "counts"), ["event_type"])
+    return shown(closed_form.unpacked(rows.withColumn("low", F.lit(0).cast("long")), ["event_type"]))
+
+
 @query("two_variable_sum", O.values([("B", 0, 0.25), ("B", 1, 0.75), ("N", 0, 0.25), ("N", 1, 0.5), ("N", 2, 0.25)], ["semiring", "val", "prob"]))
 def _(s, d):
     laws, e = {1: Pmf.bernoulli(0.5), 2: Pmf.bernoulli(0.5)}, E.plus([("v", 1), ("v", 2)])
