@@ -196,3 +196,10 @@ def test_tree_rows(r):
     kinds = {x.kind for x in f.tree("x").collect()}
     assert kinds == {"total", "act", "var"}
     assert f.df.select(F.size(ANN)).first()[0] > 0
+
+
+def test_null_values_add_nothing(spark):
+    z = rows(spark, [("g", None, 1.0), ("g", 2, 0.25), ("h", None, 0.5)], "g string, v long, p double")
+    for kind in ("MIN", "MAX"):
+        got = {(x.g, x.val): x.prob for x in closed_form.minmax_pmf(z, ["g"], "v", kind).collect()}
+        assert got == {("g", 2): 0.25, ("g", None): 0.75, ("h", None): 1.0}

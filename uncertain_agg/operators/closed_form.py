@@ -43,15 +43,18 @@ def independent_join(left: DataFrame, right: DataFrame, on: list[str], p: str =
 def minmax_pmf(df: DataFrame, keys: list[str], value: str, kind: str = "MIN", p: str = "p") -> DataFrame:
     """keys, val, prob of MIN or MAX; val NULL is the neutral element of an absent group.
 
-    P[MIN = v] is the product of absences below v times one minus that at v: the window runs over distinct values."""
-    per = df.groupBy(*keys, F.col(value).cast("long").alias("val")).agg(F.sum((F.col(p) >= 1).cast("long")).alias("c"), F.coalesce(F.sum(F.when(F.col(p) < 1, F.log1p(-F.col(p)))), F.lit(0.0)).alias("s"))
-    order = F.col("val").asc() if kind == "MIN" else F.col("val").desc()
-    before = Window.partitionBy(*keys).orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
+    P[MIN = v] is the product of absences below v times one minus that at v: the window runs over distinct values, and the
+    last of them also gives the neutral row, so the table is read once.  A NULL value adds nothing to its group."""
+    q = F.when(F.col(value).isNull(), 0.0).otherwise(F.col(p))
+    per = df.groupBy(*keys, F.col(value).cast("long").alias("val")).agg(F.sum((q >= 1).cast("long")).alias("c"), F.coalesce(F.sum(F.when(q < 1, F.log1p(-q))), F.lit(0.0)).alias("s"))
+    order = Window.partitionBy(*keys).orderBy(F.col("val").asc_nulls_first() if kind == "MIN" else F.col("val").desc_nulls_first())
+    before = order.rowsBetween(Window.unboundedPreceding, -1)
     gone = F.when(F.coalesce(F.sum("c").over(before), F.lit(0)) > 0, 0.0).otherwise(F.exp(F.coalesce(F.sum("s").over(before), F.lit(0.0))))
-    own = F.when(F.col("c") > 0, 1.0).otherwise(1 - F.exp("s"))
-    rows = per.select(*keys, "val", (gone * own).alias("prob"))
-    none = per.groupBy(*keys).agg(F.when(F.sum("c") > 0, 0.0).otherwise(F.exp(F.sum("s"))).alias("prob")).select(*keys, F.lit(None).cast("long").alias("val"), "prob")
-    return rows.unionByName(none).where("prob > 0")
+    placed = per.select(*keys, "val", gone.alias("gone"), F.when(F.col("c") > 0, 0.0).otherwise(F.exp("s")).alias("absent"), F.lead(F.lit(1)).over(order).isNull().alias("last"))
+    own = F.struct("val", (F.col("gone") * (1 - F.col("absent"))).alias("prob"))
+    none = F.struct(F.lit(None).cast("long").alias("val"), (F.col("gone") * F.col("absent")).alias("prob"))
+    rows = placed.select(*keys, F.explode(F.when(F.col("last"), F.array(own, none)).otherwise(F.array(own))).alias("x"))
+    return rows.select(*keys, "x.val", "x.prob").where("prob > 0")
 
 
 def top1_prob(df: DataFrame, keys: list[str], order: list[Column], p: str = "p") -> DataFrame:
