@@ -102,17 +102,20 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = 20_000, n_features: in
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = _Cache(lambda w: tuple(k for f in features(w) if (k := int(number_b.value[f])) >= 0))
         for b in batches:
-            flat, y, ids = [], b.column("y"), b.column("doc_id")
+            rows: list[tuple[list[int], list[int], list[int]]] = []
             for text in b.column("text").to_pylist():
                 bag: dict[tuple, int] = {}
                 for s in sentences(text.decode("utf-8", "replace").lower()):
                     key = tuple(sorted({k for w in set(_TOKEN.findall(s)) for k in cache[w]}))
                     bag[key] = bag.get(key, 0) + 1
-                flat.append([x for key, times in bag.items() for x in (times, len(key), *key)])
-            yield pa.RecordBatch.from_arrays([ids, y, pa.array(flat, pa.list_(pa.int32()))], ["doc_id", "y", "bag"])
+                rows.append(([x for key in bag for x in key], [len(key) for key in bag], list(bag.values())))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("y"), *(pa.array([r[k] for r in rows], pa.list_(pa.int32())) for k in range(3))], ["doc_id", "y", "features", "sizes", "times"])
 
-    rows = bags.mapInArrow(encode, "doc_id long, y int, bag array<int>").toArrow().sort_by([("doc_id", "ascending")])  # at most `sample` documents, chosen features only
-    return _train([x.as_py() for x in rows.column("bag")], rows.column("y").to_numpy(), len(chosen_ids), steps) | {"ids": chosen_ids}
+    # at most `sample` documents, chosen features only; they stay Arrow and numpy arrays on the driver
+    rows = bags.mapInArrow(encode, "doc_id long, y int, features array<int>, sizes array<int>, times array<int>").toArrow().sort_by([("doc_id", "ascending")]).combine_chunks()
+    flat = {c: rows.column(c).combine_chunks().flatten().to_numpy(zero_copy_only=False) for c in ("features", "sizes", "times")}
+    n_sentences = np.diff(rows.column("sizes").combine_chunks().offsets.to_numpy())
+    return _train(flat["features"], flat["sizes"], flat["times"], n_sentences, rows.column("y").to_numpy(), len(chosen_ids), steps) | {"ids": chosen_ids}
 
 
 def _select(counts: np.ndarray, n: np.ndarray, most: int) -> np.ndarray:
@@ -126,22 +129,15 @@ def _select(counts: np.ndarray, n: np.ndarray, most: int) -> np.ndarray:
     return np.sort(order[(g[order] > 6.0) & (seen[order] >= 3)])
 
 
-def _train(bags: list[list[int]], y: np.ndarray, k: int, steps: int) -> dict:
-    """Adam on the noisy-or likelihood; same result on every run."""
-    feature, sentence_of, doc_of, times = [], [], [], []
-    for d, bag in enumerate(bags):
-        i = 0
-        while i < len(bag):
-            feature.extend(bag[i + 2 : i + 2 + bag[i + 1]])
-            sentence_of.extend([len(doc_of)] * bag[i + 1])
-            doc_of.append(d)
-            times.append(bag[i])
-            i += 2 + bag[i + 1]
-    feature, sentence_of, doc_of, times = np.array(feature, np.int64), np.array(sentence_of, np.int64), np.array(doc_of, np.int64), np.array(times, float)
+def _train(feature: np.ndarray, sizes: np.ndarray, times: np.ndarray, n_sentences: np.ndarray, y: np.ndarray, k: int, steps: int) -> dict:
+    """Adam on the noisy-or likelihood; same result on every run.  feature: of all distinct sentences in turn, which have
+    ``sizes`` features and occur ``times`` times; n_sentences: distinct sentences of each document."""
+    sentence_of = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
+    doc_of = np.repeat(np.arange(len(n_sentences), dtype=np.int32), n_sentences)
     theta = np.zeros(k + 2)
     theta[k], theta[k + 1] = -5.0, np.log(0.02)
     m, v = np.zeros_like(theta), np.zeros_like(theta)
-    y, n = y.astype(float), len(bags)
+    y, n = y.astype(float), len(n_sentences)
     for t in range(1, steps + 1):
         z = np.clip(theta[k] + np.bincount(sentence_of, theta[feature], len(doc_of)), -30, 30)
         soft = times * np.logaddexp(0, z)  # minus log of the complement
