@@ -203,3 +203,22 @@ def test_null_values_add_nothing(spark):
     for kind in ("MIN", "MAX"):
         got = {(x.g, x.val): x.prob for x in closed_form.minmax_pmf(z, ["g"], "v", kind).collect()}
         assert got == {("g", 2): 0.25, ("g", None): 0.75, ("h", None): 1.0}
+
+
+def test_safe_plans_refuse_what_is_not_hierarchical(spark):
+    from uncertain_agg.plans.safe import NotHierarchical, safe_plan
+
+    x, xy, y = (rows(spark, [(1,) * n + (0.5,)], f"{s}, p double") for n, s in ((1, "x long"), (2, "x long, y long"), (1, "y long")))
+    with pytest.raises(NotHierarchical):
+        safe_plan({"R": x, "S": xy, "T": y}, [])
+    assert abs(safe_plan({"R": x, "S": xy}, []).first().p - 0.25) < 1e-12
+
+
+def test_variable_tables(spark):
+    from uncertain_agg.operators.variables import UnlawfulVariable, VariableTable
+
+    laws = VariableTable(rows(spark, [(1, 0, 0.5), (1, 2, 0.5), (2, 1, 1.0)], "var_id long, val long, prob double")).validate()
+    f = laws.annotate(rows(spark, [(1, 7), (2, 5)], "var_id long, v long")).select("v").agg(x=("SUM", "v"))
+    assert {x.val: x.prob for x in f.distribution("x").collect()} == {5: 0.5, 19: 0.5}
+    with pytest.raises(UnlawfulVariable):
+        VariableTable(rows(spark, [(1, 0, 0.5)], "var_id long, val long, prob double")).validate()

@@ -84,10 +84,11 @@ def grid_convolve(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 def add(p: Pmf, q: Pmf, cap: int | None = None) -> Pmf:
     """Sum of independent values; with a cap (values not negative) all mass above it gathers in cap + 1."""
-    span = int(p.values[-1] - p.values[0] + q.values[-1] - q.values[0]) + 1
+    step = max(1, int(np.gcd.reduce(np.concatenate((np.diff(p.values), np.diff(q.values), [0])))))  # units of the grid
+    span = int(p.values[-1] - p.values[0] + q.values[-1] - q.values[0]) // step + 1
     if span <= 4 * len(p) * len(q) + 64:
-        out = grid_convolve(_dense(p), _dense(q))
-        values = np.arange(span, dtype=np.int64) + int(p.values[0] + q.values[0])
+        out = grid_convolve(_dense(p, step), _dense(q, step))
+        values = np.arange(span, dtype=np.int64) * step + int(p.values[0] + q.values[0])
         keep = out > 0
         done = Pmf(values[keep], out[keep])
     else:
@@ -99,9 +100,9 @@ def capped(p: Pmf, cap: int) -> Pmf:
     return p if not len(p) or p.values[-1] <= cap else p.map(lambda v: np.minimum(v, cap + 1))
 
 
-def _dense(p: Pmf) -> np.ndarray:
-    out = np.zeros(int(p.values[-1] - p.values[0]) + 1)
-    out[p.values - p.values[0]] = p.masses
+def _dense(p: Pmf, step: int) -> np.ndarray:
+    out = np.zeros(int(p.values[-1] - p.values[0]) // step + 1)
+    out[(p.values - p.values[0]) // step] = p.masses
     return out
 
 

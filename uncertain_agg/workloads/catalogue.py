@@ -14,8 +14,10 @@ from ..functions.algebra import BOOLEAN, COUNT, MAX, MIN, NATURAL, PROD, SUM, ch
 from ..functions.pmf import Pmf, finite
 from ..operators import baselines, closed_form, distributed
 from ..operators.frame import ANN, AnnotatedFrame, compare, nested
+from ..operators.variables import VariableTable
 from ..plans import ir, sqlfront
 from ..plans.hierarchy import Atom, Query, tractability
+from ..plans.safe import safe_plan
 from ..sources import generator
 from ..sources.tables import PARTSUPP_SQL, TENURE_SQL, partsupp, probability, probability_sql, read, tenure, with_p, with_tid
 from ..streaming import incremental
@@ -864,3 +866,21 @@ def _(s, d):
     """A PMF table through the Parquet sink, partitioned by its group, and back."""
     out = closed_form.count_pmf(with_p(s, d, "lineitem").where("l_partkey < 10"), ["l_partkey"])
     return shown(distributed.settled(out, "pmf"))
+
+
+@query("safe_plan_star", f"""WITH l AS (SELECT l_suppkey AS sk, 1 - product(1 - {P['lineitem']}) AS q FROM lineitem WHERE l_orderkey < 400 GROUP BY 1), o AS (SELECT sk, 1 - product(1 - {P['partsupp']}) AS q FROM ({PARTSUPP_SQL}) ps WHERE pk < 100 GROUP BY 1)
+ SELECT s_nationkey AS nation, round(1 - product(1 - {P['supplier']} * l.q * o.q), 6) AS prob FROM supplier JOIN l ON s_suppkey = l.sk JOIN o ON s_suppkey = o.sk GROUP BY 1""")
+def _(s, d):
+    """Is there a supplier of the nation with a delivery and an offer: planned from the shape of the query."""
+    sup = with_p(s, d, "supplier").select(F.col("s_suppkey").alias("sk"), F.col("s_nationkey").alias("nation"), "p")
+    delivery = with_p(s, d, "lineitem").where("l_orderkey < 400").select(F.col("l_suppkey").alias("sk"), F.col("l_orderkey").alias("o"), F.col("l_linenumber").alias("n"), F.col("l_partkey").alias("k"), "p")
+    offer = partsupp(s, d).where("pk < 100").withColumn("p", probability("partsupp")).select("pk", "sk", "p")
+    return safe_plan({"supplier": sup, "lineitem": delivery, "partsupp": offer}, ["nation"]).select("nation", rnd("p", 6).alias("prob"))
+
+
+@query("variable_table", f"SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round({P['customer']}, 6) AS confidence FROM customer WHERE c_custkey < 50")
+def _(s, d):
+    """Laws kept in a table of their own, checked, and attached by a join."""
+    rows = with_tid(with_p(s, d, "customer").where("c_custkey < 50"), "customer")
+    laws = VariableTable.boolean(rows, "tid", "p").validate()
+    return laws.annotate(rows.select("c_custkey", "tid"), "tid").select("c_custkey").confidence().select("c_custkey", rnd("confidence", 6).alias("confidence"))
