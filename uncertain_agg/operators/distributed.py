@@ -12,6 +12,7 @@ Both cut lineage by tables in the cluster's shared checkpoint folder, never by c
 from __future__ import annotations
 
 import os
+import re
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -33,7 +34,7 @@ def scratch_path(spark: SparkSession, name: str) -> str:
     """A new folder that all executors share; a local temporary one only for a local master that names none."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        if not spark.sparkContext.master.startswith("local["):
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
             raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         root = os.path.join(tempfile.gettempdir(), "checkpoints", f"local-{os.getpid()}")
     return f"{root.rstrip('/')}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
