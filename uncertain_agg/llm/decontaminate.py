@@ -15,14 +15,16 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import plain_docs
+from .common import materialize, plain_docs
 
 #: The bytes of words, [0-9a-z] and all beyond ASCII; all others part words.
 _WORD_BYTES = bytes(b if 0x30 <= b <= 0x39 or 0x61 <= b <= 0x7A or b >= 0x80 else 0x20 for b in range(256))
@@ -52,21 +54,25 @@ class WindowTable:
 
     def __init__(self, items: list[tuple[str, bytes]], width: int):
         self.numbers: dict[bytes, int] = {}
-        windows: dict[tuple[int, ...], set[str]] = {}
-        for item, text in items:
-            ids = [self.numbers.setdefault(w, len(self.numbers) + 1) for w in item_words(text)]
-            for i in range(max(1, len(ids) - width + 1) if ids else 0):
-                windows.setdefault(tuple(ids[i : i + width]), set()).add(item)
+        coded = [(item, np.array([self.numbers.setdefault(w, len(self.numbers) + 1) for w in item_words(text)], np.int32)) for item, text in items]
         self.values = _mixed(len(self.numbers) + 1)
-        self.by_width: dict[int, tuple[np.ndarray, dict[tuple[int, ...], list[str]]]] = {}
-        for n in {len(w) for w in windows}:
-            own = {w: sorted(x) for w, x in windows.items() if len(w) == n}
-            self.by_width[n] = np.unique(np.concatenate([_rolling(self.values[list(w)], n) for w in own])), own
+        #: by number of words: sorted hashes, and a window's word numbers as bytes to the items that have it
+        self.by_width: dict[int, tuple[np.ndarray, dict[bytes, frozenset[str]]]] = {}
+        for n in {min(width, len(ids)) for _, ids in coded if len(ids)}:
+            own: dict[bytes, frozenset[str]] = {}
+            hashes = []
+            for item, ids in coded:
+                if min(width, len(ids)) == n:
+                    hashes.append(_rolling(self.values[ids], n))
+                    for i in range(len(ids) - n + 1):
+                        key = ids[i : i + n].tobytes()
+                        own[key] = own.get(key, frozenset()) | {item}
+            self.by_width[n] = np.unique(np.concatenate(hashes)), own
 
     def scan(self, text: bytes | None) -> tuple[int, list[tuple[int, int]], set[str]]:
         """Number of words, merged hit intervals [from, to) in words, items found."""
         words = item_words(text)
-        ids = np.fromiter(map(self.numbers.get, words, [0] * len(words)), np.int64, len(words))
+        ids = np.fromiter(map(self.numbers.get, words, [0] * len(words)), np.int32, len(words))
         known = np.concatenate(([0], np.cumsum(ids > 0)))
         values, hits, items = self.values[ids], [], set()
         for n, (hashes, own) in self.by_width.items():
@@ -75,7 +81,7 @@ class WindowTable:
                 rolled = _rolling(values, n)[at]
                 at = at[hashes[np.minimum(np.searchsorted(hashes, rolled), len(hashes) - 1)] == rolled]
             for i in at:
-                if found := own.get(tuple(ids[i : i + n].tolist())):
+                if found := own.get(ids[i : i + n].tobytes()):
                     hits.append((int(i), int(i) + n))
                     items.update(found)
         return len(words), merged(hits), items
@@ -111,12 +117,12 @@ _SPANS = pa.list_(pa.struct([("a", pa.int64()), ("b", pa.int64())]))
 _HITS = "doc_id long, n_words long, spans array<struct<a: long, b: long>>, items array<string>"
 
 
-def hit_spans(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 4_000_000) -> DataFrame:
+def hit_spans(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 1_000_000) -> DataFrame:
     """doc_id, n_words, merged hit spans in words, items found: one row per document."""
-    parts = list(blocks(benchmark, block_words))
-    if len(parts) == 1:
-        return _scan(plain_docs(docs), parts[0], width)
-    each = _by_blocks(docs, parts, width)
+    first, rest = _first(blocks(benchmark, block_words))
+    if rest is None:
+        return _scan(plain_docs(docs), first, width)[0]
+    each = _by_blocks(docs, chain([first], rest), width)
     return each.select("doc_id", "n_words", "spans", "items", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy")).drop("copy")
 
 
@@ -124,13 +130,22 @@ def _own() -> Column:
     return F.xxhash64(F.col("text").cast("string"))
 
 
-def _by_blocks(docs: DataFrame, parts: list[list[tuple[str, bytes]]], width: int) -> DataFrame:
-    """One row per distinct (doc_id, text) with its number of copies, the hits of all blocks joined."""
+def _first(parts: Iterator[list[tuple[str, bytes]]]) -> tuple[list[tuple[str, bytes]], Iterator[list[tuple[str, bytes]]] | None]:
+    """The first block, and the others if there are any."""
+    first, second = next(parts), next(parts, None)
+    return first, None if second is None else chain([second], parts)
+
+
+def _by_blocks(docs: DataFrame, parts: Iterator[list[tuple[str, bytes]]], width: int) -> DataFrame:
+    """One row per distinct (doc_id, text) with its number of copies, the hits of all blocks joined.  A block's hits are
+    written before the next block is read, so driver and executors hold one block's table at a time."""
     keyed = plain_docs(docs, _own().alias("own"))
-    found = [_scan(keyed, p, width, "own") for p in parts]
-    every = found[0].withColumn("part", F.lit(0))
-    for i, x in enumerate(found[1:], 1):
-        every = every.union(x.withColumn("part", F.lit(i)))
+    every = None
+    for i, p in enumerate(parts):
+        scanned, table = _scan(keyed, p, width, "own")
+        hits = materialize(scanned.withColumn("part", F.lit(i)), "hits")
+        table.destroy()
+        every = hits if every is None else every.union(hits)
     each = every.groupBy("doc_id", "own").agg(F.first("n_words").alias("n_words"), F.flatten(F.collect_set("spans")).alias("spans"), F.array_distinct(F.flatten(F.collect_set("items"))).alias("items"), F.sum((F.col("part") == 0).cast("long")).alias("copies"))
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -141,7 +156,8 @@ def _by_blocks(docs: DataFrame, parts: list[list[tuple[str, bytes]]], width: int
     return each.select("doc_id", "n_words", "spans", "items", "own", "copies").mapInArrow(join, _HITS + ", own long, copies long")
 
 
-def _scan(docs: DataFrame, items: list[tuple[str, bytes]], width: int, *more: str) -> DataFrame:
+def _scan(docs: DataFrame, items: list[tuple[str, bytes]], width: int, *more: str) -> tuple[DataFrame, Broadcast]:
+    """The hits of one block, and its table."""
     spark = docs.sparkSession
     table = spark.sparkContext.broadcast(WindowTable(items, width))  # of at most block_words words of text
 
@@ -151,10 +167,10 @@ def _scan(docs: DataFrame, items: list[tuple[str, bytes]], width: int, *more: st
             cols = [b.column("doc_id"), pa.array([r[0] for r in rows], pa.int64()), pa.array([[{"a": x, "b": y} for x, y in r[1]] for r in rows], _SPANS), pa.array([sorted(r[2]) for r in rows], pa.list_(pa.string()))]
             yield pa.RecordBatch.from_arrays([*cols, *(b.column(c) for c in more)], ["doc_id", "n_words", "spans", "items", *more])
 
-    return docs.select("doc_id", "text", *more).mapInArrow(run, _HITS + "".join(f", {c} long" for c in more))
+    return docs.select("doc_id", "text", *more).mapInArrow(run, _HITS + "".join(f", {c} long" for c in more)), table
 
 
-def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 4_000_000) -> DataFrame:
+def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 1_000_000) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated: a twentieth of the words hit, or more."""
     return _judged(hit_spans(docs, benchmark, width, block_words))
 
@@ -164,11 +180,11 @@ def _judged(found: DataFrame, *more: str) -> DataFrame:
     return found.select("doc_id", "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join(F.array_sort("items"), ","), 256).alias("items_sha256"), *more).withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
 
 
-def clean_docs(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 4_000_000) -> DataFrame:
+def clean_docs(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 1_000_000) -> DataFrame:
     """The rows of docs, all columns, without the contaminated ones; each row is judged where it is read."""
-    parts = list(blocks(benchmark, block_words))
-    if len(parts) == 1:
-        table = docs.sparkSession.sparkContext.broadcast(WindowTable(parts[0], width))  # of at most block_words words
+    first, rest = _first(blocks(benchmark, block_words))
+    if rest is None:
+        table = docs.sparkSession.sparkContext.broadcast(WindowTable(first, width))  # of at most block_words words
 
         @F.pandas_udf("boolean")
         def bad(texts: pd.Series) -> pd.Series:
@@ -180,7 +196,7 @@ def clean_docs(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_wor
             return texts.map(judge, na_action=None).astype(bool)
 
         return docs.where(~bad(F.col("text").cast("string").cast("binary")))
-    bad_rows = _judged(_by_blocks(docs, parts, width), "own").where("contaminated")
+    bad_rows = _judged(_by_blocks(docs, chain([first], rest), width), "own").where("contaminated")
     return docs.join(bad_rows, docs["doc_id"].cast("long").eqNullSafe(bad_rows["doc_id"]) & (F.xxhash64(docs["text"].cast("string")) == bad_rows["own"]), "left_anti")
 
 
