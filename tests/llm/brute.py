@@ -120,7 +120,7 @@ def within(a, b, most):
 
 
 def line_dedup(docs, most=1, min_chars=20):
-    """(doc_id, n_lines, removed line numbers, n_links) of each document."""
+    """(doc_id, class_id, n_lines, removed line numbers, n_links) of each document."""
     place = lambda d, i: ((d is not None, d or 0), i)
     first = {}
     for d, text in docs:
@@ -130,19 +130,20 @@ def line_dedup(docs, most=1, min_chars=20):
     links = {x: [y for y in first if y != x and within(x, y, most)] for x in first}
     out = []
     for d, text in docs:
-        lines, gone, n = (text or "").split("\n"), [], 0
+        lines, gone, n, least = (text or "").split("\n"), [], 0, [d]
         for i, line in enumerate(lines):
             if len(line) >= min_chars:
                 n += len(links[line])
+                least += [first[x][0][1] if first[x][0][0] else None for x in (line, min(links[line], key=first.get, default=line))]
                 if first[line] < place(d, i) or any(first[y] < first[line] for y in links[line]):
                     gone.append(i)
-        out.append((d, len(lines), gone, n))
+        out.append((d, min((x for x in least if x is not None), default=None), len(lines), gone, n))
     return out
 
 
 def line_dedup_text(docs, **kw):
     out = []
-    for (d, text), (_, _, gone, _) in zip(docs, line_dedup(docs, **kw)):
+    for (d, text), (_, _, _, gone, _) in zip(docs, line_dedup(docs, **kw)):
         out.append((d, "\n".join(x for i, x in enumerate(text.split("\n")) if i not in gone) if gone else text))
     return out
 

@@ -297,7 +297,7 @@ def test_line_dedup(spark, pairs, odd, edits, hot):
         found = lines.line_report(df, edits=edits, hot=hot).collect()
         import hashlib
 
-        want = [(d, n, len(g), k, hashlib.sha256(",".join(map(str, g)).encode()).hexdigest()) for d, n, g, k in brute.line_dedup(rows, edits)]
+        want = [(d, c, n, len(g), k, hashlib.sha256(",".join(map(str, g)).encode()).hexdigest()) for d, c, n, g, k in brute.line_dedup(rows, edits)]
         assert norm(map(tuple, found)) == norm(want)
         cut = lines.without_repeats(df, edits=edits, hot=hot)
         assert cut.columns == df.columns

@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import atexit
 import os
+import re
 import tempfile
 import uuid
 
@@ -29,7 +30,7 @@ def scratch_root(spark: SparkSession) -> str:
     """The shared folder; a temporary folder of its own only for a local master that names none."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        if not spark.sparkContext.master.startswith("local["):
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
             raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         root = os.path.join(tempfile.gettempdir(), "checkpoints", f"local-{os.getpid()}")
     return f"{root.rstrip('/')}/{spark.sparkContext.applicationId}"
