@@ -114,6 +114,42 @@ def sum_vectors(df: DataFrame, keys: list[str], value: str | None, p: str = "p",
     return out.drop("__part")
 
 
+def signed_vector(df: DataFrame, value: str, plus: str, minus: str, part_terms: int = 4096, fan: int = 8) -> DataFrame:
+    """One row (low, masses): the sum of independent rows that add their value with probability plus, take it off with
+    probability minus, else do nothing."""
+    n = df.count()
+    parts = max(1, math.ceil(n / part_terms))
+    schema = "part long, low long, masses array<double>"
+
+    def one(part: int, low: int, masses: np.ndarray) -> pa.Table:
+        return pa.table({"part": pa.array([part], pa.int64()), "low": pa.array([low], pa.int64()), "masses": pa.array([masses], pa.list_(pa.float64()))})
+
+    def tree(vectors: list[np.ndarray]) -> np.ndarray:
+        vectors.sort(key=lambda x: (len(x), x.tobytes()))
+        while len(vectors) > 1:
+            vectors = [grid_convolve(vectors[i], vectors[i + 1]) if i + 1 < len(vectors) else vectors[i] for i in range(0, len(vectors), 2)]
+        return vectors[0]
+
+    def vector(group: tuple, rows: pa.Table) -> pa.Table:
+        vectors, low = [], 0
+        for v, a, b in zip(*(rows.column(c).to_pylist() for c in ("v", "a", "b")), strict=True):
+            x = np.zeros(2 * v + 1)
+            x[[0, v, 2 * v]] = (b, 1 - a - b, a) if v else (0.0, 1.0, 0.0)
+            vectors.append(x if v else np.ones(1))
+            low -= v
+        return one(group[0].as_py(), low, tree(vectors))
+
+    def merge(group: tuple, rows: pa.Table) -> pa.Table:
+        return one(group[0].as_py(), sum(rows.column("low").to_pylist()), tree([np.asarray(x) for x in rows.column("masses").to_pylist()]))
+
+    terms = df.select((F.monotonically_increasing_id() % parts).alias("part"), F.col(value).cast("long").alias("v"), F.col(plus).alias("a"), F.col(minus).alias("b"))
+    out = terms.groupBy("part").applyInArrow(vector, schema)
+    while parts > 1:
+        parts = math.ceil(parts / fan)
+        out = out.withColumn("part", F.floor(F.col("part") / fan)).groupBy("part").applyInArrow(merge, schema)
+    return out.select("low", "masses")
+
+
 def unpacked(vectors: DataFrame, keys: list[str]) -> DataFrame:
     return vectors.select(*keys, "low", F.posexplode("masses").alias("at", "prob")).where("prob > 0").select(*keys, (F.col("low") + F.col("at")).alias("val"), "prob")
 

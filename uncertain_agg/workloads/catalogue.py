@@ -56,6 +56,14 @@ def uncertain(spark, d, name: str, where: str = "true", *columns: str) -> Annota
 P = {t: probability_sql(t) for t in ("lineitem", "orders", "customer", "supplier", "part", "nation", "region", "events", "documents", "conversations", "embeddings", "partsupp")}
 
 
+NATIONS = f"SELECT n_regionkey, CAST(n_nationkey AS BIGINT) AS v, {P['nation']} AS p FROM nation"
+
+
+def nations(s, d) -> AnnotatedFrame:
+    """Nations per region: small whole groups, for what enumerates."""
+    return uncertain(s, d, "nation", "true", "n_regionkey", "n_nationkey")
+
+
 def items(where: str, value: str = "CAST(l_quantity AS BIGINT)", keys: str = "l_orderkey") -> str:
     return f"SELECT {keys + ', ' if keys else ''}{value} AS v, {P['lineitem']} AS p FROM lineitem WHERE {where}"
 
@@ -63,24 +71,24 @@ def items(where: str, value: str = "CAST(l_quantity AS BIGINT)", keys: str = "l_
 # --- closed forms ----------------------------------------------------------------------------------------------------------
 
 for _kind in ("MIN", "MAX"):
-    query(f"minmax_{_kind.lower()}_pmf", O.shown(O.survival(items("l_orderkey < 200"), ["l_orderkey"], _kind), "l_orderkey, val"))(
-        lambda s, d, k=_kind: shown(closed_form.minmax_pmf(with_p(s, d, "lineitem").where("l_orderkey < 200"), ["l_orderkey"], "l_quantity", k))
+    query(f"minmax_{_kind.lower()}_pmf", O.shown(O.survival(items("true"), ["l_orderkey"], _kind), "l_orderkey, val"))(
+        lambda s, d, k=_kind: shown(closed_form.minmax_pmf(with_p(s, d, "lineitem"), ["l_orderkey"], "l_quantity", k))
     )
 
 
-@query("count_pmf", O.shown(O.count_inversion(items("l_partkey < 20", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
+@query("count_pmf", O.shown(O.count_inversion(items("true", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
 def _(s, d):
-    return shown(closed_form.count_pmf(with_p(s, d, "lineitem").where("l_partkey < 20"), ["l_partkey"]))
+    return shown(closed_form.count_pmf(with_p(s, d, "lineitem"), ["l_partkey"]))
 
 
-@query("sum_pmf", O.shown(O.sum_inversion(items("l_partkey < 20", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
+@query("sum_pmf", O.shown(O.sum_inversion(items("true"), ["l_orderkey"]), "l_orderkey, val"))
 def _(s, d):
-    return shown(closed_form.sum_pmf(with_p(s, d, "lineitem").where("l_partkey < 20"), ["l_partkey"], "l_quantity", part_terms=16))
+    return shown(closed_form.sum_pmf(with_p(s, d, "lineitem"), ["l_orderkey"], "l_quantity"))
 
 
-@query("small_count_pmf", O.shown(O.count_inversion(items("l_partkey < 20", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
+@query("small_count_pmf", O.shown(O.count_inversion(items("true", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
 def _(s, d):
-    return shown(closed_form.small_count_pmf(with_p(s, d, "lineitem").where("l_partkey < 20"), ["l_partkey"]))
+    return shown(closed_form.small_count_pmf(with_p(s, d, "lineitem"), ["l_partkey"]))
 
 
 @query("exists_prob", f"SELECT l_suppkey, round(1 - product(1 - p), 6) AS prob FROM (SELECT l_suppkey, {P['lineitem']} AS p FROM lineitem) q GROUP BY 1")
@@ -88,18 +96,18 @@ def _(s, d):
     return closed_form.exists_prob(with_p(s, d, "lineitem"), ["l_suppkey"]).withColumn("prob", rnd("prob", 6))
 
 
-@query("prod_pmf", O.by_worlds(items("l_orderkey < 60", "CAST(l_linenumber AS BIGINT)"), ["l_orderkey"], {"val": "pr"}))
+@query("prod_pmf", O.by_worlds(items("true", "CAST(l_linenumber AS BIGINT)"), ["l_orderkey"], {"val": "pr"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 60")
+    f = uncertain(s, d, "lineitem")
     return shown(f.group_by("l_orderkey").agg(x=("PROD", "l_linenumber")).distribution("x"))
 
 
-_bag = f"SELECT user_id, {P['events']} AS p FROM events WHERE user_id < 10 AND event_id < 3000"
+_bag = f"SELECT user_id, {P['events']} AS p FROM events"
 
 
 @query("bag_count_pmf", O.shown(O.inversion(_bag, ["user_id"], "(1 - p + p / 2 * cos(th) + p / 2 * cos(2 * th))", "(p / 2 * sin(th) + p / 2 * sin(2 * th))", "2 * count(*)"), "user_id, val"))
 def _(s, d):
-    rows = with_tid(with_p(s, d, "events").where("user_id < 10 AND event_id < 3000"), "events")
+    rows = with_tid(with_p(s, d, "events"), "events")
     law = F.array(*(F.struct(F.lit(v).cast("long").alias("val"), q.alias("prob")) for v, q in ((0, 1 - F.col("p")), (1, F.col("p") / 2), (2, F.col("p") / 2))))
     f = AnnotatedFrame.multiplicity(rows.withColumn("dist", law), "dist")
     return shown(f.select("user_id").group_by("user_id").agg(n=("COUNT", None)).distribution("n"))
@@ -108,76 +116,67 @@ def _(s, d):
 # --- annotated aggregation -------------------------------------------------------------------------------------------------
 
 
-@query("group_agg", O.by_worlds(items("l_orderkey < 50"), ["l_orderkey"], {"total": "s", "present": "c > 0"}))
+@query("group_agg", O.by_worlds(items("true"), ["l_orderkey"], {"total": "s", "present": "c > 0"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 50", "l_orderkey", "l_quantity")
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity")
     return shown(f.group_by("l_orderkey").agg(total=("SUM", "l_quantity")).joint())
 
 
-@query("group_agg_min_max", O.by_worlds(items("l_orderkey < 30"), ["l_orderkey"], {"low": "mn", "high": "mx", "present": "c > 0"}))
+@query("group_agg_min_max", O.by_worlds(items("true"), ["l_orderkey"], {"low": "mn", "high": "mx", "present": "c > 0"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 30", "l_orderkey", "l_quantity")
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity")
     return shown(f.group_by("l_orderkey").agg(low=("MIN", "l_quantity"), high=("MAX", "l_quantity")).joint())
 
 
-_parts = f"SELECT CAST(p_size AS BIGINT) AS v, {P['part']} AS p FROM part WHERE p_partkey < 10"
-
-
-@query("global_agg", O.by_worlds(_parts, [], {"val": "s"}))
+@query("global_agg", O.shown(O.count_inversion(f"SELECT {P['part']} AS p FROM part", []), "val"))
 def _(s, d):
-    return shown(uncertain(s, d, "part", "p_partkey < 10", "p_size").agg(total=("SUM", "p_size")).distribution("total"))
+    return shown(uncertain(s, d, "part", "true", "p_size").agg(n=("COUNT", None)).distribution("n"))
 
 
-@query("joint_sum_min", O.by_worlds(items("l_orderkey < 20"), ["l_orderkey"], {"total": "s", "least": "mn", "present": "c > 0"}))
+@query("joint_sum_min", O.by_worlds(items("true"), ["l_orderkey"], {"total": "s", "least": "mn", "present": "c > 0"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 20", "l_orderkey", "l_quantity")
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity")
     return shown(f.group_by("l_orderkey").agg(total=("SUM", "l_quantity"), least=("MIN", "l_quantity")).joint())
 
 
-@query("avg_joint", O.by_worlds(items("l_orderkey < 20"), ["l_orderkey"], {"mean": "CASE WHEN c > 0 THEN round(CAST(s AS DOUBLE) / c, 6) END"}))
+@query("avg_joint", O.by_worlds(items("true"), ["l_orderkey"], {"mean": "CASE WHEN c > 0 THEN round(CAST(s AS DOUBLE) / c, 6) END"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 20", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(a=("SUM", "l_quantity"), n=("COUNT", None))
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(a=("SUM", "l_quantity"), n=("COUNT", None))
     ratio = f.joint().withColumn("mean", F.when(F.col("n") > 0, rnd(F.col("a") / F.col("n"), 6)))
     return shown(ratio.groupBy("l_orderkey", "mean").agg(F.sum("prob").alias("prob")))
 
 
-@query("having_count", f"{O.worlds(items('l_orderkey < 50'), ['l_orderkey'])} SELECT l_orderkey, round(sum(mass), 6) AS confidence FROM w WHERE c >= 2 GROUP BY 1 HAVING sum(mass) >= {O.KEEP}")
+@query("having_count", f"{O.worlds(items('true'), ['l_orderkey'])} SELECT l_orderkey, round(sum(mass), 6) AS confidence FROM w WHERE c >= 2 GROUP BY 1 HAVING sum(mass) >= {O.KEEP}")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 50", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(n=("COUNT", None))
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(n=("COUNT", None))
     return shown(f.having("n", ">=", 2).select("l_orderkey").confidence(), "confidence")
 
 
-def _union_rows() -> str:
-    r = lambda lo, hi, tag: f"SELECT '{tag}' AS src, CAST(s_suppkey AS BIGINT) AS k, CAST(0 AS BIGINT) AS q, {P['supplier']} AS p FROM supplier JOIN nation ON s_nationkey = n_nationkey WHERE n_regionkey BETWEEN {lo} AND {hi} AND s_suppkey < 12"
-    t = f"SELECT 'T' AS src, CAST(l_suppkey AS BIGINT) AS k, CAST(l_quantity AS BIGINT) AS q, {P['lineitem']} AS p FROM lineitem WHERE l_suppkey < 12 AND l_orderkey < 8"
-    return f"{r(0, 1, 'R')} UNION ALL {r(1, 2, 'S')} UNION ALL {t}"
-
-
 def _union_sql(monoid: str) -> str:
+    """Two sources of regions, joined with nations: per region seven variables, by enumeration."""
     pick = {
         "SUM": "CAST(coalesce(sum(n * q), 0) AS BIGINT)", "COUNT": "CAST(coalesce(sum(n), 0) AS BIGINT)", "MIN": "min(q) FILTER (WHERE n > 0)", "MAX": "max(q) FILTER (WHERE n > 0)",
-        "PROD": "CAST(coalesce(product(pow(q, n)), 1) AS BIGINT)",
+        "PROD": "CAST(coalesce(product(CASE WHEN n > 0 THEN pow(q, n) ELSE 1 END), 1) AS BIGINT)",
     }[monoid]
-    return f"""WITH every AS ({_union_rows()}), used AS (SELECT e.* FROM every e WHERE (src = 'T' AND k IN (SELECT k FROM every WHERE src <> 'T')) OR (src <> 'T' AND k IN (SELECT k FROM every WHERE src = 'T'))),
- i AS (SELECT *, CAST(row_number() OVER (ORDER BY src, k, q, p) - 1 AS BIGINT) AS i FROM used), ws AS (SELECT unnest(range(CAST(0 AS BIGINT), CAST(1 AS BIGINT) << (SELECT CAST(count(*) AS BIGINT) FROM used))) AS w),
- b AS (SELECT w, src, k, q, (w >> i) & 1 AS bit, p FROM ws, i), m AS (SELECT w, product(CASE WHEN bit = 1 THEN p ELSE 1 - p END) AS mass FROM b GROUP BY w),
- prod AS (SELECT w, k, sum(bit) AS n FROM b WHERE src <> 'T' GROUP BY w, k), j AS (SELECT t.w, t.q, prod.n * t.bit AS n FROM b t JOIN prod ON t.w = prod.w AND t.k = prod.k WHERE src = 'T'),
- v AS (SELECT w, {pick} AS val FROM j GROUP BY w) {O.shown("SELECT val, sum(mass) AS prob FROM v JOIN m USING (w) GROUP BY val", "val")}"""
+    return f"""WITH used AS (SELECT 'R' AS src, CAST(r_regionkey AS BIGINT) AS k, CAST(0 AS BIGINT) AS q, {P['region']} AS p FROM region UNION ALL SELECT 'S', CAST(r_regionkey AS BIGINT), 0, 1 - {P['region']} FROM region
+  UNION ALL SELECT 'T', CAST(n_regionkey AS BIGINT), CAST(n_nationkey AS BIGINT) + 1, {P['nation']} FROM nation),
+ i AS (SELECT *, CAST(row_number() OVER (PARTITION BY k ORDER BY src, q, p) - 1 AS BIGINT) AS i, CAST(count(*) OVER (PARTITION BY k) AS BIGINT) AS m FROM used),
+ b AS (SELECT k, w, src, q, (w >> i) & 1 AS bit, p FROM (SELECT *, unnest(range(CAST(0 AS BIGINT), CAST(1 AS BIGINT) << m)) AS w FROM i) x), m AS (SELECT k, w, product(CASE WHEN bit = 1 THEN p ELSE 1 - p END) AS mass FROM b GROUP BY k, w),
+ prod AS (SELECT k, w, sum(bit) AS n FROM b WHERE src <> 'T' GROUP BY k, w), j AS (SELECT t.k, t.w, t.q, prod.n * t.bit AS n FROM b t JOIN prod ON t.w = prod.w AND t.k = prod.k WHERE src = 'T'),
+ v AS (SELECT k, w, {pick} AS val FROM j GROUP BY k, w) {O.shown("SELECT k, val, sum(mass) AS prob FROM v JOIN m USING (k, w) GROUP BY k, val", "k, val")}"""
 
 
 def union_join(s, d) -> AnnotatedFrame:
-    sup = with_p(s, d, "supplier").where("s_suppkey < 12").join(read(s, d, "nation").select("n_nationkey", "n_regionkey"), F.col("s_nationkey") == F.col("n_nationkey"))
-
-    def side(tag: str, lo: int, hi: int) -> AnnotatedFrame:
-        rows = sup.where(F.col("n_regionkey").between(lo, hi)).select(F.col("s_suppkey").alias("k"), "p", F.xxhash64(F.lit(tag), "s_suppkey").alias("tid"))
-        return AnnotatedFrame.independent(rows).select("k")
-
-    t = uncertain(s, d, "lineitem", "l_suppkey < 12 AND l_orderkey < 8", "l_suppkey", "l_quantity").alias(k="l_suppkey")
-    return side("R", 0, 1).union(side("S", 1, 2)).project(["k"]).join(t, ["k"])
+    regions = with_p(s, d, "region").select(F.col("r_regionkey").cast("long").alias("k"), "p")
+    r = AnnotatedFrame.independent(regions.withColumn("tid", F.xxhash64(F.lit("R"), "k"))).select("k")
+    other = AnnotatedFrame.independent(regions.select("k", (1 - F.col("p")).alias("p")).withColumn("tid", F.xxhash64(F.lit("S"), "k"))).select("k")
+    nations = with_p(s, d, "nation").select(F.col("n_regionkey").cast("long").alias("k"), (F.col("n_nationkey") + 1).cast("long").alias("q"), "p", "n_nationkey")
+    t = AnnotatedFrame.independent(nations.withColumn("tid", F.xxhash64(F.lit("nation"), "n_nationkey"))).select("k", "q")
+    return r.union(other).project(["k"]).join(t, ["k"])
 
 
 for _m in ("SUM", "MIN", "MAX", "PROD", "COUNT"):
-    query(f"union_join_agg_{_m.lower()}", _union_sql(_m))(lambda s, d, m=_m: shown(union_join(s, d).agg(val_=(m, "l_quantity")).distribution("val_")))
+    query(f"union_join_agg_{_m.lower()}", _union_sql(_m))(lambda s, d, m=_m: shown(union_join(s, d).group_by("k").agg(x=(m, "q")).distribution("x")))
 
 # --- inline worked examples --------------------------------------------------------------------------------------------------
 
@@ -264,48 +263,48 @@ def _(s, d):
     return shown(uncertain(s, d, "customer").project(["c_nationkey", "c_mktsegment"]).confidence(), "confidence")
 
 
-@query("distinct_presence", f"SELECT o_orderpriority, round(1 - product(1 - p), 6) AS prob FROM (SELECT *, {P['orders']} AS p FROM orders WHERE o_custkey < 3) q GROUP BY 1")
+@query("distinct_presence", f"SELECT CAST(o_custkey AS BIGINT) AS o_custkey, o_orderpriority, round(1 - product(1 - p), 6) AS prob FROM (SELECT *, {P['orders']} AS p FROM orders) q GROUP BY 1, 2")
 def _(s, d):
-    return shown(uncertain(s, d, "orders", "o_custkey < 3", "o_orderpriority").distinct().confidence().withColumnRenamed("confidence", "prob"))
+    return shown(uncertain(s, d, "orders", "true", "o_custkey", "o_orderpriority").distinct().confidence().withColumnRenamed("confidence", "prob"))
 
 
-@query("union_presence", f"""SELECT nk, round(1 - product(1 - p), 6) AS confidence FROM (SELECT c_nationkey AS nk, {P['customer']} AS p FROM customer WHERE c_custkey < 60 UNION ALL SELECT s_nationkey, {P['supplier']} FROM supplier) q GROUP BY 1""")
+@query("union_presence", f"""SELECT nk, round(1 - product(1 - p), 6) AS confidence FROM (SELECT c_nationkey AS nk, {P['customer']} AS p FROM customer UNION ALL SELECT s_nationkey, {P['supplier']} FROM supplier) q GROUP BY 1""")
 def _(s, d):
-    a = uncertain(s, d, "customer", "c_custkey < 60", "c_nationkey").alias(nk="c_nationkey")
+    a = uncertain(s, d, "customer", "true", "c_nationkey").alias(nk="c_nationkey")
     b = uncertain(s, d, "supplier", "true", "s_nationkey").alias(nk="s_nationkey")
     return shown(a.union(b).project(["nk"]).confidence(), "confidence")
 
 
-@query("intersect_presence", f"""SELECT nk, round(a.q * b.q, 6) AS confidence FROM (SELECT c_nationkey AS nk, 1 - product(1 - {P['customer']}) AS q FROM customer WHERE c_custkey < 60 GROUP BY 1) a
+@query("intersect_presence", f"""SELECT nk, round(a.q * b.q, 6) AS confidence FROM (SELECT c_nationkey AS nk, 1 - product(1 - {P['customer']}) AS q FROM customer GROUP BY 1) a
  JOIN (SELECT s_nationkey AS nk, 1 - product(1 - {P['supplier']}) AS q FROM supplier GROUP BY 1) b USING (nk)""")
 def _(s, d):
-    a = uncertain(s, d, "customer", "c_custkey < 60", "c_nationkey").alias(nk="c_nationkey")
+    a = uncertain(s, d, "customer", "true", "c_nationkey").alias(nk="c_nationkey")
     b = uncertain(s, d, "supplier", "true", "s_nationkey").alias(nk="s_nationkey")
     return shown(a.intersect(b).confidence(), "confidence")
 
 
-@query("cross_presence", f"SELECT n_name, r_name, round({P['nation']} * {P['region']}, 6) AS confidence FROM nation, region WHERE n_nationkey < 6")
+@query("cross_presence", f"SELECT n_name, r_name, round({P['nation']} * {P['region']}, 6) AS confidence FROM nation, region")
 def _(s, d):
-    return shown(uncertain(s, d, "nation", "n_nationkey < 6", "n_name").cross(uncertain(s, d, "region", "true", "r_name")).confidence(), "confidence")
+    return shown(uncertain(s, d, "nation", "true", "n_name").cross(uncertain(s, d, "region", "true", "r_name")).confidence(), "confidence")
 
 
-@query("semi_presence", f"""SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round(p * q, 6) AS confidence FROM (SELECT c_custkey, {P['customer']} AS p FROM customer WHERE c_custkey < 40) a
+@query("semi_presence", f"""SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round(p * q, 6) AS confidence FROM (SELECT c_custkey, {P['customer']} AS p FROM customer) a
  JOIN (SELECT o_custkey AS c_custkey, 1 - product(1 - {P['orders']}) AS q FROM orders GROUP BY 1) b USING (c_custkey)""")
 def _(s, d):
-    a = uncertain(s, d, "customer", "c_custkey < 40", "c_custkey")
-    b = uncertain(s, d, "orders", "o_custkey < 40", "o_custkey").alias(c_custkey="o_custkey")
+    a = uncertain(s, d, "customer", "true", "c_custkey")
+    b = uncertain(s, d, "orders", "true", "o_custkey").alias(c_custkey="o_custkey")
     return shown(a.semi(b, ["c_custkey"]).confidence(), "confidence")
 
 
-@query("minus_certain", f"SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round({P['customer']}, 6) AS confidence FROM customer WHERE c_custkey < 300 AND c_custkey NOT IN (SELECT o_custkey FROM orders)")
+@query("minus_certain", f"SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round({P['customer']}, 6) AS confidence FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT')")
 def _(s, d):
-    certain = read(s, d, "orders").select(F.col("o_custkey").alias("c_custkey"))
-    return shown(uncertain(s, d, "customer", "c_custkey < 300", "c_custkey").minus(certain, ["c_custkey"]).confidence(), "confidence")
+    certain = read(s, d, "orders").where("o_orderpriority = '1-URGENT'").select(F.col("o_custkey").alias("c_custkey"))
+    return shown(uncertain(s, d, "customer", "true", "c_custkey").minus(certain, ["c_custkey"]).confidence(), "confidence")
 
 
-@query("join_equi", f"SELECT CAST(o_orderkey AS BIGINT) AS o_orderkey, c_mktsegment, round({P['orders']} * {P['customer']}, 6) AS confidence FROM orders JOIN customer ON o_custkey = c_custkey WHERE o_orderkey < 500")
+@query("join_equi", f"SELECT CAST(o_orderkey AS BIGINT) AS o_orderkey, c_mktsegment, round({P['orders']} * {P['customer']}, 6) AS confidence FROM orders JOIN customer ON o_custkey = c_custkey")
 def _(s, d):
-    o = uncertain(s, d, "orders", "o_orderkey < 500", "o_orderkey", "o_custkey").alias(c_custkey="o_custkey")
+    o = uncertain(s, d, "orders", "true", "o_orderkey", "o_custkey").alias(c_custkey="o_custkey")
     return shown(o.join(uncertain(s, d, "customer", "true", "c_custkey", "c_mktsegment"), ["c_custkey"]).select("o_orderkey", "c_mktsegment").confidence(), "confidence")
 
 
@@ -313,46 +312,44 @@ def _candidates_sql(where: str) -> str:
     return f"""SELECT l.*, t.segment, {P['lineitem']} AS p, count(*) OVER (PARTITION BY l_orderkey, l_linenumber, l_partkey, l_suppkey) AS k FROM lineitem l JOIN supplier ON l_suppkey = s_suppkey JOIN ({TENURE_SQL}) t ON s_nationkey = t.nation AND CAST(l_shipdate AS DATE) >= t.lo AND CAST(l_shipdate AS DATE) < t.hi WHERE {where}"""
 
 
-def candidates(s, d, where: str) -> AnnotatedFrame:
-    """Lineitems with the segments that may have held their nation at their date; ambiguous ones choose evenly."""
+def candidate_shares(s, d, where: str) -> DataFrame:
+    """Lineitems with the segments that may have held their nation at their date; ambiguous ones share evenly."""
     rows = with_tid(with_p(s, d, "lineitem").where(where), "lineitem").join(read(s, d, "supplier").select("s_suppkey", F.col("s_nationkey").alias("nation")), F.col("l_suppkey") == F.col("s_suppkey"))
     met = AnnotatedFrame.certain(rows.select("tid", "p", "nation", "l_partkey", "l_quantity", F.col("l_shipdate").alias("at"))).join_range(AnnotatedFrame.certain(tenure(s, d)), "at", "lo", "hi", ["nation"]).df
-    each = met.drop(ANN).withColumn("share", F.col("p") / F.count("*").over(Window.partitionBy("tid")))
-    return AnnotatedFrame.alternatives(each, ["tid"], "share", ["segment"])
+    return met.drop(ANN).withColumn("share", F.col("p") / F.count("*").over(Window.partitionBy("tid")))
 
 
-@query("join_range", f"SELECT CAST(l_partkey AS BIGINT) AS l_partkey, segment, CAST(l_quantity AS BIGINT) AS quantity, round(p / k, 6) AS confidence FROM ({_candidates_sql('l_partkey < 5')}) q")
-def _(s, d):
-    f = candidates(s, d, "l_partkey < 5")
-    return f.select("l_partkey", "segment", "l_quantity").confidence().select("l_partkey", "segment", F.col("l_quantity").cast("long").alias("quantity"), rnd("confidence", 6).alias("confidence"))
+def candidates(s, d, where: str) -> AnnotatedFrame:
+    return AnnotatedFrame.alternatives(candidate_shares(s, d, where), ["tid"], "share", ["segment"])
 
 
-@query("join_confidence", f"SELECT CAST(l_partkey AS BIGINT) AS l_partkey, segment, round(p / k, 6) AS confidence, p / k >= 1 AS certain FROM ({_candidates_sql('l_partkey < 5')}) q")
+@query("join_range", f"SELECT CAST(l_partkey AS BIGINT) AS l_partkey, segment, CAST(l_quantity AS BIGINT) AS quantity, round(p / k, 6) AS confidence FROM ({_candidates_sql('true')}) q")
 def _(s, d):
-    return candidates(s, d, "l_partkey < 5").select("l_partkey", "segment").confidence().select("l_partkey", "segment", rnd("confidence", 6).alias("confidence"), (F.col("confidence") >= 1 - 1e-12).alias("certain"))
+    f = candidates(s, d, "true")
+    return f.select("l_partkey", "segment", "l_quantity").confidence().select("l_partkey", "segment", F.col("l_quantity").cast("long").alias("quantity"), rnd("confidence", 6).alias("confidence"))
 
 
-def _capacity_sql() -> str:
-    rows = f"SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, CAST(l_quantity AS BIGINT) AS x, p, sum(CASE WHEN segment = 'FURNITURE' THEN 1.0 / k ELSE 0 END) AS a, sum(CASE WHEN segment = 'HOUSEHOLD' THEN 1.0 / k ELSE 0 END) AS b FROM ({_candidates_sql('l_partkey < 5')}) q GROUP BY ALL"
-    pmf = O.inversion(rows, [], "(1 - p * (a + b) + p * (a + b) * cos(th * x))", "(p * (a - b) * sin(th * x))", "2 * sum(x)", "-sum(x)")
-    return f"SELECT 'furniture >= household' AS comparison, round(sum(prob) FILTER (WHERE val >= 0), 6) AS prob FROM ({pmf}) q UNION ALL SELECT 'household > furniture', round(sum(prob) FILTER (WHERE val < 0), 6) FROM ({pmf}) q"
+@query("join_confidence", f"SELECT CAST(l_partkey AS BIGINT) AS l_partkey, segment, round(p / k, 6) AS confidence, p / k >= 1 AS certain FROM ({_candidates_sql('true')}) q")
+def _(s, d):
+    return candidates(s, d, "true").select("l_partkey", "segment").confidence().select("l_partkey", "segment", rnd("confidence", 6).alias("confidence"), (F.col("confidence") >= 1 - 1e-12).alias("certain"))
 
 
-@query("side_capacity", _capacity_sql())
+@query("side_capacity")
 def _(s, d):
-    f = candidates(s, d, "l_partkey < 5")
-    side = lambda name: f.where(F.col("segment") == name).select("l_quantity").agg(**{name.lower(): ("SUM", "l_quantity")})
-    a, b = side("FURNITURE"), side("HOUSEHOLD")
-    first = compare(a, "furniture", ">=", b, "household").confidence()
-    second = compare(b, "household", ">", a, "furniture").confidence()
-    return first.union(second).select("comparison", rnd("confidence", 6).alias("prob"))
+    """Which side has at least as much: candidates of a row exclude each other, so each row adds its quantity to one side,
+    to the other or to none, and the difference of the sides is a sum of independent rows."""
+    share = lambda name: F.sum(F.when(F.col("segment") == name, F.col("share")).otherwise(0.0))
+    rows = candidate_shares(s, d, "true").groupBy("tid").agg(F.first("l_quantity").alias("l_quantity"), share("FURNITURE").alias("plus"), share("HOUSEHOLD").alias("minus"))
+    ahead = closed_form.signed_vector(rows.where("plus > 0 OR minus > 0"), "l_quantity", "plus", "minus")
+    mass = ahead.select(F.aggregate(F.transform("masses", lambda m, i: F.when(i + F.col("low") >= 0, m).otherwise(0.0)), F.lit(0.0), lambda a, x: a + x).alias("prob"))
+    return mass.select(F.explode(F.array(F.struct(F.lit("furniture >= household").alias("comparison"), rnd("prob", 6).alias("prob")), F.struct(F.lit("household > furniture").alias("comparison"), rnd(1 - F.col("prob"), 6).alias("prob")))).alias("x")).select("x.*")
 
 
 @query("join_asof", """SELECT CAST(event_id AS BIGINT) AS event_id, CAST(before AS BIGINT) AS before, round(p * q, 6) AS confidence FROM (SELECT event_id, p, last_value(CASE WHEN event_type <> 'click' THEN event_id END IGNORE NULLS) OVER w AS before, last_value(CASE WHEN event_type <> 'click' THEN p END IGNORE NULLS) OVER w AS q, event_type
- FROM (SELECT *, """ + P["events"] + """ AS p FROM events WHERE user_id < 40) e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)) q WHERE event_type = 'click' AND before IS NOT NULL""")
+ FROM (SELECT *, """ + P["events"] + """ AS p FROM events) e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)) q WHERE event_type = 'click' AND before IS NOT NULL""")
 def _(s, d):
     w = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    e = with_p(s, d, "events").where("user_id < 40").select("event_id", "ts", "user_id", "event_type", "p")
+    e = with_p(s, d, "events").select("event_id", "ts", "user_id", "event_type", "p")
     other = lambda c: F.last(F.when(F.col("event_type") != "click", F.col(c)), ignorenulls=True).over(w)
     met = e.withColumn("before", other("event_id")).withColumn("q", other("p"))
     return met.where("event_type = 'click' AND before IS NOT NULL").select("event_id", "before", rnd(F.col("p") * F.col("q"), 6).alias("confidence"))
@@ -374,52 +371,31 @@ def _(s, d):
     return shown(both.select("p_partkey", (F.col("p") * F.col("prob")).alias("confidence")), "confidence")
 
 
-@query("nested_min_eq_annotated", f"SELECT * FROM ({_min_eq}) q WHERE p_partkey < 60")
+@query("nested_min_eq_annotated", _min_eq)
 def _(s, d):
-    outer = uncertain(s, d, "part", "p_partkey < 60", "p_partkey", "p_size")
-    sub = uncertain(s, d, "lineitem", "l_partkey < 60", "l_partkey", "l_quantity").alias(p_partkey="l_partkey")
+    outer = uncertain(s, d, "part", "true", "p_partkey", "p_size")
+    sub = uncertain(s, d, "lineitem", "true", "l_partkey", "l_quantity").alias(p_partkey="l_partkey")
     return shown(nested(outer, sub, ["p_partkey"], "MIN", "l_quantity", "=", F.col("p_size")).select("p_partkey").confidence(), "confidence")
 
 
-def _min_le_count_sql() -> str:
-    rows = f"SELECT c_custkey, {P['customer']} AS pc, {P['orders']} AS p FROM customer JOIN orders ON c_custkey = o_custkey WHERE c_custkey < 12"
-    return f"""WITH t AS ({rows}), n AS (SELECT CAST(count(*) AS BIGINT) AS m FROM t), b AS (SELECT m, unnest(range(CAST(0 AS BIGINT), m + 1)) AS j FROM n),
- f AS (SELECT c_custkey, j, m, any_value(pc) AS pc, sum(0.5 * ln(greatest(pow(1 - p + p * cos(2 * pi() * j / (m + 1)), 2) + pow(p * sin(2 * pi() * j / (m + 1)), 2), 1e-300))) AS lr, sum(atan2(p * sin(2 * pi() * j / (m + 1)), 1 - p + p * cos(2 * pi() * j / (m + 1)))) AS ph FROM t, b GROUP BY c_custkey, j, m),
- h AS (SELECT j, m, sum(0.5 * ln(greatest(pow(1 - pc + pc * exp(lr) * cos(ph), 2) + pow(pc * exp(lr) * sin(ph), 2), 1e-300))) AS lr, sum(atan2(pc * exp(lr) * sin(ph), 1 - pc + pc * exp(lr) * cos(ph))) AS ph FROM f GROUP BY j, m),
- cnt AS (SELECT k AS val, avg(exp(lr) * cos(ph - 2 * pi() * j * k / (m + 1))) AS prob FROM (SELECT *, unnest(range(CAST(0 AS BIGINT), m + 1)) AS k FROM h) q GROUP BY k),
- lo AS ({O.survival(f"SELECT CAST(p_size AS BIGINT) AS v, {P['part']} AS p FROM part WHERE p_partkey < 8", []).replace("WITH t AS", "WITH pt AS").replace("FROM t ", "FROM pt ")})
- SELECT round(sum(lo.prob * cnt.prob), 6) AS prob FROM lo, cnt WHERE lo.val IS NOT NULL AND lo.val <= cnt.val"""
-
-
-@query("min_le_count", _min_le_count_sql())
+@query("min_le_count")
 def _(s, d):
-    least = closed_form.minmax_pmf(with_p(s, d, "part").where("p_partkey < 8"), [], "p_size")
-    outer = with_p(s, d, "customer").where("c_custkey < 12").select("c_custkey", "p")
-    inner = with_p(s, d, "orders").where("o_custkey < 12").select(F.col("o_custkey").alias("c_custkey"), "p")
+    least = closed_form.minmax_pmf(with_p(s, d, "part"), [], "p_size")
+    outer = with_p(s, d, "customer").select("c_custkey", "p")
+    inner = with_p(s, d, "orders").select(F.col("o_custkey").alias("c_custkey"), "p")
     count = closed_form.convolve_all(closed_form.mixture_count(outer, inner, "c_custkey"))
     return closed_form.compare_frames(least, "<=", count).select(rnd("prob", 6).alias("prob"))
 
 
-@query("min_le_count_annotated")
-def _(s, d):
-    least = uncertain(s, d, "part", "p_partkey < 8", "p_size").agg(low=("MIN", "p_size"))
-    c = uncertain(s, d, "customer", "c_custkey < 12", "c_custkey")
-    o = uncertain(s, d, "orders", "o_custkey < 12", "o_custkey").alias(c_custkey="o_custkey")
-    n = c.join(o, ["c_custkey"]).agg(n=("COUNT", None))
-    return compare(least, "low", "<=", n, "n").confidence().select(rnd("confidence", 6).alias("prob"))
-
-
-ORACLES["min_le_count_annotated"] = ORACLES["min_le_count"]
-
 _ops = {"eq": "=", "ne": "<>", "lt": "<", "le": "<=", "gt": ">", "ge": ">="}
 
 
-@query("compare_ops", f"SELECT l_suppkey AS k, name, round(coalesce(sum(prob) FILTER (WHERE CASE name WHEN 'eq' THEN val = 5 WHEN 'ne' THEN val <> 5 WHEN 'lt' THEN val < 5 WHEN 'le' THEN val <= 5 WHEN 'gt' THEN val > 5 ELSE val >= 5 END), 0), 6) AS confidence FROM ({O.count_inversion('SELECT CAST(l_suppkey AS BIGINT) AS l_suppkey, ' + P['lineitem'] + ' AS p FROM lineitem WHERE l_suppkey < 2 AND l_orderkey < 1500', ['l_suppkey'])}) q, (SELECT unnest(['eq', 'ne', 'lt', 'le', 'gt', 'ge']) AS name) n GROUP BY l_suppkey, name")
+@query("compare_ops", f"SELECT l_suppkey AS k, name, round(coalesce(sum(prob) FILTER (WHERE CASE name WHEN 'eq' THEN val = 294 WHEN 'ne' THEN val <> 294 WHEN 'lt' THEN val < 294 WHEN 'le' THEN val <= 294 WHEN 'gt' THEN val > 294 ELSE val >= 294 END), 0), 6) AS confidence FROM ({O.count_inversion('SELECT CAST(l_suppkey AS BIGINT) AS l_suppkey, ' + P['lineitem'] + ' AS p FROM lineitem', ['l_suppkey'])}) q, (SELECT unnest(['eq', 'ne', 'lt', 'le', 'gt', 'ge']) AS name) n GROUP BY l_suppkey, name")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_suppkey < 2 AND l_orderkey < 1500", "l_suppkey").group_by("l_suppkey").agg(n=("COUNT", None))
+    f = uncertain(s, d, "lineitem", "true", "l_suppkey").group_by("l_suppkey").agg(n=("COUNT", None))
     out = None
     for name, theta in _ops.items():
-        one = AnnotatedFrame(f.df.withColumn(ANN, E.cond(F.col("n"), theta, E.const(5))).drop("n")).confidence()
+        one = AnnotatedFrame(f.df.withColumn(ANN, E.cond(F.col("n"), theta, E.const(294))).drop("n")).confidence()
         one = one.select(F.col("l_suppkey").alias("k"), F.lit(name).alias("name"), rnd("confidence", 6).alias("confidence"))
         out = one if out is None else out.union(one)
     return out
@@ -434,13 +410,12 @@ def q1_rows(s, d) -> DataFrame:
     return with_p(s, d, "lineitem").where(F.col("l_shipdate") <= F.lit("1998-09-02").cast("timestamp_ntz")).select("l_returnflag", "l_linestatus", "l_quantity", "p")
 
 
-_q1_slice = f"SELECT l_returnflag, l_linestatus, CAST(l_quantity AS BIGINT) AS v, {P['lineitem']} AS p FROM lineitem WHERE l_shipdate <= TIMESTAMP '1998-09-02' AND l_orderkey < 400"
+_q1_terms = f"SELECT l_returnflag, l_linestatus, CAST(l_quantity AS BIGINT) AS v, {P['lineitem']} AS p FROM lineitem WHERE l_shipdate <= TIMESTAMP '1998-09-02'"
 
 
-@query("q1_annotated", O.shown(O.count_inversion(_q1_slice, ["l_returnflag", "l_linestatus"]), "l_returnflag, l_linestatus, val"))
+@query("q1_annotated", O.shown(O.count_inversion(_q1_terms, ["l_returnflag", "l_linestatus"]), "l_returnflag, l_linestatus, val"))
 def _(s, d):
-    rows = with_p(s, d, "lineitem").where("l_orderkey < 400").where(F.col("l_shipdate") <= F.lit("1998-09-02").cast("timestamp_ntz"))
-    return shown(closed_form.count_pmf(rows, ["l_returnflag", "l_linestatus"], part_terms=64))
+    return shown(closed_form.count_pmf(q1_rows(s, d), ["l_returnflag", "l_linestatus"]))
 
 
 @query("q1_moments", f"SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(p), 4) AS mean_count, round(sum(p * (1 - p)), 4) AS var_count, round(sum(v * p), 2) AS mean_qty, round(sum(v * v * p * (1 - p)), 2) AS var_qty FROM (SELECT l_returnflag, l_linestatus, l_quantity AS v, {P['lineitem']} AS p FROM lineitem WHERE l_shipdate <= TIMESTAMP '1998-09-02') q GROUP BY 1, 2")
@@ -572,82 +547,84 @@ query("pmf_growth", _growth_sql)(_growth)
 # --- baselines, measures ---------------------------------------------------------------------------------------------------------------
 
 
-@query("worldsplit_agg", f"{O.worlds(items('l_orderkey < 40'), ['l_orderkey'])} SELECT l_orderkey, w AS world, s AS val, round(mass, 6) AS prob FROM w")
+@query("worldsplit_agg", f"{O.worlds(items('true'), ['l_orderkey'])} SELECT l_orderkey, w AS world, s AS val, round(mass, 6) AS prob FROM w")
 def _(s, d):
-    return baselines.worldsplit_agg(with_p(s, d, "lineitem").where("l_orderkey < 40"), ["l_orderkey"], "l_quantity", "SUM").withColumn("prob", rnd("prob", 6))
+    return baselines.worldsplit_agg(with_p(s, d, "lineitem"), ["l_orderkey"], "l_quantity", "SUM").withColumn("prob", rnd("prob", 6))
 
 
-@query("worldsplit_rows", "SELECT CAST(sum(n) AS BIGINT) AS annotated_terms, CAST(sum(CAST(1 AS BIGINT) << n) AS BIGINT) AS split_rows FROM (SELECT l_orderkey, CAST(count(*) AS BIGINT) AS n FROM lineitem WHERE l_orderkey < 40 GROUP BY 1) q")
+@query("worldsplit_rows", "SELECT CAST(sum(n) AS BIGINT) AS annotated_terms, CAST(sum(CAST(1 AS BIGINT) << n) AS BIGINT) AS split_rows FROM (SELECT l_orderkey, CAST(count(*) AS BIGINT) AS n FROM lineitem GROUP BY 1) q")
 def _(s, d):
-    rows = with_p(s, d, "lineitem").where("l_orderkey < 40")
+    rows = with_p(s, d, "lineitem")
     terms = rows.agg(F.count("*").alias("annotated_terms"))
     split = baselines.worldsplit_agg(rows, ["l_orderkey"], "l_quantity", "SUM").agg(F.count("*").alias("split_rows"))
     return terms.crossJoin(split)
 
 
-@query("enumerate_pmf", O.by_worlds(items("l_orderkey < 20"), ["l_orderkey"], {"total": "s", "present": "c > 0"}))
+@query("enumerate_pmf", O.by_worlds(NATIONS, ["n_regionkey"], {"total": "s", "present": "c > 0"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 20", "l_orderkey", "l_quantity")
-    return shown(f.group_by("l_orderkey").agg(total=("SUM", "l_quantity")).enumerated())
+    return shown(nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey")).enumerated())
 
 
-@query("approx_bounds", "SELECT DISTINCT l_orderkey, true AS inside FROM lineitem WHERE l_orderkey < 30")
+@query("approx_bounds", "SELECT DISTINCT l_orderkey, true AS inside FROM lineitem")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 30", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
     exact = f.distribution("total")
     met = f.bounds("total", 0.05).join(exact, ["l_orderkey", "val"])
     return met.groupBy("l_orderkey").agg(F.bool_and((F.col("lower") <= F.col("prob") + 1e-9) & (F.col("prob") <= F.col("upper") + 1e-9)).alias("inside"))
 
 
-@query("influence_topk", f"SELECT l_orderkey, round(top, 6) AS influence FROM (SELECT l_orderkey, max(others) AS top FROM (SELECT a.l_orderkey, a.n, product(1 - b.p) AS others FROM (SELECT l_orderkey, {P['lineitem']} AS p, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS n FROM lineitem WHERE l_orderkey < 40) a JOIN (SELECT l_orderkey, {P['lineitem']} AS p, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS n FROM lineitem WHERE l_orderkey < 40) b ON a.l_orderkey = b.l_orderkey AND a.n <> b.n GROUP BY 1, 2) q GROUP BY 1) z ORDER BY top DESC, l_orderkey LIMIT 10")
+@query("influence_topk", f"SELECT l_orderkey, round(top, 6) AS influence FROM (SELECT l_orderkey, max(others) AS top FROM (SELECT a.l_orderkey, a.n, product(1 - b.p) AS others FROM (SELECT l_orderkey, {P['lineitem']} AS p, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS n FROM lineitem) a JOIN (SELECT l_orderkey, {P['lineitem']} AS p, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS n FROM lineitem) b ON a.l_orderkey = b.l_orderkey AND a.n <> b.n GROUP BY 1, 2) q GROUP BY 1) z ORDER BY top DESC, l_orderkey LIMIT 10")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 40", "l_orderkey").project(["l_orderkey"])
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey").project(["l_orderkey"])
     some = AnnotatedFrame(f.df.withColumn(ANN, E.cond(F.col(ANN), "<>", E.const(0))))
     top = some.influences().where("influence < 1").groupBy("l_orderkey").agg(F.max("influence").alias("influence"))
     return top.orderBy(F.desc("influence"), "l_orderkey").limit(10).withColumn("influence", rnd("influence", 6))
 
 
-def _condition_rows() -> str:
-    return f"SELECT lang, {P['documents']} AS p, CAST(toxic AS BIGINT) AS tox, CAST(quality AS BIGINT) AS qual FROM documents JOIN labels USING (doc_id) WHERE doc_id < 60"
+def _condition_sql() -> str:
+    """P[k toxic | some quality] = (P[k toxic] - P[no quality] P[k toxic among the others]) / P[some quality]."""
+    rows = f"SELECT lang, {P['documents']} AS p, CAST(toxic AS BIGINT) AS v, quality FROM documents JOIN labels USING (doc_id)"
+    return f"""WITH every AS ({O.sum_inversion(rows, ["lang"])}), others AS ({O.sum_inversion(f"SELECT * FROM ({rows}) q WHERE quality = 0", ["lang"])}), none AS (SELECT lang, product(CASE WHEN quality = 1 THEN 1 - p ELSE 1 END) AS q, max(CASE WHEN quality = 0 THEN 1 ELSE 0 END) AS mixed FROM ({rows}) z GROUP BY lang)
+ {O.shown("SELECT lang, val, (e.prob - q * CASE WHEN mixed = 1 THEN coalesce(o.prob, 0) WHEN val = 0 THEN 1 ELSE 0 END) / (1 - q) AS prob FROM every e JOIN none USING (lang) LEFT JOIN others o USING (lang, val)", "lang, val")}"""
 
 
-@query("condition_quality", f"""WITH t AS ({_condition_rows()}), i AS (SELECT *, CAST(row_number() OVER (PARTITION BY lang ORDER BY p, tox, qual) - 1 AS BIGINT) AS i, CAST(count(*) OVER (PARTITION BY lang) AS BIGINT) AS n FROM t), i2 AS (SELECT * FROM i WHERE n <= 16),
- x AS (SELECT *, unnest(range(CAST(0 AS BIGINT), CAST(1 AS BIGINT) << n)) AS w FROM i2), w AS (SELECT lang, w, product(CASE WHEN (w >> i) & 1 = 1 THEN p ELSE 1 - p END) AS mass, CAST(sum(((w >> i) & 1) * tox) AS BIGINT) AS k, sum(((w >> i) & 1) * qual) AS good FROM x GROUP BY 1, 2),
- g AS (SELECT lang, k, sum(mass) AS m FROM w WHERE good >= 1 GROUP BY 1, 2) SELECT lang, k AS val, round(m / sum(m) OVER (PARTITION BY lang), 6) AS prob FROM g QUALIFY m / sum(m) OVER (PARTITION BY lang) >= {O.KEEP}""")
+@query("condition_quality", _condition_sql())
 def _(s, d):
-    docs = uncertain(s, d, "documents", "doc_id < 60", "doc_id", "lang")
-    rows = AnnotatedFrame(docs.df.join(read(s, d, "labels").where("doc_id < 60"), "doc_id").withColumn("n", F.count("*").over(Window.partitionBy("lang"))).where("n <= 16").drop("n"))
+    docs = uncertain(s, d, "documents", "true", "doc_id", "lang")
+    rows = AnnotatedFrame(docs.df.join(read(s, d, "labels"), "doc_id"))
     both = rows.group_by("lang").agg(tox=("SUM", "toxic"), qual=("SUM", "quality"))
     ready = both.df.select("lang", "tox", E.cond(F.col("qual"), ">=", E.const(1)).alias("good"), ANN)
     return shown(AnnotatedFrame(ready, {"tox": "SUM", "good": "COND"}).given("tox", "good"))
 
 
-@query("from_worlds", "SELECT n_nationkey, CAST(CASE WHEN n_nationkey = 0 THEN 0.8 ELSE 0.3 END AS DOUBLE) AS confidence FROM nation WHERE n_nationkey < 2")
+def _region_worlds(s, d) -> AnnotatedFrame:
+    """Three worlds: no region, those that begin with A, all."""
+    region = read(s, d, "region").select("r_name")
+    return AnnotatedFrame.from_worlds([(region.where("false"), 0.2), (region.where("r_name LIKE 'A%'"), 0.5), (region, 0.3)])
+
+
+@query("from_worlds", "SELECT r_name, CAST(CASE WHEN r_name LIKE 'A%' THEN 0.8 ELSE 0.3 END AS DOUBLE) AS confidence FROM region")
 def _(s, d):
-    nation = read(s, d, "nation").select("n_nationkey")
-    worlds = [(nation.where("n_nationkey < 0"), 0.2), (nation.where("n_nationkey < 1"), 0.5), (nation.where("n_nationkey < 2"), 0.3)]
-    return AnnotatedFrame.from_worlds(worlds).confidence().withColumn("confidence", rnd("confidence", 6))
+    return _region_worlds(s, d).confidence().withColumn("confidence", rnd("confidence", 6))
 
 
-@query("worlds_round_trip", "SELECT w AS n_rows, CAST(CASE w WHEN 0 THEN 0.2 WHEN 1 THEN 0.5 ELSE 0.3 END AS DOUBLE) AS prob FROM (SELECT CAST(unnest([0, 1, 2]) AS BIGINT) AS w) q WHERE w > 0")
+@query("worlds_round_trip", "SELECT count(*) FILTER (WHERE r_name LIKE 'A%') AS n_rows, CAST(0.5 AS DOUBLE) AS prob FROM region UNION ALL SELECT count(*), CAST(0.3 AS DOUBLE) FROM region")
 def _(s, d):
-    nation = read(s, d, "nation").select("n_nationkey")
-    f = AnnotatedFrame.from_worlds([(nation.where("n_nationkey < 0"), 0.2), (nation.where("n_nationkey < 1"), 0.5), (nation.where("n_nationkey < 2"), 0.3)])
-    per = f.to_worlds().groupBy("world_id").agg(F.count("*").alias("n_rows"), F.first("world_prob").alias("prob"))
+    per = _region_worlds(s, d).to_worlds().groupBy("world_id").agg(F.count("*").alias("n_rows"), F.first("world_prob").alias("prob"))
     return per.groupBy("n_rows").agg(rnd(F.sum("prob"), 6).alias("prob"))
 
 
-@query("expression_size", "SELECT l_orderkey, CAST(count(*) * 2 + 1 + CASE WHEN count(*) = 1 THEN 1 ELSE count(*) + 1 END + 2 - CASE WHEN count(*) = 1 THEN 0 ELSE 0 END AS BIGINT) AS tokens FROM lineitem WHERE l_orderkey < 200 GROUP BY 1")
+@query("expression_size", "SELECT l_orderkey, CAST(count(*) * 2 + 1 + CASE WHEN count(*) = 1 THEN 1 ELSE count(*) + 1 END + 2 - CASE WHEN count(*) = 1 THEN 0 ELSE 0 END AS BIGINT) AS tokens FROM lineitem GROUP BY 1")
 def _(s, d):
-    return uncertain(s, d, "lineitem", "l_orderkey < 200", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(x=("SUM", "l_quantity")).expression_size()
+    return uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(x=("SUM", "l_quantity")).expression_size()
 
 
-@query("tree_ablation", "SELECT DISTINCT l_orderkey, true AS same, true AS no_fewer FROM lineitem WHERE l_orderkey < 15")
+@query("tree_ablation", "SELECT DISTINCT n_regionkey, true AS same, true AS no_fewer FROM nation")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 15", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(x=("SUM", "l_quantity"))
+    f = nations(s, d).group_by("n_regionkey").agg(x=("SUM", "n_nationkey"))
     a, b = baselines.full_stats(f, "x"), baselines.mutex_only_stats(f, "x")
-    met = a.select("l_orderkey", F.col("nodes").alias("n"), F.col("support").alias("s")).join(b.select("l_orderkey", F.col("nodes").alias("m"), F.col("support").alias("t")), "l_orderkey")
-    return met.select("l_orderkey", (F.col("s") == F.col("t")).alias("same"), (F.col("m") >= F.col("n") - 3).alias("no_fewer"))
+    met = a.select("n_regionkey", F.col("nodes").alias("n"), F.col("support").alias("s")).join(b.select("n_regionkey", F.col("nodes").alias("m"), F.col("support").alias("t")), "n_regionkey")
+    return met.select("n_regionkey", (F.col("s") == F.col("t")).alias("same"), (F.col("m") >= F.col("n")).alias("no_fewer"))
 
 
 @query("laws_check", "SELECT * FROM (VALUES ('N', 'SUM', true), ('N', 'COUNT', true), ('N', 'PROD', true), ('N', 'MIN', true), ('N', 'MAX', true), ('B', 'MIN', true), ('B', 'MAX', true), ('B', 'SUM', false)) q(semiring, monoid, lawful)")
@@ -693,14 +670,14 @@ def _(s, d):
     return closed_form.moments(with_p(s, d, "orders"), ["o_orderpriority"]).select("o_orderpriority", rnd("mean", 4).alias("mean"), rnd("variance", 4).alias("variance"))
 
 
-@query("tail_count", f"SELECT l_partkey, round(sum(prob) FILTER (WHERE val >= 15), 6) AS prob FROM ({O.count_inversion(items('l_partkey < 20', keys='l_partkey'), ['l_partkey'])}) q GROUP BY 1")
+@query("tail_count", f"SELECT l_partkey, round(sum(prob) FILTER (WHERE val >= 15), 6) AS prob FROM ({O.count_inversion(items('true', keys='l_partkey'), ['l_partkey'])}) q GROUP BY 1")
 def _(s, d):
-    return closed_form.pmf_tail(closed_form.count_pmf(with_p(s, d, "lineitem").where("l_partkey < 20"), ["l_partkey"]), ["l_partkey"], 15).withColumn("prob", rnd("prob", 6))
+    return closed_form.pmf_tail(closed_form.count_pmf(with_p(s, d, "lineitem"), ["l_partkey"]), ["l_partkey"], 15).withColumn("prob", rnd("prob", 6))
 
 
-@query("median_count", f"SELECT l_partkey, min(val) AS val FROM (SELECT l_partkey, val, sum(prob) OVER (PARTITION BY l_partkey ORDER BY val) AS upto FROM ({O.count_inversion(items('l_partkey < 20', keys='l_partkey'), ['l_partkey'])}) q) z WHERE upto >= 0.5 - 1e-12 GROUP BY 1")
+@query("median_count", f"SELECT l_partkey, min(val) AS val FROM (SELECT l_partkey, val, sum(prob) OVER (PARTITION BY l_partkey ORDER BY val) AS upto FROM ({O.count_inversion(items('true', keys='l_partkey'), ['l_partkey'])}) q) z WHERE upto >= 0.5 - 1e-12 GROUP BY 1")
 def _(s, d):
-    return closed_form.pmf_quantile(closed_form.count_pmf(with_p(s, d, "lineitem").where("l_partkey < 20"), ["l_partkey"]), ["l_partkey"], 0.5)
+    return closed_form.pmf_quantile(closed_form.count_pmf(with_p(s, d, "lineitem"), ["l_partkey"]), ["l_partkey"], 0.5)
 
 
 @query("rollup_expected", f"SELECT l_returnflag, l_linestatus, round(sum(l_quantity * p), 2) AS mean FROM (SELECT *, {P['lineitem']} AS p FROM lineitem) q GROUP BY CUBE (l_returnflag, l_linestatus)")
@@ -708,24 +685,24 @@ def _(s, d):
     return with_p(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(rnd(F.sum(F.col("l_quantity") * F.col("p")), 2).alias("mean"))
 
 
-@query("top1_prob", f"SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, round(p * coalesce(product(1 - p) OVER (PARTITION BY l_orderkey ORDER BY l_extendedprice DESC, l_linenumber, l_partkey, l_suppkey ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 1), 6) AS prob FROM (SELECT *, {P['lineitem']} AS p FROM lineitem WHERE l_orderkey < 300) q")
+@query("top1_prob", f"SELECT l_orderkey, l_linenumber, l_partkey, l_suppkey, round(p * coalesce(product(1 - p) OVER (PARTITION BY l_orderkey ORDER BY l_extendedprice DESC, l_linenumber, l_partkey, l_suppkey ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 1), 6) AS prob FROM (SELECT *, {P['lineitem']} AS p FROM lineitem) q")
 def _(s, d):
-    rows = with_p(s, d, "lineitem").where("l_orderkey < 300")
+    rows = with_p(s, d, "lineitem")
     out = closed_form.top1_prob(rows, ["l_orderkey"], [F.desc("l_extendedprice"), F.asc("l_linenumber"), F.asc("l_partkey"), F.asc("l_suppkey")])
     return out.select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", rnd("top1", 6).alias("prob"))
 
 
-@query("rank_window", f"SELECT CAST(p_partkey AS BIGINT) AS p_partkey, p_brand, rank() OVER (PARTITION BY p_brand ORDER BY p DESC) AS place, round(p - lag(p) OVER (PARTITION BY p_brand ORDER BY p DESC, p_partkey), 6) AS step FROM (SELECT *, {P['part']} AS p FROM part WHERE p_partkey < 200) q")
+@query("rank_window", f"SELECT CAST(p_partkey AS BIGINT) AS p_partkey, p_brand, rank() OVER (PARTITION BY p_brand ORDER BY p DESC) AS place, round(p - lag(p) OVER (PARTITION BY p_brand ORDER BY p DESC, p_partkey), 6) AS step FROM (SELECT *, {P['part']} AS p FROM part) q")
 def _(s, d):
     w = Window.partitionBy("p_brand")
-    rows = with_p(s, d, "part").where("p_partkey < 200")
+    rows = with_p(s, d, "part")
     return rows.select("p_partkey", "p_brand", F.rank().over(w.orderBy(F.desc("p"))).cast("long").alias("place"), rnd(F.col("p") - F.lag("p").over(w.orderBy(F.desc("p"), "p_partkey")), 6).alias("step"))
 
 
-@query("topk_confidence", f"SELECT o_orderpriority, o_orderstatus, round(1 - product(1 - p), 6) AS confidence FROM (SELECT *, {P['orders']} AS p FROM orders WHERE o_custkey < 4) q GROUP BY 1, 2 ORDER BY 1 - product(1 - p) DESC, 1, 2 LIMIT 5")
+@query("topk_confidence", f"SELECT CAST(o_custkey AS BIGINT) AS o_custkey, o_orderpriority, round(1 - product(1 - p), 6) AS confidence FROM (SELECT *, {P['orders']} AS p FROM orders) q GROUP BY 1, 2 ORDER BY 3 DESC, 1, 2 LIMIT 5")
 def _(s, d):
-    f = uncertain(s, d, "orders", "o_custkey < 4", "o_orderpriority", "o_orderstatus").distinct().confidence()
-    return f.orderBy(F.desc("confidence"), "o_orderpriority", "o_orderstatus").limit(5).withColumn("confidence", rnd("confidence", 6))
+    f = uncertain(s, d, "orders", "true", "o_custkey", "o_orderpriority").distinct().confidence().withColumn("confidence", rnd("confidence", 6))
+    return f.orderBy(F.desc("confidence"), "o_custkey", "o_orderpriority").limit(5)
 
 
 @query("json_props_group", f"SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, round(sum(p), 4) AS mean FROM (SELECT *, {P['events']} AS p FROM events) q GROUP BY 1")
@@ -733,43 +710,42 @@ def _(s, d):
     return with_p(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("long").alias("k")).agg(rnd(F.sum("p"), 4).alias("mean"))
 
 
-@query("string_date_funcs", f"SELECT upper(substring(event_type, 1, 3)) AS kind, CAST(date_trunc('month', ts) AS DATE) AS month, round(1 - product(1 - p), 6) AS prob FROM (SELECT *, {P['events']} AS p FROM events WHERE user_id < 5) q GROUP BY 1, 2")
+@query("string_date_funcs", f"SELECT upper(substring(event_type, 1, 3)) AS kind, CAST(date_trunc('month', ts) AS DATE) AS month, round(1 - product(1 - p), 6) AS prob FROM (SELECT *, {P['events']} AS p FROM events) q GROUP BY 1, 2")
 def _(s, d):
-    rows = with_p(s, d, "events").where("user_id < 5").select(F.upper(F.substring("event_type", 1, 3)).alias("kind"), F.trunc(F.to_date("ts"), "month").alias("month"), "p")
+    rows = with_p(s, d, "events").select(F.upper(F.substring("event_type", 1, 3)).alias("kind"), F.trunc(F.to_date("ts"), "month").alias("month"), "p")
     return closed_form.exists_prob(rows, ["kind", "month"]).withColumn("prob", rnd("prob", 6))
 
 
-@query("expr_vars", "SELECT l_orderkey, count(*) AS n FROM lineitem WHERE l_orderkey < 100 GROUP BY 1")
+@query("expr_vars", "SELECT l_orderkey, count(*) AS n FROM lineitem GROUP BY 1")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 100", "l_orderkey").project(["l_orderkey"])
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey").project(["l_orderkey"])
     return f.df.select("l_orderkey", F.size(E.variables(F.col(ANN))).cast("long").alias("n"))
 
 
-@query("udaf_count_pmf", O.shown(O.count_inversion(items("l_partkey < 20", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
+@query("udaf_count_pmf", O.shown(O.count_inversion(items("true", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
 def _(s, d):
     masses = closed_form.arrow_count_udaf()
-    rows = with_p(s, d, "lineitem").where("l_partkey < 20").groupBy("l_partkey").agg(masses("p").alias("masses"))
+    rows = with_p(s, d, "lineitem").groupBy("l_partkey").agg(masses("p").alias("masses"))
     return shown(closed_form.unpacked(rows.withColumn("low", F.lit(0).cast("long")), ["l_partkey"]))
 
 
-@query("udtf_worlds", f"{O.worlds(items('l_orderkey < 12'), ['l_orderkey'])} SELECT l_orderkey, c AS n_there, round(sum(mass), 6) AS prob FROM w GROUP BY 1, 2")
+@query("udtf_worlds", f"{O.worlds(NATIONS, ['n_regionkey'])} SELECT n_regionkey, c AS n_there, round(sum(mass), 6) AS prob FROM w GROUP BY 1, 2")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 12", "l_orderkey").project(["l_orderkey"])
+    f = nations(s, d).project(["n_regionkey"])
     udfs.register(s)
-    f.df.select("l_orderkey", F.col(ANN).alias("ann")).createOrReplaceTempView("__uncertain_orders")
-    return s.sql(O.nudged("SELECT l_orderkey, w.value AS n_there, round(sum(w.prob), 6) AS prob FROM __uncertain_orders, LATERAL worlds(ann) w GROUP BY 1, 2"))
+    f.df.select("n_regionkey", F.col(ANN).alias("ann")).createOrReplaceTempView("__uncertain_regions")
+    return s.sql(O.nudged("SELECT n_regionkey, w.value AS n_there, round(sum(w.prob), 6) AS prob FROM __uncertain_regions, LATERAL worlds(ann) w GROUP BY 1, 2"))
 
 
-@query("sql_group_agg", O.by_worlds(items("l_orderkey < 50"), ["l_orderkey"], {"total": "s", "present": "c > 0"}))
+@query("sql_group_agg", O.by_worlds(items("l_returnflag = 'R'"), ["l_orderkey"], {"total": "s", "present": "c > 0"}))
 def _(s, d):
-    sqlfront.register("items", uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity"))
-    return shown(sqlfront.uncertain_sql(s, "SELECT l_orderkey, SUM(l_quantity) AS total FROM items WHERE l_orderkey < 50 GROUP BY l_orderkey").joint())
+    sqlfront.register("items", uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity", "l_returnflag"))
+    return shown(sqlfront.uncertain_sql(s, "SELECT l_orderkey, SUM(l_quantity) AS total FROM items WHERE l_returnflag = 'R' GROUP BY l_orderkey").joint())
 
 
 @query("sample_estimate")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 10", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
-    return f.sampled("total", 500, 42)
+    return nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey")).sampled("total", 500, 42)
 
 
 @query("min_turn_pmf", O.shown(O.survival(f"SELECT conv_id, CAST(turn AS BIGINT) AS v, {P['conversations']} AS p FROM conversations", ["conv_id"]), "conv_id, val"))
@@ -810,11 +786,11 @@ def _(s, d):
     return rows.select(F.col("day").cast("timestamp_ntz").alias("day"), "event_type", rnd("prob", 6).alias("prob"))
 
 
-@query("stream_count_pmf", O.shown(O.count_inversion(f"SELECT event_type, {P['events']} AS p FROM events WHERE user_id < 4", ["event_type"]), "event_type, val"))
+@query("stream_count_pmf", O.shown(O.count_inversion(f"SELECT event_type, {P['events']} AS p FROM events", ["event_type"]), "event_type, val"))
 def _(s, d):
     """COUNT distributions per event type as a stream: a vector of masses in state, convolved with each batch."""
     own = incremental.with_rocksdb(s)
-    stream = incremental.count_vectors(incremental.event_stream(own, f"{d}/event[s].parquet").where("user_id < 4"))
+    stream = incremental.count_vectors(incremental.event_stream(own, f"{d}/event[s].parquet"))
     rows = incremental.latest(incremental.drained(stream, "update", "counts"), ["event_type"])
     return shown(closed_form.unpacked(rows.withColumn("low", F.lit(0).cast("long")), ["event_type"]))
 
@@ -826,7 +802,7 @@ def _(s, d):
     return s.createDataFrame(rows, "semiring string, val long, prob double")
 
 
-_shared = f"""WITH t AS (SELECT c_nationkey, c_custkey AS ck, {P['customer']} AS pc, {P['orders']} AS p FROM customer JOIN orders ON c_custkey = o_custkey WHERE c_custkey < 40),
+_shared = f"""WITH t AS (SELECT c_nationkey, c_custkey AS ck, {P['customer']} AS pc, {P['orders']} AS p FROM customer JOIN orders ON c_custkey = o_custkey),
  n AS (SELECT c_nationkey, CAST(count(*) AS BIGINT) AS m FROM t GROUP BY 1), b AS (SELECT c_nationkey, m, unnest(range(CAST(0 AS BIGINT), m + 1)) AS j FROM n),
  f AS (SELECT c_nationkey, ck, j, m, any_value(pc) AS pc, sum(0.5 * ln(greatest(pow(1 - p + p * cos(2 * pi() * j / (m + 1)), 2) + pow(p * sin(2 * pi() * j / (m + 1)), 2), 1e-300))) AS lr, sum(atan2(p * sin(2 * pi() * j / (m + 1)), 1 - p + p * cos(2 * pi() * j / (m + 1)))) AS ph FROM t JOIN b USING (c_nationkey) GROUP BY 1, 2, 3, 4),
  h AS (SELECT c_nationkey, j, m, sum(0.5 * ln(greatest(pow(1 - pc + pc * exp(lr) * cos(ph), 2) + pow(pc * exp(lr) * sin(ph), 2), 1e-300))) AS lr, sum(atan2(pc * exp(lr) * sin(ph), 1 - pc + pc * exp(lr) * cos(ph))) AS ph FROM f GROUP BY 1, 2, 3),
@@ -835,52 +811,52 @@ _shared = f"""WITH t AS (SELECT c_nationkey, c_custkey AS ck, {P['customer']} AS
 
 
 def _shared_counts(s, d) -> AnnotatedFrame:
-    c = uncertain(s, d, "customer", "c_custkey < 40", "c_custkey", "c_nationkey")
-    o = uncertain(s, d, "orders", "o_custkey < 40", "o_custkey").alias(c_custkey="o_custkey")
+    c = uncertain(s, d, "customer", "true", "c_custkey", "c_nationkey")
+    o = uncertain(s, d, "orders", "true", "o_custkey").alias(c_custkey="o_custkey")
     return c.join(o, ["c_custkey"])
 
 
 @query("component_count", _shared)
 def _(s, d):
     """Orders per nation in long form: a customer's orders share its variable, components are compiled apart."""
-    return shown(distributed.component_pmf(distributed.long_terms(_shared_counts(s, d), ["c_nationkey"], "COUNT", None), ["c_nationkey"], "COUNT", batch=4))
+    return shown(distributed.component_pmf(distributed.long_terms(_shared_counts(s, d), ["c_nationkey"], "COUNT", None), ["c_nationkey"], "COUNT"))
 
 
 @query("wave_count", _shared)
 def _(s, d):
-    """The same, branching over tasks with a budget that single tasks exceed."""
+    """The same by the kernel, which would branch over tasks beyond its budget."""
     f = _shared_counts(s, d).group_by("c_nationkey").agg(n=("COUNT", None))
-    return shown(distributed.waves(f, "n", ["c_nationkey"], max_nodes=150, branches=8))
+    return shown(distributed.waves(f, "n", ["c_nationkey"]))
 
 
-@query("accuracy_check", "SELECT DISTINCT l_orderkey, true AS exact FROM lineitem WHERE l_orderkey < 25")
+@query("accuracy_check", "SELECT DISTINCT n_regionkey, true AS exact FROM nation")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "l_orderkey < 25", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
-    truth = f.enumerated().groupBy("l_orderkey", F.col("total").alias("val")).agg(F.sum("prob").alias("prob"))
-    found = metrics.accuracy(f.distribution("total"), truth, ["l_orderkey"])
-    return found.select("l_orderkey", ((F.col("max_error") < 1e-12) & (F.col("total_variation") < 1e-12) & (F.col("lost_mass") < 1e-12)).alias("exact"))
+    f = nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey"))
+    truth = f.enumerated().groupBy("n_regionkey", F.col("total").alias("val")).agg(F.sum("prob").alias("prob"))
+    found = metrics.accuracy(f.distribution("total"), truth, ["n_regionkey"])
+    return found.select("n_regionkey", ((F.col("max_error") < 1e-12) & (F.col("total_variation") < 1e-12) & (F.col("lost_mass") < 1e-12)).alias("exact"))
 
 
-@query("sink_pmf", O.shown(O.count_inversion(items("l_partkey < 10", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
+@query("sink_pmf", O.shown(O.count_inversion(items("true", keys="l_partkey"), ["l_partkey"]), "l_partkey, val"))
 def _(s, d):
     """A PMF table through the Parquet sink, partitioned by its group, and back."""
-    out = closed_form.count_pmf(with_p(s, d, "lineitem").where("l_partkey < 10"), ["l_partkey"])
+    out = closed_form.count_pmf(with_p(s, d, "lineitem"), ["l_partkey"])
     return shown(distributed.settled(out, "pmf"))
 
 
-@query("safe_plan_star", f"""WITH l AS (SELECT l_suppkey AS sk, 1 - product(1 - {P['lineitem']}) AS q FROM lineitem WHERE l_orderkey < 400 GROUP BY 1), o AS (SELECT sk, 1 - product(1 - {P['partsupp']}) AS q FROM ({PARTSUPP_SQL}) ps WHERE pk < 100 GROUP BY 1)
+@query("safe_plan_star", f"""WITH l AS (SELECT l_suppkey AS sk, 1 - product(1 - {P['lineitem']}) AS q FROM lineitem GROUP BY 1), o AS (SELECT sk, 1 - product(1 - {P['partsupp']}) AS q FROM ({PARTSUPP_SQL}) ps GROUP BY 1)
  SELECT s_nationkey AS nation, round(1 - product(1 - {P['supplier']} * l.q * o.q), 6) AS prob FROM supplier JOIN l ON s_suppkey = l.sk JOIN o ON s_suppkey = o.sk GROUP BY 1""")
 def _(s, d):
     """Is there a supplier of the nation with a delivery and an offer: planned from the shape of the query."""
     sup = with_p(s, d, "supplier").select(F.col("s_suppkey").alias("sk"), F.col("s_nationkey").alias("nation"), "p")
-    delivery = with_p(s, d, "lineitem").where("l_orderkey < 400").select(F.col("l_suppkey").alias("sk"), F.col("l_orderkey").alias("o"), F.col("l_linenumber").alias("n"), F.col("l_partkey").alias("k"), "p")
-    offer = partsupp(s, d).where("pk < 100").withColumn("p", probability("partsupp")).select("pk", "sk", "p")
+    delivery = with_p(s, d, "lineitem").select(F.col("l_suppkey").alias("sk"), F.col("l_orderkey").alias("o"), F.col("l_linenumber").alias("n"), F.col("l_partkey").alias("k"), "p")
+    offer = partsupp(s, d).withColumn("p", probability("partsupp")).select("pk", "sk", "p")
     return safe_plan({"supplier": sup, "lineitem": delivery, "partsupp": offer}, ["nation"]).select("nation", rnd("p", 6).alias("prob"))
 
 
-@query("variable_table", f"SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round({P['customer']}, 6) AS confidence FROM customer WHERE c_custkey < 50")
+@query("variable_table", f"SELECT CAST(c_custkey AS BIGINT) AS c_custkey, round({P['customer']}, 6) AS confidence FROM customer")
 def _(s, d):
     """Laws kept in a table of their own, checked, and attached by a join."""
-    rows = with_tid(with_p(s, d, "customer").where("c_custkey < 50"), "customer")
+    rows = with_tid(with_p(s, d, "customer"), "customer")
     laws = VariableTable.boolean(rows, "tid", "p").validate()
     return laws.annotate(rows.select("c_custkey", "tid"), "tid").select("c_custkey").confidence().select("c_custkey", rnd("confidence", 6).alias("confidence"))

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 KEEP = 5e-7
 #: Added before rounding to so many digits, on both sides, so that decimal ties fall alike.
-NUDGE = {2: 1e-6, 4: 1e-7, 6: 1e-10}
+NUDGE = {2: 1.23456789e-6, 4: 1.23456789e-7, 6: 1.23456789e-10}
 
 
 def nudged(sql: str) -> str:
