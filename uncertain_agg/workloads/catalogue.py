@@ -670,7 +670,7 @@ def _(s, d):
     return closed_form.moments(with_p(s, d, "orders"), ["o_orderpriority"]).select("o_orderpriority", rnd("mean", 4).alias("mean"), rnd("variance", 4).alias("variance"))
 
 
-@query("tail_count", f"SELECT l_partkey, round(sum(prob) FILTER (WHERE val >= 15), 6) AS prob FROM ({O.count_inversion(items('true', keys='l_partkey'), ['l_partkey'])}) q GROUP BY 1")
+@query("tail_count", f"SELECT l_partkey, round(coalesce(sum(prob) FILTER (WHERE val >= 15), 0), 6) AS prob FROM ({O.count_inversion(items('true', keys='l_partkey'), ['l_partkey'])}) q GROUP BY 1")
 def _(s, d):
     return closed_form.pmf_tail(closed_form.count_pmf(with_p(s, d, "lineitem"), ["l_partkey"]), ["l_partkey"], 15).withColumn("prob", rnd("prob", 6))
 
