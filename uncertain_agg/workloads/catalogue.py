@@ -309,7 +309,7 @@ def _(s, d):
 
 
 def _candidates_sql(where: str) -> str:
-    return f"""SELECT l.*, t.segment, {P['lineitem']} AS p, count(*) OVER (PARTITION BY l_orderkey, l_linenumber, l_partkey, l_suppkey) AS k FROM lineitem l JOIN supplier ON l_suppkey = s_suppkey JOIN ({TENURE_SQL}) t ON s_nationkey = t.nation AND CAST(l_shipdate AS DATE) >= t.lo AND CAST(l_shipdate AS DATE) < t.hi WHERE {where}"""
+    return f"""SELECT l.*, t.segment, {P['lineitem']} AS p, count(*) OVER (PARTITION BY rid) AS k FROM (SELECT *, row_number() OVER () AS rid FROM lineitem) l JOIN supplier ON l_suppkey = s_suppkey JOIN ({TENURE_SQL}) t ON s_nationkey = t.nation AND CAST(l_shipdate AS DATE) >= t.lo AND CAST(l_shipdate AS DATE) < t.hi WHERE {where}"""
 
 
 def candidate_shares(s, d, where: str) -> DataFrame:
