@@ -26,7 +26,7 @@ def queries() -> dict[str, Query]:
         "op7_substring_dedup": lambda s, d: substring.substring_dedup(docs(s, d)),
         "op8_lm_score": lambda s, d: lm_score.lm_scores(docs(s, d)).withColumns({"log_score": F.round("log_score", 4), "mean_log_score": F.round("mean_log_score", 6)}),
         "op9_quality": lambda s, d: quality.quality(docs(s, d), table(s, d, "labels")),
-        "op10_line_dedup": lambda s, d: lines.line_report(docs(s, d), short=True),
+        "op10_line_dedup": lambda s, d: lines.line_report(docs(s, d), short=True, whole=True),
         "pipeline": corpus_pipeline.run,
     }
 
