@@ -9,8 +9,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tests.llm import brute
-from uncertain_agg.llm import decontaminate, lines, lm_score, mixing, quality, simhash, substring, tokens, toxicity, urls
+from uncertain_agg.llm import decontaminate, exchange, lines, lm_score, mixing, quality, simhash, substring, tokens, toxicity, urls
 from uncertain_agg.llm.common import components
+from uncertain_agg.llm.exchange import unpack_docs
 
 DOCS = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("lang", T.StringType()), T.StructField("source", T.StringType()), T.StructField("n_chars", T.LongType())])
 #: Names that the operators use inside, as other columns of the input.
@@ -231,13 +232,44 @@ def test_substrings(spark, real, pairs, odd, least):
         assert all(x.b < y.a for x, y in zip(r.spans, r.spans[1:]))
 
 
-@pytest.mark.parametrize("order", [1, 2, 3])
+@pytest.mark.parametrize("order", [1, 2, 3, 4])
 def test_lm_scores(spark, pairs, odd, order):
     for rows, least in ((pairs[:80], 2000), (odd, 1_000_000)):
         got = norm((r.doc_id, r.n_words, r.n_backoff, round(r.log_score, 4)) for r in lm_score.lm_scores(frame(spark, rows), order=order, least=least).collect())
         assert got == norm((d, n, k, round(s, 4)) for d, n, k, s in brute.backoff(rows, order))
 
 
+def test_count_table(spark, pairs):
+    got = lm_score.count_table(frame(spark, pairs[:80]), 2, 2000).collect()
+    words = [brute.blank_words(t) for _, t in pairs[:80]]
+    every = brute.Counter(tuple(w[i : i + n]) for w in words for n in (1, 2) for i in range(len(w) - n + 1))
+    assert len(got) == len({r.hash for r in got}) == len(every) + 1
+    assert sorted(r["count"] for r in got) == sorted([*every.values(), sum(map(len, words))])
+
+
+def test_repeated_rows_spread(spark):
+    """Equal rows, null ones too, do not land in one block, and each counts for the others."""
+    rows = [(1, "a b c " * 12)] * 3000 + [(None, None)] * 3000
+    df = frame(spark, rows).repartition(4)
+    held = [len(unpack_docs(r.payload)) for r in exchange.in_blocks(df, 10).collect()]
+    assert sum(held) == 6000
+    per = exchange.in_blocks(df, 10).collect()
+    by = {}
+    for r in per:
+        by[r.block] = by.get(r.block, 0) + len(unpack_docs(r.payload))
+    assert max(by.values()) < 1200
+    got = substring.removal_spans(df, least=100).groupBy("doc_id", "n_words", "n_removed").count().collect()
+    assert norm(map(tuple, got)) == norm([(1, 36, 36, 3000), (None, 0, 0, 3000)])
+
+
+def test_window_identity():
+    """Windows that share 64 bits of hash but not the 16 further ones stay apart."""
+    h, more = np.array([5, 5, 7, 5, 5], np.uint64), np.array([1, 2, 1, 1, 2], np.uint64)
+    first, back, times = substring._distinct(h, more)
+    assert sorted(zip(h[first], more[first], times)) == [(5, 1, 2), (5, 2, 2), (7, 1, 1)]
+    assert all((h[first][k], more[first][k]) == (x, y) for k, x, y in zip(back, h, more))
+
+
 def test_quality(spark, tiny, pairs, odd):
     labels = spark.read.parquet(f"{tiny}/labels.parquet")
     for rows in (pairs, odd):

@@ -2,7 +2,8 @@
 
 A row per n-gram occurrence would be many times the corpus.  Instead
 
-1. documents go to blocks by a hash of their content (some MB of text each);
+1. documents go to blocks by a hash of their content (some MB of text each), those of a scan batch packed together;
+   of equal rows all but a batch's first are dealt out anew, so a row that is repeated without end fills no block;
 2. each block sends each bucket of the hash space one row with its distinct hashes packed as bytes, so that a hash
    arrives at most once per block, whatever third of all rows has it;
 3. each bucket answers each block with one packed row, in the order in which the block sent the hashes;
@@ -15,6 +16,7 @@ a task's memory stays bounded: 40 MB of hashes for 100 GB of text, 300 MB for 10
 from __future__ import annotations
 
 import math
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -38,23 +40,67 @@ def layout(docs: DataFrame, least: int) -> tuple[int, int]:
 
 
 def in_blocks(docs: DataFrame, n_blocks: int) -> DataFrame:
-    """block, doc_id, text: the block depends on the row alone."""
+    """block, payload: a payload has the documents that a scan batch gives the block, compressed."""
     plain = plain_docs(docs)
-    return plain.select(F.pmod(F.xxhash64("doc_id", "text"), F.lit(n_blocks)).cast("int").alias("block"), "doc_id", "text")
+    own = F.xxhash64("doc_id", "text").alias("own")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for number, b in enumerate(batches):
+            block = _dealt(b.column("own").to_numpy().view(np.uint64), number, n_blocks)
+            ids, texts = b.column("doc_id").to_pylist(), b.column("text").to_pylist()
+            order = np.argsort(block, kind="stable")
+            found, start = np.unique(block[order], return_index=True)
+            parts = [[(ids[i], texts[i]) for i in rows.tolist()] for rows in np.split(order, start[1:])] if len(found) else []
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.int32()), pa.array([pack_docs(x) for x in parts], pa.binary())], ["block", "payload"])
+
+    return plain.select("doc_id", "text", own).mapInArrow(run, "block int, payload binary")
+
+
+def _dealt(own: np.ndarray, batch: int, n_blocks: int) -> np.ndarray:
+    """The block of each row of a batch: by its content, and for the second and further equal rows by their number too."""
+    order = np.argsort(own, kind="stable")
+    ordered = own[order]
+    begin = np.flatnonzero(np.concatenate(([True], ordered[1:] != ordered[:-1]))[: len(own)])
+    nth = np.empty(len(own), np.uint64)
+    nth[order] = np.arange(len(own)) - np.repeat(begin, np.diff(np.append(begin, len(own))))
+    return (mixed(own + np.where(nth > 0, nth * _MIX[0] + np.uint64(batch + 1) * _MIX[1], np.uint64(0))) % np.uint64(n_blocks)).astype(np.int64)
+
+
+_CODEC = pa.Codec("zstd", 3)
+
+
+def pack_docs(docs: list[tuple[int | None, bytes | None]]) -> bytes:
+    """Number of documents and raw size, then, compressed: which ids are null, the ids, the lengths and the texts."""
+    texts = [t or b"" for _, t in docs]
+    head = np.array([d is None for d, _ in docs], np.int8).tobytes() + np.array([d or 0 for d, _ in docs], np.int64).tobytes() + np.array(list(map(len, texts)), np.int64).tobytes()
+    raw = head + b"".join(texts)
+    return len(docs).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
+
+
+def unpack_docs(payload: bytes) -> list[tuple[int | None, bytes]]:
+    n, size = int.from_bytes(payload[:8], "little"), int.from_bytes(payload[8:16], "little")
+    raw = _CODEC.decompress(payload[16:], size, asbytes=True)
+    none, ids, lengths = np.frombuffer(raw, np.int8, n), np.frombuffer(raw, np.int64, n, n), np.frombuffer(raw, np.int64, n, 9 * n)
+    ends = 17 * n + np.cumsum(lengths)
+    return [(None if e else d, raw[b - k : b]) for e, d, k, b in zip(none.tolist(), ids.tolist(), lengths.tolist(), ends.tolist(), strict=True)]
 
 
 def sorted_docs(block: pa.Table) -> list[tuple[int | None, bytes]]:
     """The block's documents in an order that any rerun has; rows that are equal are interchangeable."""
-    rows = zip(block.column("doc_id").to_pylist(), block.column("text").to_pylist(), strict=True)
-    return sorted(((d, t or b"") for d, t in rows), key=lambda r: (r[0] is not None, r[0] or 0, r[1]))
+    rows = [r for payload in block.column("payload").to_pylist() for r in unpack_docs(payload)]
+    return sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1]))
 
 
 class WordHashes(dict):
-    """Word to a 64-bit hash; forgotten when there are too many."""
+    """Word to a 64-bit hash; forgotten when there are too many, or too many bytes of them."""
+
+    size = 0
 
     def __missing__(self, word: bytes) -> int:
-        if len(self) >= 500_000:
+        self.size += len(word) + 100
+        if self.size > 64_000_000:
             self.clear()
+            self.size = len(word) + 100
         self[word] = out = xxhash.xxh64_intdigest(word)
         return out
 
@@ -86,3 +132,26 @@ def to_buckets(keys: np.ndarray, where: np.ndarray, n_buckets: int) -> tuple[np.
     order = np.lexsort((keys, bucket))
     found, start = np.unique(bucket[order], return_index=True)
     return order, found, np.append(start, len(keys))
+
+
+def planes(x: np.ndarray, width: int) -> bytes:
+    """The first bytes of all values, then the second and so on: what is alike compresses."""
+    return x.astype(f"<u{width}").view(np.uint8).reshape(-1, width).T.tobytes()
+
+
+def unplaned(data: bytes, width: int) -> np.ndarray:
+    return np.frombuffer(data, np.uint8).reshape(width, -1).T.copy().view(f"<u{width}").ravel().astype(np.uint64)
+
+
+def pack_keys(sorted_keys: np.ndarray) -> bytes:
+    """Ascending keys as differences: neighbours in a bucket are close, so the upper bytes are zero."""
+    return planes(np.diff(sorted_keys, prepend=np.uint64(0)), 8)
+
+
+def unpack_keys(packed: bytes) -> np.ndarray:
+    return np.cumsum(unplaned(packed, 8), dtype=np.uint64)
+
+
+def range_bucket(keys: np.ndarray, n_buckets: int) -> np.ndarray:
+    """Number of the key's even range, 0 .. n_buckets - 1."""
+    return (keys >> np.uint64(32)) * np.uint64(n_buckets) >> np.uint64(32)

@@ -77,15 +77,18 @@ SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(len(w) - coalesce(n, 0) A
 
 _LM = rf"""
 WITH doc AS (SELECT row_number() OVER () AS r, doc_id, {_WORDS.format("text")} AS w FROM documents),
-word AS (SELECT r, unnest(w) AS b, unnest(list_concat([NULL], w))  AS a, unnest(range(1, len(w) + 2)) AS i FROM doc WHERE len(w) > 0),
-pos AS (SELECT r, i, a, b FROM word WHERE b IS NOT NULL),
-c1 AS (SELECT b, count(*) AS n FROM pos GROUP BY 1), o1 AS (SELECT r, b, count(*) AS n FROM pos GROUP BY 1, 2),
-c2 AS (SELECT a, b, count(*) AS n FROM pos WHERE a IS NOT NULL GROUP BY 1, 2), o2 AS (SELECT r, a, b, count(*) AS n FROM pos WHERE a IS NOT NULL GROUP BY 1, 2, 3),
+pos AS (SELECT r, i, w[i] AS c, CASE WHEN i > 1 THEN w[i - 1] END AS b, CASE WHEN i > 2 THEN w[i - 2] END AS a FROM (SELECT r, w, unnest(range(1, len(w) + 1)) AS i FROM doc) q),
+own AS (SELECT r, c AS x, CAST(NULL AS VARCHAR) AS y, CAST(NULL AS VARCHAR) AS z, count(*) AS n FROM pos GROUP BY 1, 2 UNION ALL
+        SELECT r, b, c, NULL, count(*) FROM pos WHERE b IS NOT NULL GROUP BY 1, 2, 3 UNION ALL SELECT r, a, b, c, count(*) FROM pos WHERE a IS NOT NULL GROUP BY 1, 2, 3, 4),
+rest AS (SELECT r, x, y, z, sum(n) OVER (PARTITION BY x, y, z) - n AS n FROM own),
+e1 AS (SELECT r, x, n FROM rest WHERE y IS NULL), e2 AS (SELECT r, x, y, n FROM rest WHERE y IS NOT NULL AND z IS NULL), e3 AS (SELECT r, x, y, z, n FROM rest WHERE z IS NOT NULL),
 size AS (SELECT r, greatest(1, (SELECT sum(len(w)) FROM doc) - len(w)) AS rest FROM doc),
-x AS (SELECT pos.r, pos.a, rest, c1.n - o1.n AS u, c2.n - o2.n AS n2, ca.n - oa.n AS n1 FROM pos JOIN size USING (r) JOIN c1 USING (b) JOIN o1 ON o1.r = pos.r AND o1.b = pos.b
- LEFT JOIN c2 ON c2.a = pos.a AND c2.b = pos.b LEFT JOIN o2 ON o2.r = pos.r AND o2.a = pos.a AND o2.b = pos.b LEFT JOIN c1 ca ON ca.b = pos.a LEFT JOIN o1 oa ON oa.r = pos.r AND oa.b = pos.a),
-s AS (SELECT r, a IS NOT NULL AND n2 <= 0 AS lost, CASE WHEN n2 > 0 THEN ln(CAST(n2 AS DOUBLE) / greatest(n1, 1)) ELSE (CASE WHEN a IS NULL THEN 0 ELSE ln(0.4) END) + ln((CASE WHEN u > 0 THEN u ELSE 0.4 END) / CAST(rest AS DOUBLE)) END AS l FROM x),
-t AS (SELECT r, count(*) FILTER (WHERE lost) AS n_backoff, sum(l) AS log_score FROM s GROUP BY r)
+met AS (SELECT pos.r, a, b, rest, u.n AS u, d.n AS d, t.n AS t, du.n AS du, td.n AS td FROM pos JOIN size USING (r) JOIN e1 u ON u.r = pos.r AND u.x = c LEFT JOIN e2 d ON d.r = pos.r AND d.x = b AND d.y = c
+ LEFT JOIN e3 t ON t.r = pos.r AND t.x = a AND t.y = b AND t.z = c LEFT JOIN e1 du ON du.r = pos.r AND du.x = b LEFT JOIN e2 td ON td.r = pos.r AND td.x = a AND td.y = b),
+s1 AS (SELECT *, ln((CASE WHEN u > 0 THEN u ELSE 0.4 END) / CAST(rest AS DOUBLE)) AS l1 FROM met),
+s2 AS (SELECT *, CASE WHEN b IS NULL THEN l1 WHEN d > 0 THEN ln(CAST(d AS DOUBLE) / greatest(du, 1)) ELSE ln(0.4) + l1 END AS l2 FROM s1),
+s3 AS (SELECT r, CASE WHEN a IS NULL THEN l2 WHEN t > 0 THEN ln(CAST(t AS DOUBLE) / greatest(td, 1)) ELSE ln(0.4) + l2 END AS l, CASE WHEN a IS NOT NULL THEN t <= 0 WHEN b IS NOT NULL THEN d <= 0 ELSE false END AS lost FROM s2),
+t AS (SELECT r, count(*) FILTER (WHERE lost) AS n_backoff, sum(l) AS log_score FROM s3 GROUP BY r)
 SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_backoff, 0) AS n_backoff, round(coalesce(log_score, 0), 4) AS log_score, round(log_score / len(w), 6) AS mean_log_score FROM doc LEFT JOIN t USING (r)"""
 
 SQL: dict[str, str] = {"op3_decontaminate": _DECONTAMINATE, "op4_url_reputation": _URLS, "op5_mix_sources": _MIX, "op7_substring_dedup": _SUBSTRING, "op8_lm_score": _LM}
