@@ -175,6 +175,8 @@ def pieces(word, starts, others):
     n, at, own = 0, 0, starts
     while at < len(word):
         to = next((k for k in range(len(word), at, -1) if word[at:k] in own), None)
+        if to is None and own is starts and b"" in starts:
+            to = 0
         if to is None:
             return 0
         n, at, own = n + 1, to, others
@@ -208,3 +210,22 @@ def url_parts(url):
     host = lower(host)
     best = max((r for r in RULES if (host == r[1] or host.endswith("." + r[1])) and path.startswith(r[2])), key=lambda r: len(r[1] + r[2]), default=None)
     return host, path, best and best[1] + best[2], best and best[0]
+
+
+def bad_pages(pages, docs, labels, ending=3, buckets=8192):
+    """1 for each page whose words end more like those of bad documents than like those of good ones."""
+    import html
+
+    bucket = lambda w: int(hashlib.md5(w[-ending:].encode()).hexdigest()[:4], 16) % buckets
+    counts = {0: Counter(), 1: Counter()}
+    text = dict(docs)
+    for d, q in labels.items():
+        counts[q].update(map(bucket, blank_words(text.get(d))))
+    n = {q: sum(c.values()) for q, c in counts.items()}
+    weight = lambda b: math.log((counts[0][b] + 1) / (n[0] + buckets)) - math.log((counts[1][b] + 1) / (n[1] + buckets))
+    out = []
+    for page in pages:
+        shown = re.sub(r"(?is)<(script|style)[^>]*>.*?</(script|style)>|<!--.*?-->", " ", page or "")
+        shown = html.unescape(re.sub(r"(?s)<[^>]*>", " ", shown))
+        out.append(int(sum(weight(bucket(w)) for w in blank_words(shown)) > 0))
+    return out

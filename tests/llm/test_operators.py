@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tests.llm import brute
-from uncertain_agg.llm import decontaminate, exchange, lines, lm_score, mixing, quality, simhash, substring, tokens, toxicity, urls
+from uncertain_agg.llm import decontaminate, exchange, lines, lm_score, mixing, quality, shingles, simhash, substring, tokens, toxicity, urls
 from uncertain_agg.llm.common import components
 from uncertain_agg.llm.exchange import unpack_docs
 
@@ -87,6 +87,26 @@ def test_dense_groups(spark, dense):
     assert {s: root.get(s, s) for s in signed} == {s: c for s, _, c in want}
 
 
+@pytest.mark.parametrize(("threshold", "dense"), [(0, 0), (1, 0), (1, 10_000), (2, 0), (3, 0), (3, 10_000)])
+def test_any_threshold(spark, threshold, dense):
+    rng = random.Random(threshold)
+    centre = rng.getrandbits(64)
+    prints = {rng.getrandbits(64) for _ in range(20)} | {centre ^ sum(1 << b for b in rng.sample(range(64), rng.randint(0, 4))) for _ in range(40)}
+    signed = [p - (1 << 64) if p >> 63 else p for p in prints]
+    got = components(simhash.links(spark.createDataFrame([(p,) for p in signed], "fp long"), threshold, dense))
+    root = {r.node: r.root for r in got.collect()}
+    want = brute.components([(s, s & (1 << 64) - 1) for s in signed], threshold)
+    assert {s: root.get(s, s) for s in signed} == {s: c for s, _, c in want}
+
+
+def test_equal_rows_keep_the_least(spark):
+    rows = [(1, "same text here", "en", s, 3) for s in ("c", "a", "b")] + [(2, "other words stand here now", "en", "z", 9)]
+    df = spark.createDataFrame(rows, DOCS)
+    for n in (1, 3):
+        assert norm((r.doc_id, r.source) for r in shingles.keep_one(df.repartition(n)).collect()) == [(1, "a"), (2, "z")]
+        assert norm((r.doc_id, r.source) for r in simhash.keep_one(df.repartition(n)).collect()) == [(1, "a"), (2, "z")]
+
+
 def test_keep_one(spark, odd):
     kept = simhash.keep_one(frame(spark, odd))
     want = {(d, t) for (d, t), (_, _, c) in zip(odd, brute.components([(d, brute.fingerprint(t)) for d, t in odd])) if d == c}
@@ -150,6 +170,22 @@ def test_decontamination(spark, tiny, real, pairs, odd, block_words):
     assert norm((r.doc_id, r.text) for r in kept.collect()) == norm(r for r in rows if r not in bad)
 
 
+@pytest.mark.parametrize("block_words", [4_000_000, 100])
+def test_without_hits(spark, tiny, pairs, odd, block_words):
+    bench = spark.read.parquet(f"{tiny}/benchmark.parquet")
+    items = [(r.item_id, r.text) for r in bench.collect()]
+    rows = pairs + odd + [(70, "before it; " + items[3][1].upper() + ", after it")]
+    df = frame(spark, rows)
+    got = decontaminate.without_hits(df, bench, block_words=block_words)
+    assert got.columns == df.columns
+    cut = got.collect()
+    hits = brute.contamination(rows, items)
+    assert norm((r.doc_id, len(brute.item_words(r.text))) for r in cut) == norm((d, n - h) for d, n, h, *_ in hits)
+    assert {(r.doc_id, r.text) for r in cut} >= {r for r, x in zip(rows, hits) if not x[2]}
+    assert all(r.n_chars == len(r.text) for r in cut if r.text is not None)
+    assert decontaminate.decontaminate(got, bench).where("n_hit > 0").count() <= sum(x[2] > 0 for x in hits)
+
+
 def test_cut_spans():
     text = "Keep this, then DROP these words; and keep that.".encode()
     assert decontaminate.cut_spans(text, [(3, 6)]) == b"Keep this, then ; and keep that."
@@ -161,14 +197,43 @@ def test_urls(spark, small):
     extra = [None, "", "no scheme/at all", "HTTP://A.Example.COM/en/7?x", "http://com/en/", "x://a.net", "x://a.net?/de/", "x://b.org/es/#f", "x://example.net/de/8/y", "x://aexample.com/en/7", "x://e://f/g", "http://h/a\nb?c"]
     odd = spark.createDataFrame([(1000 + i, u, None) for i, u in enumerate(extra)], "page_id long, url string, html string")
     both = pages.unionByName(odd).withColumns({"host": F.lit("h"), "path": F.lit("p"), "bad": F.lit(9), "n": F.lit(1)})
-    got = urls.url_verdicts(both).collect()
+    docs, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    got = urls.url_verdicts(both, docs, labels).collect()
     assert len(got) == both.count()
     at = {r.page_id: r.url for r in both.collect()}
     for r in got:
         host, path, rule, verdict = brute.url_parts(at[r.page_id])
         assert (r.host, r.path, r.rule) == (host, path, rule), at[r.page_id]
         assert r.verdict == verdict if rule else r.verdict in ("allow", "block")
-    assert urls.url_verdicts(both.limit(0)).count() == 0
+    assert urls.url_verdicts(both.limit(0), docs, labels).count() == 0
+    assert {r.verdict for r in urls.url_verdicts(both, docs.limit(0), labels).where("rule IS NULL").collect()} == {"allow"}
+    assert urls.url_verdicts(both, outcome=F.lit(1), limit=0.5).where("rule IS NULL AND verdict = 'allow'").count() == 0
+
+
+def test_page_outcomes(spark, small):
+    """Learned from labelled documents alone; a plain version gives the same outcomes."""
+    docs, labels, pages = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels", "pages"))
+    marked = {r.doc_id: r.quality for r in labels.collect()}
+    got = {r.page_id: r.bad for r in urls.parsed(pages, None, docs, labels, 20_000).collect()}
+    rows = pages.collect()
+    want = brute.bad_pages([r.html for r in rows], [(r.doc_id, r.text) for r in docs.collect()], marked)
+    assert got == {r.page_id: b for r, b in zip(rows, want)} and 0 < sum(want) < len(want)
+
+
+def test_outcomes_on_held_out_documents(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
+    held = F.col("doc_id") % 5 == 0
+    weights = urls.ending_weights(docs, labels.where(~held))
+    met = docs.join(labels.where(held), "doc_id").join(F.broadcast(weights.withColumn("k", F.lit(1))), F.lit(1) == F.col("k"))
+    found = {(r.quality, r.bad): r["count"] for r in met.select("quality", urls.is_bad(F.col("text"), F.col("weights")).alias("bad")).groupBy("quality", "bad").count().collect()}
+    assert found[0, 1] / (found[0, 1] + found.get((0, 0), 0)) > 0.6
+    assert found.get((1, 1), 0) / found[1, 0] < 0.02
+
+
+def test_domains(spark):
+    rows = {"a.example.co.uk": ("example.co.uk", "co.uk"), "co.uk": ("co.uk", "uk"), "user@www.example.com:8080": ("example.com", "com"), "10.0.0.1:80": ("10.0.0.1", "[0-9]"), "localhost": ("localhost", "localhost"), "": ("", ""), "b.example.com.au": ("example.com.au", "com.au")}
+    got = urls.with_domain(spark.createDataFrame([(h,) for h in rows], "host string")).collect()
+    assert {r.host: (r.domain, r.suffix) for r in got} == rows
 
 
 def test_reputation_shrinks(spark):
@@ -337,6 +402,60 @@ def test_line_dedup(spark, pairs, odd, edits, hot):
         assert all(r.n_chars == len(r.text) for r in cut.collect() if r.text)
 
 
+def test_neighbour_keys():
+    """Equal keys exactly where the lines equal each other but for one character."""
+    rng = random.Random(11)
+    lines_ = {"".join(rng.choice("ab") for _ in range(rng.randint(1, 6))) for _ in range(60)}
+    of = {}
+    for x in lines_:
+        keys, kinds = lines.neighbour_keys(x)
+        want = [(0, x[:i] + "?" + x[i + 1 :]) for i in range(len(x))] + [(1, x)] + [(2, x[:i] + x[i + 1 :]) for i in range(len(x)) if x[i : i + 1] != x[i + 1 : i + 2]]
+        assert [k for k, _ in want] == kinds.tolist()
+        for (kind, text), key in zip(want, keys.tolist()):
+            assert of.setdefault((kind == 0, text), key) == key
+    assert len(set(of.values())) == len(of)
+
+
+def test_a_crowd_of_very_long_lines(spark):
+    """A hundred lines of 200,000 characters that differ in one: keys and distances grow with the length alone."""
+    rng = random.Random(12)
+    base = "".join(rng.choice("abcdefgh ") for _ in range(200_000))
+    at = rng.randrange(len(base))
+    crowd = [(i, base[:at] + chr(200 + i) + base[at + 1 :]) for i in range(12)]
+    got = lines.line_report(frame(spark, crowd), hot=10, short=True, whole=True).collect()
+    assert all(r.class_id == 0 and r.n_links == 11 and r.n_removed == (r.doc_id > 0) for r in got) and len(got) == 12
+    x, y = base, base[:at] + "zz" + base[at + 5 :]
+    assert not lines.edit_distance_within(x, y, 2) and lines.edit_distance_within(x, base[:at] + "zz" + base[at + 2 :], 3)
+
+
+def test_other_scripts_have_pieces():
+    starts, others = tokens.read_pieces()
+    automaton = tokens.Automaton(starts, others)
+    for word in ("한국어", "中文", "日本語", "word", "ü"):
+        assert automaton.count(word.encode()) == brute.pieces(word.encode(), starts, others) > 0
+
+
+def test_ratio_of_quality(spark, small):
+    """The mean log ratio, by hand with the engine's bucket numbers."""
+    docs, labels = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    n = 512
+    each = quality._parts(docs).select("doc_id", quality._features(n).alias("f")).collect()
+    good = {r.doc_id for r in labels.where("quality = 1").collect()}
+    raw, target = brute.Counter(), brute.Counter()
+    for r in each:
+        raw.update(r.f)
+        if r.doc_id in good:
+            target.update(r.f)
+    a, b = sum(target.values()), sum(raw.values())
+    ratio = [brute.math.log((target[k] + 1) / (a + n)) - brute.math.log((raw[k] + 1) / (b + n)) for k in range(n)]
+    got = {r.doc_id: r for r in quality.quality(docs, labels, buckets=n).collect()}
+    for r in each:
+        mean = sum(ratio[k] for k in r.f) / max(1, len(r.f))
+        assert abs(got[r.doc_id].mean_ratio - mean) < 1e-9
+        assert got[r.doc_id].kept == (not got[r.doc_id].base_failed and got[r.doc_id].mean_ratio >= -0.1)
+        assert len(r.f) == max(0, 2 * got[r.doc_id].n_words - 1)
+
+
 def test_empty_tables(spark, tiny):
     none = frame(spark, [])
     labels, bench = (spark.read.parquet(f"{tiny}/{t}.parquet") for t in ("labels", "benchmark"))

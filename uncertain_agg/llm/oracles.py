@@ -4,6 +4,8 @@ SimHash (XXH64), toxicity (a trained model), token counts (an automaton over a v
 line dedup (edit distance in code points) and the pipeline have none; tests/llm hold them against plain versions.
 """
 
+from . import urls
+
 _LOWER = "translate({0}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _WORDS = r"regexp_extract_all(coalesce({0}, ''), '[^\x20\x09-\x0D]+')"
 _ITEM_WORDS = "regexp_extract_all(" + _LOWER.format("coalesce({0}, '')") + r", '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"
@@ -31,20 +33,30 @@ def _level(name: str, groups: str) -> str:
 {name} AS (SELECT g, n, bad, strength, (bad + strength * mean0) / (n + strength) AS mean FROM {name}_g, {name}_s)"""
 
 
-_JUNK = " + ".join(f"(length(h) - length(replace(h, '{j}', ''))) / CAST({len(j)} AS DOUBLE)" for j in ("%%%", "###", "***", "$$$", "&amp;&amp;&amp;"))
+_SHOWN = r"regexp_replace(regexp_replace(coalesce(html, ''), '<(script|style)[^>]*>.*?</(script|style)>|<!--.*?-->', ' ', 'gis'), '<[^>]*>', ' ', 'gs')"
+for _name, _char in urls.NAMED:
+    _SHOWN = f"replace({_SHOWN}, '{_name}', '{_char.replace(chr(39), chr(39) * 2)}')"
+_BUCKET = f"CAST('0x' || substr(md5(right(w, {urls.ENDING})), 1, 4) AS INTEGER) % {urls.BUCKETS}"
 _URLS = rf"""
-WITH page AS (SELECT page_id, CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest, coalesce(html, '') AS h FROM pages),
-own AS (SELECT page_id, {_LOWER.format("regexp_extract(rest, '^[^/?#]*')")} AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path,
-        CASE WHEN regexp_matches({_LOWER.format("regexp_extract(rest, '^[^/?#]*')")}, '(^|[^a-z])(ads|adult|bets|casino|pills|porn|spam|viagra|xxx)([^a-z]|$)') OR 10 * ({_JUNK}) > length(h) - length(replace(h, ' ', '')) THEN 1 ELSE 0 END AS bad FROM page),
-hosts AS (SELECT host, count(*) AS n, sum(bad) AS bad, CASE WHEN len(str_split(host, '.')) > 2 THEN array_to_string(list_slice(str_split(host, '.'), -2, -1), '.') ELSE host END AS domain, str_split(host, '.')[-1] AS suffix FROM own GROUP BY host),
-domains AS (SELECT domain, suffix, sum(n) AS n, sum(bad) AS bad FROM hosts GROUP BY 1, 2), suffixes AS (SELECT suffix, sum(n) AS n, sum(bad) AS bad FROM domains GROUP BY 1),
-{_level("ls", "SELECT suffix AS g, n, bad, (SELECT (sum(bad) + 0.5) / (sum(n) + 1.0) FROM suffixes) AS mean0 FROM suffixes")},
+WITH known AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, min(quality) AS quality FROM labels WHERE doc_id IS NOT NULL AND quality IS NOT NULL GROUP BY 1 ORDER BY md5(CAST(doc_id AS VARCHAR)), 1 LIMIT 20000),
+taught AS (SELECT quality, {_BUCKET} AS b FROM (SELECT quality, unnest({_WORDS.format("text")}) AS w FROM documents JOIN known USING (doc_id)) q),
+tally AS (SELECT b, count(*) FILTER (WHERE quality = 0) AS bad, count(*) FILTER (WHERE quality <> 0) AS good FROM taught GROUP BY 1), sums AS (SELECT coalesce(sum(bad), 0) AS n_bad, coalesce(sum(good), 0) AS n_good FROM tally),
+weight AS (SELECT b, CASE WHEN n_bad > 0 AND n_good > 0 THEN ln((coalesce(bad, 0) + 1) / CAST(n_bad + {urls.BUCKETS} AS DOUBLE)) - ln((coalesce(good, 0) + 1) / CAST(n_good + {urls.BUCKETS} AS DOUBLE)) ELSE 0 END AS x FROM (SELECT unnest(range({urls.BUCKETS})) AS b) every LEFT JOIN tally USING (b), sums),
+page AS (SELECT row_number() OVER () AS r, page_id, CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest, html FROM pages),
+shown AS (SELECT r, {_BUCKET} AS b FROM (SELECT r, unnest({_WORDS.format(_SHOWN)}) AS w FROM page) q), scored AS (SELECT r, sum(x) > 0 AS bad FROM shown JOIN weight USING (b) GROUP BY r),
+own AS (SELECT r, page_id, {_LOWER.format("regexp_extract(rest, '^[^/?#]*')")} AS host, regexp_extract(rest, '^[^/?#]*([^?#]*)', 1) AS path, CASE WHEN bad THEN 1 ELSE 0 END AS bad FROM page LEFT JOIN scored USING (r)),
+named AS (SELECT host, count(*) AS n, sum(bad) AS bad, regexp_replace(regexp_extract(host, '([^@]*)$', 1), ':[0-9]*$', '') AS name FROM own GROUP BY host),
+cut AS (SELECT *, str_split(name, '.') AS l, regexp_matches(name, '^[0-9]+(\.[0-9]+){{3}}$') OR starts_with(name, '[') AS numeric FROM named),
+sized AS (SELECT *, CASE WHEN len(l) > 2 AND l[-2] || '.' || l[-1] IN {urls.SUFFIXES} THEN 3 WHEN len(l) > 1 THEN 2 ELSE 1 END AS k FROM cut),
+hosts AS (SELECT host, n, bad, CASE WHEN numeric OR k = 1 THEN name WHEN k = 3 THEN l[-3] || '.' || l[-2] || '.' || l[-1] ELSE l[-2] || '.' || l[-1] END AS domain, CASE WHEN numeric THEN '[0-9]' WHEN k = 3 THEN l[-2] || '.' || l[-1] ELSE l[-1] END AS suffix FROM sized),
+domains AS (SELECT domain, suffix, sum(n) AS n, sum(bad) AS bad FROM hosts GROUP BY 1, 2), suffixes AS (SELECT suffix, sum(n) AS n, sum(bad) AS bad FROM domains GROUP BY 1), root AS (SELECT (sum(bad) + 0.5) / (sum(n) + 1.0) AS mean0 FROM hosts),
+{_level("ls", "SELECT suffix AS g, n, bad, (SELECT mean0 FROM root) AS mean0 FROM suffixes")},
 {_level("ld", "SELECT domain AS g, d.n, d.bad, ls.mean AS mean0 FROM domains d JOIN ls ON d.suffix = ls.g")},
 {_level("lh", "SELECT host AS g, h.n, h.bad, ld.mean AS mean0 FROM hosts h JOIN ld ON h.domain = ld.g")},
-known AS (SELECT g, greatest(0.0, mean - 1.645 * sqrt(mean * (1 - mean) / (n + strength + 1))) > 0.1 AS blocked FROM lh),
+judged AS (SELECT g, greatest(0.0, mean - 1.645 * sqrt(mean * (1 - mean) / (n + strength + 1))) > (SELECT mean0 FROM root) AS blocked FROM lh),
 rules(verdict, rh, rp) AS (VALUES ('block', 'com', '/en/'), ('allow', 'example.com', '/en/7'), ('allow', 'net', '/de/'), ('block', 'example.net', '/de/8'), ('block', 'org', '/es/')),
-fit AS (SELECT page_id, arg_max(rh || rp, length(rh || rp)) AS rule, arg_max(verdict, length(rh || rp)) AS verdict FROM own, rules WHERE (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp) GROUP BY page_id)
-SELECT own.page_id, host, path, rule, coalesce(fit.verdict, CASE WHEN blocked THEN 'block' ELSE 'allow' END) AS verdict FROM own JOIN known ON host = g LEFT JOIN fit ON own.page_id = fit.page_id"""
+fit AS (SELECT r, arg_max(rh || rp, length(rh || rp)) AS rule, arg_max(verdict, length(rh || rp)) AS verdict FROM own, rules WHERE (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp) GROUP BY r)
+SELECT own.page_id, host, path, rule, coalesce(fit.verdict, CASE WHEN blocked THEN 'block' ELSE 'allow' END) AS verdict FROM own JOIN judged ON host = g LEFT JOIN fit ON own.r = fit.r"""
 
 _MIX = rf"""
 WITH d AS (SELECT doc_id, source, CAST(len({_WORDS.format("text")}) AS BIGINT) AS size FROM documents),

@@ -20,7 +20,7 @@ def queries() -> dict[str, Query]:
         "op1_simhash": lambda s, d: simhash.near_duplicates(docs(s, d)),
         "op2_toxicity": lambda s, d: toxicity.toxicity(docs(s, d), table(s, d, "labels")),
         "op3_decontaminate": lambda s, d: decontaminate.decontaminate(docs(s, d), table(s, d, "benchmark")),
-        "op4_url_reputation": lambda s, d: urls.url_verdicts(table(s, d, "pages")),
+        "op4_url_reputation": lambda s, d: urls.url_verdicts(table(s, d, "pages"), docs(s, d), table(s, d, "labels")),
         "op5_mix_sources": lambda s, d: mixing.mix(docs(s, d)),
         "op6_token_counts": lambda s, d: tokens.token_counts(docs(s, d)),
         "op7_substring_dedup": lambda s, d: substring.substring_dedup(docs(s, d)),
