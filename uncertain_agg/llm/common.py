@@ -14,6 +14,7 @@ import uuid
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: The white space that parts words, and the letters that are lower-cased.
 SPACE = "[\\x20\\x09-\\x0D]+"
@@ -114,3 +115,17 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
 def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+
+
+def one_of_equal(kept: DataFrame) -> DataFrame:
+    """One row of each doc_id and text: the least by the other columns, so any rerun keeps the same.  Rows are only dealt out
+    whole where ids repeat at all."""
+    if not kept.select("doc_id").groupBy("doc_id").count().where("count > 1").limit(1).count():
+        return kept
+    rest = [c for c in kept.columns if c not in ("doc_id", "text")]
+    if not rest:
+        return kept.distinct()
+    if any(isinstance(kept.schema[c].dataType, (T.MapType, T.VariantType)) for c in rest):  # have no order
+        return kept.dropDuplicates(["doc_id", "text"])
+    found = kept.groupBy("doc_id", "text").agg(F.min(F.struct(*rest)).alias("_rest"))
+    return found.select(*(F.col(c) if c in ("doc_id", "text") else F.col(f"_rest.`{c}`").alias(c) for c in kept.columns))

@@ -57,16 +57,17 @@ class WindowTable:
         coded = [(item, np.array([self.numbers.setdefault(w, len(self.numbers) + 1) for w in item_words(text)], np.int32)) for item, text in items]
         self.values = _mixed(len(self.numbers) + 1)
         #: by number of words: sorted hashes, and a window's word numbers as bytes to the items that have it
-        self.by_width: dict[int, tuple[np.ndarray, dict[bytes, frozenset[str]]]] = {}
+        self.by_width: dict[int, tuple[np.ndarray, dict[bytes, list[str]]]] = {}
         for n in {min(width, len(ids)) for _, ids in coded if len(ids)}:
-            own: dict[bytes, frozenset[str]] = {}
+            own: dict[bytes, list[str]] = {}
             hashes = []
             for item, ids in coded:
                 if min(width, len(ids)) == n:
                     hashes.append(_rolling(self.values[ids], n))
                     for i in range(len(ids) - n + 1):
-                        key = ids[i : i + n].tobytes()
-                        own[key] = own.get(key, frozenset()) | {item}
+                        held = own.setdefault(ids[i : i + n].tobytes(), [])
+                        if not held or held[-1] != item:
+                            held.append(item)
             self.by_width[n] = np.unique(np.concatenate(hashes)), own
 
     def scan(self, text: bytes | None) -> tuple[int, list[tuple[int, int]], set[str]]:
@@ -211,3 +212,30 @@ def cut_spans(text: bytes | None, spans: list[tuple[int, int]]) -> bytes | None:
         out.append((text or b"")[at : starts[a]])
         at = ends[b - 1]
     return b"".join([*out, (text or b"")[at:]])
+
+
+def without_hits(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_words: int = 1_000_000) -> DataFrame:
+    """The rows of docs, all columns, with the hit words cut out of text (see cut_spans); n_chars, if there, follows.  Every
+    row stays, whatever its share of hits."""
+    first, rest = _first(blocks(benchmark, block_words))
+    if rest is None:
+        table = docs.sparkSession.sparkContext.broadcast(WindowTable(first, width))  # of at most block_words words
+
+        @F.pandas_udf("string")
+        def cut(texts: pd.Series) -> pd.Series:
+            return texts.map(lambda t: None if t is None else (cut_spans(bytes(t), table.value.scan(bytes(t))[1]) or b"").decode())
+
+        new, joined = cut(F.col("text").cast("string").cast("binary")), docs
+    else:
+
+        @F.pandas_udf("string")
+        def cut_there(texts: pd.Series, spans: pd.Series) -> pd.Series:
+            return pd.Series([None if t is None else (cut_spans(bytes(t), [(s["a"], s["b"]) for s in x] if x is not None else []) or b"").decode() for t, x in zip(texts, spans, strict=True)], dtype=object)
+
+        found = _by_blocks(docs, chain([first], rest), width).where(F.size("spans") > 0).select(F.col("doc_id").alias("__doc"), F.col("own").alias("__own"), F.col("spans").alias("__spans"))
+        joined = docs.join(found, docs["doc_id"].cast("long").eqNullSafe(found["__doc"]) & (F.xxhash64(docs["text"].cast("string")) == found["__own"]), "left")
+        new = cut_there(docs["text"].cast("string").cast("binary"), F.col("__spans"))
+    done = joined.select(*(docs[c] for c in docs.columns if c != "text"), new.alias("text"))
+    if "n_chars" in docs.columns:
+        done = done.withColumn("n_chars", F.coalesce(F.length("text"), F.col("n_chars")).cast(docs.schema["n_chars"].dataType))
+    return done.select(*docs.columns)

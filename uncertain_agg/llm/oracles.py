@@ -38,8 +38,8 @@ for _name, _char in urls.NAMED:
     _SHOWN = f"replace({_SHOWN}, '{_name}', '{_char.replace(chr(39), chr(39) * 2)}')"
 _BUCKET = f"CAST('0x' || substr(md5(right(w, {urls.ENDING})), 1, 4) AS INTEGER) % {urls.BUCKETS}"
 _URLS = rf"""
-WITH known AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, min(quality) AS quality FROM labels WHERE doc_id IS NOT NULL AND quality IS NOT NULL GROUP BY 1 ORDER BY md5(CAST(doc_id AS VARCHAR)), 1 LIMIT 20000),
-taught AS (SELECT quality, {_BUCKET} AS b FROM (SELECT quality, unnest({_WORDS.format("text")}) AS w FROM documents JOIN known USING (doc_id)) q),
+WITH known AS (SELECT CAST(doc_id AS BIGINT) AS doc_id, min(quality) AS quality FROM labels WHERE doc_id IS NOT NULL AND quality IS NOT NULL GROUP BY 1), taken AS (SELECT * FROM known ORDER BY md5(CAST(doc_id AS VARCHAR)), doc_id LIMIT 20000),
+taught AS (SELECT quality, {_BUCKET} AS b FROM (SELECT quality, unnest({_WORDS.format("text")}) AS w FROM documents JOIN taken USING (doc_id)) q),
 tally AS (SELECT b, count(*) FILTER (WHERE quality = 0) AS bad, count(*) FILTER (WHERE quality <> 0) AS good FROM taught GROUP BY 1), sums AS (SELECT coalesce(sum(bad), 0) AS n_bad, coalesce(sum(good), 0) AS n_good FROM tally),
 weight AS (SELECT b, CASE WHEN n_bad > 0 AND n_good > 0 THEN ln((coalesce(bad, 0) + 1) / CAST(n_bad + {urls.BUCKETS} AS DOUBLE)) - ln((coalesce(good, 0) + 1) / CAST(n_good + {urls.BUCKETS} AS DOUBLE)) ELSE 0 END AS x FROM (SELECT unnest(range({urls.BUCKETS})) AS b) every LEFT JOIN tally USING (b), sums),
 page AS (SELECT row_number() OVER () AS r, page_id, CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END AS rest, html FROM pages),

@@ -6,7 +6,7 @@ stands for the pieces that are complete by then, whose number is stored with it,
 
 The vocabulary is a file of a public tokenizer (JSON with model.vocab, byte-level): pieces that begin with the space
 mark start a word, the others go on with it.  Words part at ASCII white space.  A word that can't be cut counts as one
-unknown token.  Counts of frequent words are kept per worker, at most ``remember`` of them.
+unknown token.  Counts of words are kept per worker, at most ``remember`` bytes of them.
 
 Defined results: null and empty texts have no tokens; other columns are not read; repeated rows each count.
 """
@@ -34,7 +34,8 @@ def byte_alphabet() -> dict[str, int]:
 
 
 def read_pieces(path: str = VOCABULARY) -> tuple[set[bytes], set[bytes]]:
-    """Pieces that start a word, and those that continue one."""
+    """Pieces that start a word (the empty one is the bare space mark, which any word may start with), and those that
+    continue one."""
     with open(path, encoding="utf-8") as f:
         vocabulary = json.load(f)["model"]["vocab"]
     of, starts, others = byte_alphabet(), set(), set()
@@ -42,7 +43,7 @@ def read_pieces(path: str = VOCABULARY) -> tuple[set[bytes], set[bytes]]:
         if all(c in of for c in piece):
             data = bytes(of[c] for c in piece)
             (starts if data[:1] == b" " else others).add(data[1:] if data[:1] == b" " else data)
-    return starts - {b""}, others - {b""}
+    return starts, others - {b""}
 
 
 class Automaton:
@@ -75,6 +76,8 @@ class Automaton:
                     below.append(to)
             layer = below
         fail, popped = np.full(n, DEAD, np.int64), np.zeros(n, np.int64)
+        if b"" in starts:  # a word that no longer piece starts
+            fail[0], popped[0] = 1, 1
         for p, b, to in depth_order:
             if ends.get(to):
                 fail[to], popped[to] = 1, 1
@@ -105,12 +108,14 @@ class Automaton:
         return n
 
 
-def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, remember: int = 500_000) -> DataFrame:
-    """doc_id, n_words, n_tokens (unknown words included, one each), n_unknown."""
+def token_counts(docs: DataFrame, vocabulary: str | None = None, remember: int = 64_000_000) -> DataFrame:
+    """doc_id, n_words, n_tokens (unknown words included, one each), n_unknown.  vocabulary: a path; without one, that of the
+    session's setting ``uncertain_agg.vocabulary``."""
+    vocabulary = vocabulary or docs.sparkSession.conf.get("uncertain_agg.vocabulary", VOCABULARY)
     pieces = docs.sparkSession.sparkContext.broadcast(read_pieces(vocabulary))  # the vocabulary's size, whatever the input
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        automaton, known = Automaton(*pieces.value), {}
+        automaton, known, held = Automaton(*pieces.value), {}, 0
         for b in batches:
             out = []
             for t in b.column("text"):
@@ -118,8 +123,10 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, remember: int =
                 counts = list(map(known.get, words))
                 for i, c in enumerate(counts):
                     if c is None:
-                        if len(known) >= remember:
+                        held += len(words[i]) + 100
+                        if held > remember:
                             known.clear()
+                            held = len(words[i]) + 100
                         counts[i] = known[words[i]] = automaton.count(words[i])
                 unknown = counts.count(0)
                 out.append((len(words), sum(counts) + unknown, unknown))

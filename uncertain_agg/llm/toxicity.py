@@ -46,14 +46,16 @@ def features(word: str) -> tuple[int, ...]:
 
 
 class _Cache(dict):
-    """Word to something, made once; forgotten when there are too many."""
+    """Word to something, made once; forgotten when there are too many bytes of words (a feature is some 8 bytes a letter)."""
 
-    def __init__(self, make, most: int = 400_000):
-        self.make, self.most = make, most
+    def __init__(self, make, most: int = 16_000_000):
+        self.make, self.most, self.size = make, most, 0
 
     def __missing__(self, word: str):
-        if len(self) >= self.most:
+        self.size += len(word) + 32
+        if self.size > self.most:
             self.clear()
+            self.size = len(word) + 32
         self[word] = out = self.make(word)
         return out
 
