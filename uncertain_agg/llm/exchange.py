@@ -66,7 +66,13 @@ def _dealt(own: np.ndarray, batch: int, n_blocks: int) -> np.ndarray:
     return (mixed(own + np.where(nth > 0, nth * _MIX[0] + np.uint64(batch + 1) * _MIX[1], np.uint64(0))) % np.uint64(n_blocks)).astype(np.int64)
 
 
-_CODEC = pa.Codec("zstd", 3)
+def squeezed(raw: bytes, level: int = 3) -> bytes:
+    """The raw size, then the bytes entropy-coded, which what Spark does to shuffled rows is not."""
+    return len(raw).to_bytes(8, "little") + pa.Codec("zstd", level).compress(raw, asbytes=True)
+
+
+def unsqueezed(data: bytes) -> bytes:
+    return pa.Codec("zstd").decompress(data[8:], int.from_bytes(data[:8], "little"), asbytes=True)
 
 
 def pack_docs(docs: list[tuple[int | None, bytes | None]]) -> bytes:
@@ -74,12 +80,11 @@ def pack_docs(docs: list[tuple[int | None, bytes | None]]) -> bytes:
     texts = [t or b"" for _, t in docs]
     head = np.array([d is None for d, _ in docs], np.int8).tobytes() + np.array([d or 0 for d, _ in docs], np.int64).tobytes() + np.array(list(map(len, texts)), np.int64).tobytes()
     raw = head + b"".join(texts)
-    return len(docs).to_bytes(8, "little") + len(raw).to_bytes(8, "little") + _CODEC.compress(raw, asbytes=True)
+    return len(docs).to_bytes(8, "little") + squeezed(raw)
 
 
 def unpack_docs(payload: bytes) -> list[tuple[int | None, bytes]]:
-    n, size = int.from_bytes(payload[:8], "little"), int.from_bytes(payload[8:16], "little")
-    raw = _CODEC.decompress(payload[16:], size, asbytes=True)
+    n, raw = int.from_bytes(payload[:8], "little"), unsqueezed(payload[8:])
     none, ids, lengths = np.frombuffer(raw, np.int8, n), np.frombuffer(raw, np.int64, n, n), np.frombuffer(raw, np.int64, n, 9 * n)
     ends = 17 * n + np.cumsum(lengths)
     return [(None if e else d, raw[b - k : b]) for e, d, k, b in zip(none.tolist(), ids.tolist(), lengths.tolist(), ends.tolist(), strict=True)]
@@ -145,11 +150,11 @@ def unplaned(data: bytes, width: int) -> np.ndarray:
 
 def pack_keys(sorted_keys: np.ndarray) -> bytes:
     """Ascending keys as differences: neighbours in a bucket are close, so the upper bytes are zero."""
-    return planes(np.diff(sorted_keys, prepend=np.uint64(0)), 8)
+    return squeezed(planes(np.diff(sorted_keys, prepend=np.uint64(0)), 8), 1)
 
 
 def unpack_keys(packed: bytes) -> np.ndarray:
-    return np.cumsum(unplaned(packed, 8), dtype=np.uint64)
+    return np.cumsum(unplaned(unsqueezed(packed), 8), dtype=np.uint64)
 
 
 def range_bucket(keys: np.ndarray, n_buckets: int) -> np.ndarray:

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .exchange import BASES, WordHashes, in_blocks, layout, mixed, pack_keys, planes, range_bucket, rolling, sorted_docs, to_buckets, unpack_keys, unplaned
+from .exchange import BASES, WordHashes, in_blocks, layout, mixed, pack_keys, planes, range_bucket, rolling, sorted_docs, squeezed, to_buckets, unpack_keys, unplaned, unsqueezed
 
 
 class Block:
@@ -197,8 +197,8 @@ def lm_scores(docs: DataFrame, order: int = 3, alpha: float = 0.4, least: int =
 def _thin(x: np.ndarray) -> bytes:
     """Counts, each of the least width that holds the largest; the width comes first."""
     width = next(w for w in (1, 2, 4, 8) if not len(x) or int(x.max()) < 1 << 8 * w)
-    return bytes([width]) + planes(x, width)
+    return bytes([width]) + squeezed(planes(x, width), 1)
 
 
 def _thick(packed: bytes) -> np.ndarray:
-    return unplaned(packed[1:], packed[0])
+    return unplaned(unsqueezed(packed[1:]), packed[0])
