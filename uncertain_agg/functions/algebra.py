@@ -69,6 +69,23 @@ def register_action(semiring: Semiring, monoid: Monoid, act: Callable) -> None:
     _ACTIONS[semiring.name, monoid.name] = act
 
 
+_BUILT_IN = (frozenset(MONOIDS), frozenset(SEMIRINGS))
+
+
+def own_registrations() -> tuple:
+    """What was registered beyond the built-in ones, to send along with kernels."""
+    return [m for n, m in MONOIDS.items() if n not in _BUILT_IN[0]], [r for n, r in SEMIRINGS.items() if n not in _BUILT_IN[1]], list(_ACTIONS.items()), list(CODES)
+
+
+def restore(found: tuple) -> None:
+    """Registrations of the driver in a worker."""
+    monoids, semirings, actions, codes = found
+    MONOIDS.update({m.name: m for m in monoids})
+    SEMIRINGS.update({r.name: r for r in semirings})
+    _ACTIONS.update(actions)
+    CODES[:] = codes
+
+
 def action(semiring: Semiring, monoid: Monoid) -> Callable:
     """The function of (presence, value) that weighs a value by a presence."""
     if own := _ACTIONS.get((semiring.name, monoid.name)):

@@ -190,22 +190,77 @@ def many(parts: list[Pmf], monoid: Monoid, cap: int | None = None) -> Pmf:
     return parts[0]
 
 
-def grid_of_terms(values: np.ndarray, p: np.ndarray, max_support: int = 20_000_000) -> tuple[int, np.ndarray]:
-    """Dense masses of sum(present_i * value_i) of independent two-valued terms: (least value, masses)."""
-    low = int(np.minimum(values, 0).sum())
-    if int(np.abs(values).sum()) + 1 > max_support:
-        raise BudgetExceeded(f"support of up to {int(np.abs(values).sum()) + 1} values")
-    order = np.argsort(np.abs(values), kind="stable")
-    rows = []
-    for v, q in zip(values[order].tolist(), p[order].tolist(), strict=True):
-        row = np.zeros(abs(v) + 1)
-        row[0 if v >= 0 else abs(v)] += 1.0 - q
-        row[abs(v) if v >= 0 else 0] += q
-        rows.append(row)
-    rows = rows or [np.ones(1)]
+def binomial(n: int, p: float) -> np.ndarray:
+    """Masses of n equal independent presences."""
+    if n == 1:
+        return np.array([1.0 - p, p])
+    if p <= 0 or p >= 1:
+        out = np.zeros(n + 1)
+        out[n if p >= 1 else 0] = 1.0
+        return out
+    k = np.arange(n)
+    logs = np.concatenate(([0.0], np.cumsum(np.log((n - k) / (k + 1.0)) + np.log(p / (1.0 - p)))))
+    out = np.exp(logs - logs.max())
+    return out / out.sum()
+
+
+def tree_convolve(rows: list[np.ndarray]) -> np.ndarray:
+    """Product of many mass vectors, short ones first, in an order that depends on their content alone."""
+    rows = sorted(rows, key=lambda x: (len(x), x.tobytes())) or [np.ones(1)]
     while len(rows) > 1:
         rows = [grid_convolve(rows[i], rows[i + 1]) if i + 1 < len(rows) else rows[i] for i in range(0, len(rows), 2)]
-    return low, rows[0]
+    return rows[0]
+
+
+def _power(x: np.ndarray, n: int) -> np.ndarray:
+    out = None
+    while n:
+        if n & 1:
+            out = x if out is None else grid_convolve(out, x)
+        n >>= 1
+        x = grid_convolve(x, x) if n else x
+    return out
+
+
+def grid_of_terms(values: np.ndarray, p: np.ndarray, max_support: int = 20_000_000, counts: np.ndarray | None = None, down: np.ndarray | None = None) -> tuple[int, np.ndarray]:
+    """Dense masses of a sum of independent terms: (least value, masses).  A term adds its value with probability p, takes it
+    off with probability ``down`` (0 without it) and occurs ``counts`` times (once without it).  Terms of one value meet on a
+    grid of that step, which is stretched once at the end."""
+    span = int((np.abs(values) * (1 if counts is None else counts)).sum()) * (1 if down is None else 2) + 1
+    if span > max_support:
+        raise BudgetExceeded(f"support of up to {span} values")
+    n_of = [1] * len(values) if counts is None else counts.tolist()
+    lose = [0.0] * len(values) if down is None else down.tolist()
+    terms = sorted(zip(values.tolist(), p.tolist(), lose, n_of, strict=True))
+    if len(terms) <= 16 and down is None and counts is None or not terms:
+        low, out = 0, np.ones(1)
+        for v, q, _, _ in terms:
+            size, new = len(out), np.zeros(len(out) + abs(v))
+            new[abs(v) if v < 0 else 0 :][:size] += (1.0 - q) * out
+            new[0 if v < 0 else v :][:size] += q * out
+            low, out = low + min(v, 0), new
+        return low, out
+    low, stretched = 0, []
+    at = 0
+    while at < len(terms):
+        v, rows, below = terms[at][0], [], 0
+        while at < len(terms) and terms[at][0] == v:
+            _, q, r, n = terms[at]
+            if v:
+                rows.append(binomial(n, q) if not r else _power(np.array([r, max(0.0, 1.0 - q - r), q]), n))
+                below += n if r else 0
+            at += 1
+        if not v:
+            continue
+        compact, step = tree_convolve(rows), abs(v)
+        up = len(compact) - 1 - below
+        if v < 0:
+            compact, below, up = compact[::-1], up, below
+        wide = np.zeros((len(compact) - 1) * step + 1)
+        wide[::step] = compact
+        low -= below * step
+        stretched.append(wide)
+    return low, tree_convolve(stretched)
 
 
 def finite(value: int) -> int | None:

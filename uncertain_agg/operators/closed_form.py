@@ -3,13 +3,15 @@
 Rows carry a probability column and no tokens; whether tuples are independent is known by construction (one uncertain
 table, each tuple its own variable), so no dependence graph is built.  MIN, MAX and existence are pure Catalyst: partial
 sums of logarithms, then a window over a group's distinct values.  COUNT and integer SUM distributions are vectors:
-terms go to salted parts of bounded size, each part becomes a vector in one Arrow call, and vectors are convolved in
-rounds of eight until a group has one, so that a group of any size is spread over the cluster.
+equal terms are counted, the different ones of a large group go to parts of bounded size, each part becomes a vector, and
+vectors are convolved in rounds of eight until a group has one, so that a group of any size is spread over the cluster.
 """
 
 from __future__ import annotations
 
 import math
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -18,7 +20,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.pmf import grid_convolve, grid_of_terms
+from ..functions.pmf import grid_of_terms, tree_convolve
+from .scratch import settled
 
 
 def absence(p: Column) -> Column:
@@ -81,73 +84,107 @@ def count_pmf(df: DataFrame, keys: list[str], p: str = "p", part_terms: int = 40
     return sum_pmf(df, keys, None, p, part_terms)
 
 
+def aggregate_pmf(df: DataFrame, keys: list[str], monoid: str, value: str | None, p: str = "p") -> DataFrame:
+    """keys, val, prob of COUNT, SUM, MIN or MAX; without keys there is always one group, of no tuples if need be."""
+    v = F.lit(1).cast("long") if monoid == "COUNT" else F.col(value).cast("long")
+    rows = df.select(*keys, v.alias("__val"), F.col(p).alias("__q"))
+    if not keys:
+        never = df.sparkSession.range(1).select(F.lit(None).cast("long").alias("__val"), F.lit(0.0).alias("__q"))
+        rows = rows.union(never)
+    return minmax_pmf(rows, keys, "__val", monoid, "__q") if monoid in ("MIN", "MAX") else sum_pmf(rows, keys, "__val", "__q")
+
+
 def sum_vectors(df: DataFrame, keys: list[str], value: str | None, p: str = "p", part_terms: int = 4096, max_support: int = 20_000_000) -> DataFrame:
-    """keys, low, masses: one vector of masses per group, of values from low on."""
-    v = F.lit(1).cast("long") if value is None else F.col(value).cast("long")
-    # equal terms stay apart but hash alike, so the salt counts on a random number that depends on the row's place only
-    terms = df.select(*keys, v.alias("__v"), F.col(p).cast("double").alias("__p"))
-    largest = terms.groupBy(*keys).count().agg(F.max("count")).first()[0] or 0
-    salts = max(1, math.ceil(largest / part_terms))
-    salted = terms.withColumn("__part", (F.spark_partition_id() * 7919 + F.monotonically_increasing_id()) % salts) if salts > 1 else terms.withColumn("__part", F.lit(0).cast("long"))
-    schema = T.StructType([*(terms.schema[k] for k in keys), T.StructField("__part", T.LongType()), T.StructField("low", T.LongType()), T.StructField("masses", T.ArrayType(T.DoubleType()))])
-
-    def vector(group: tuple, rows: pa.Table) -> pa.Table:
-        low, masses = grid_of_terms(rows.column("__v").to_numpy(), rows.column("__p").to_numpy(), max_support)
-        return _one(rows, low, masses, group[-1].as_py())
-
-    def _one(rows: pa.Table, low: int, masses: np.ndarray, part: int) -> pa.Table:
-        return pa.table({**{k: rows.column(k).slice(0, 1) for k in keys}, "__part": pa.array([part], pa.int64()), "low": pa.array([low], pa.int64()), "masses": pa.array([masses], pa.list_(pa.float64()))})
-
-    def merge(group: tuple, rows: pa.Table) -> pa.Table:
-        vectors = [np.asarray(x) for x in rows.column("masses").to_pylist()]
-        if sum(map(len, vectors)) > max_support:
-            raise ValueError("the support is too long for a vector: use moments or tail bounds")
-        vectors.sort(key=lambda x: (len(x), x.tobytes()))
-        while len(vectors) > 1:
-            vectors = [grid_convolve(vectors[i], vectors[i + 1]) if i + 1 < len(vectors) else vectors[i] for i in range(0, len(vectors), 2)]
-        return _one(rows, sum(rows.column("low").to_pylist()), vectors[0], group[-1].as_py())
-
-    out = salted.groupBy(*keys, "__part").applyInArrow(vector, schema)
-    while salts > 1:
-        salts = math.ceil(salts / 8)
-        out = out.withColumn("__part", F.floor(F.col("__part") / 8)).groupBy(*keys, "__part").applyInArrow(merge, schema)
-    return out.drop("__part")
+    """keys, low, masses: one vector of masses per group, of values from low on.  A NULL value adds nothing to its group."""
+    v = F.lit(1).cast("long") if value is None else F.coalesce(F.col(value).cast("long"), F.lit(0).cast("long"))
+    return _vectors(df.select(*keys, v.alias("__v"), F.col(p).cast("double").alias("__up"), F.lit(0.0).alias("__down")), keys, part_terms, max_support)
 
 
-def signed_vector(df: DataFrame, value: str, plus: str, minus: str, part_terms: int = 4096, fan: int = 8) -> DataFrame:
+def signed_vector(df: DataFrame, value: str, plus: str, minus: str, part_terms: int = 4096, max_support: int = 20_000_000) -> DataFrame:
     """One row (low, masses): the sum of independent rows that add their value with probability plus, take it off with
     probability minus, else do nothing."""
-    n = df.count()
-    parts = max(1, math.ceil(n / part_terms))
-    schema = "part long, low long, masses array<double>"
-
-    def one(part: int, low: int, masses: np.ndarray) -> pa.Table:
-        return pa.table({"part": pa.array([part], pa.int64()), "low": pa.array([low], pa.int64()), "masses": pa.array([masses], pa.list_(pa.float64()))})
-
-    def tree(vectors: list[np.ndarray]) -> np.ndarray:
-        vectors.sort(key=lambda x: (len(x), x.tobytes()))
-        while len(vectors) > 1:
-            vectors = [grid_convolve(vectors[i], vectors[i + 1]) if i + 1 < len(vectors) else vectors[i] for i in range(0, len(vectors), 2)]
-        return vectors[0]
-
-    def vector(group: tuple, rows: pa.Table) -> pa.Table:
-        vectors, low = [], 0
-        for v, a, b in zip(*(rows.column(c).to_pylist() for c in ("v", "a", "b")), strict=True):
-            x = np.zeros(2 * v + 1)
-            x[[0, v, 2 * v]] = (b, 1 - a - b, a) if v else (0.0, 1.0, 0.0)
-            vectors.append(x if v else np.ones(1))
-            low -= v
-        return one(group[0].as_py(), low, tree(vectors))
-
-    def merge(group: tuple, rows: pa.Table) -> pa.Table:
-        return one(group[0].as_py(), sum(rows.column("low").to_pylist()), tree([np.asarray(x) for x in rows.column("masses").to_pylist()]))
-
-    terms = df.select((F.monotonically_increasing_id() % parts).alias("part"), F.col(value).cast("long").alias("v"), F.col(plus).alias("a"), F.col(minus).alias("b"))
-    out = terms.groupBy("part").applyInArrow(vector, schema)
-    while parts > 1:
-        parts = math.ceil(parts / fan)
-        out = out.withColumn("part", F.floor(F.col("part") / fan)).groupBy("part").applyInArrow(merge, schema)
-    return out.select("low", "masses")
+    return _vectors(df.select(F.col(value).cast("long").alias("__v"), F.col(plus).cast("double").alias("__up"), F.col(minus).cast("double").alias("__down")), [], part_terms, max_support)
+
+
+def _vectors(terms: DataFrame, keys: list[str], part_terms: int, max_support: int) -> DataFrame:
+    """keys, low, masses of terms (__v, __up, __down).
+
+    Equal terms are counted first, with partial counts before the shuffle: their sum is a binomial, and a group has no more
+    rows than different terms.  A group of over ``part_terms`` of these is cut into parts by their hash, each as many as it
+    needs; nothing depends on the order of rows, so a task that is run again makes the same parts."""
+    law = ["__v", "__up", "__down"]
+    counted = settled(terms.groupBy(*keys, *law).agg(F.count("*").alias("__n")), "terms")
+    large = counted.groupBy(*keys).agg(F.ceil(F.count("*") / part_terms).alias("__parts")).where("__parts > 1")
+    rounds = max(1, large.agg(F.max("__parts")).first()[0] or 1)
+    if rounds > 1:
+        named = large.select(*(F.col(k).alias(f"__k{i}") for i, k in enumerate(keys)), "__parts")
+        on = [F.col(k).eqNullSafe(F.col(f"__k{i}")) for i, k in enumerate(keys)] or [F.lit(True)]
+        counted = counted.join(named, reduce(lambda x, y: x & y, on), "left").withColumn("__part", F.when(F.col("__parts").isNull(), 0).otherwise(F.pmod(F.xxhash64(*law), F.col("__parts"))))
+    else:
+        counted = counted.withColumn("__part", F.lit(0).cast("long"))
+
+    def vector(rows: pa.Table) -> tuple[int, np.ndarray]:
+        v, up, down, n = (rows.column(c).to_numpy() for c in (*law, "__n"))
+        return grid_of_terms(v, up, max_support, n if n.max() > 1 else None, down if down.any() else None)
+
+    out = _by_runs(counted.select(*keys, "__part", *law, "__n"), keys, vector)
+    while rounds > 1:
+        rounds = math.ceil(rounds / 8)
+        out = _by_runs(out.withColumn("__part", F.floor(F.col("__part") / 8)), keys, _merge(max_support))
+    return out.drop("__part")
+
+
+def _merge(max_support: int) -> Callable[[pa.Table], tuple[int, np.ndarray]]:
+    def merge(rows: pa.Table) -> tuple[int, np.ndarray]:
+        vectors = [np.asarray(x) for x in rows.column("masses").to_pylist()]
+        if sum(map(len, vectors)) > max_support:
+            raise ValueError("the support is too long for a vector: use moments or tail bounds")
+        return sum(rows.column("low").to_pylist()), tree_convolve(vectors)
+
+    return merge
+
+
+def _by_runs(rows: DataFrame, keys: list[str], make: Callable[[pa.Table], tuple[int, np.ndarray]]) -> DataFrame:
+    """keys, __part, low, masses: make() of the rows of each (keys, part).  Rows are dealt out and sorted by these, and an
+    Arrow batch holds as many groups as fit, so small groups cost no call each."""
+    by = [*keys, "__part"]
+    schema = T.StructType([*(rows.schema[k] for k in keys), T.StructField("__part", T.LongType()), T.StructField("low", T.LongType()), T.StructField("masses", T.ArrayType(T.DoubleType()))])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            held = pa.Table.from_batches([b]) if held is None else pa.concat_tables([held, pa.Table.from_batches([b])])
+            cut = _run_starts(held, by)
+            if len(cut) > 1:  # the last run may go on
+                yield from done(held.slice(0, cut[-1]).combine_chunks(), cut[:-1])
+                held = held.slice(cut[-1]).combine_chunks()
+        if held is not None:
+            yield from done(held.combine_chunks(), _run_starts(held, by))
+
+    def done(table: pa.Table, starts: np.ndarray) -> Iterator[pa.RecordBatch]:
+        ends = np.append(starts[1:], table.num_rows)
+        for at in range(0, len(starts), 4096):
+            made = [make(table.slice(a, z - a)) for a, z in zip(starts[at : at + 4096].tolist(), ends[at : at + 4096].tolist(), strict=True)]
+            first = table.select(by).take(pa.array(starts[at : at + 4096]))
+            offsets = np.concatenate(([0], np.cumsum([len(m) for _, m in made]))).astype(np.int32)
+            masses = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate([m for _, m in made])))
+            yield pa.RecordBatch.from_arrays([*(first.column(k).combine_chunks() if first.column(k).num_chunks != 1 else first.column(k).chunk(0) for k in keys), first.column("__part").combine_chunks().cast(pa.int64()) if first.column("__part").num_chunks != 1 else first.column("__part").chunk(0).cast(pa.int64()), pa.array([x for x, _ in made], pa.int64()), masses], [*by, "low", "masses"])
+
+    return rows.repartition(*by).sortWithinPartitions(*by).mapInArrow(run, schema)
+
+
+def _run_starts(table: pa.Table, by: list[str]) -> np.ndarray:
+    """Rows at which a new run of equal values begins."""
+    new = np.zeros(table.num_rows, bool)
+    new[0] = True
+    for k in by:
+        column = table.column(k).combine_chunks()
+        column = column.chunk(0) if isinstance(column, pa.ChunkedArray) else column
+        codes = column.dictionary_encode(null_encoding="encode").indices.to_numpy(zero_copy_only=False)
+        new[1:] |= codes[1:] != codes[:-1]
+    return np.flatnonzero(new)
 
 
 def unpacked(vectors: DataFrame, keys: list[str]) -> DataFrame:
@@ -162,17 +199,26 @@ def small_count_pmf(df: DataFrame, keys: list[str], p: str = "p") -> DataFrame:
     return unpacked(fold.withColumn("low", F.lit(0).cast("long")), keys)
 
 
-def compare_frames(left: DataFrame, theta: str, right: DataFrame) -> DataFrame:
-    """One row: the probability that two independent global aggregates compare so; both are PMF tables (val, prob) with a
-    NULL val for plus infinity on the left and minus infinity on the right.  Cumulative masses meet by value: one sort,
-    no pairs."""
-    a = left.select(F.coalesce("val", F.lit(1 << 62)).alias("v"), F.col("prob").alias("pa"), F.lit(0.0).alias("pb"))
-    b = right.select(F.coalesce("val", F.lit(-(1 << 62))).alias("v"), F.lit(0.0).alias("pa"), F.col("prob").alias("pb"))
-    per = a.union(b).groupBy("v").agg(F.sum("pa").alias("pa"), F.sum("pb").alias("pb"))
-    below = F.coalesce(F.sum("pb").over(Window.orderBy("v").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))  # of distinct values
-    per = per.withColumn("below", below).withColumn("above", F.sum("pb").over(Window.orderBy(F.desc("v")).rowsBetween(Window.unboundedPreceding, 0)) - F.col("pb"))
+def compare_frames(left: DataFrame, theta: str, right: DataFrame, keys: list[str] | None = None) -> DataFrame:
+    """keys, prob that two independent aggregates compare so; both are PMF tables (keys, val, prob) with a NULL val for plus
+    infinity on the left and minus infinity on the right.  Cumulative masses meet by value: one sort, no pairs."""
+    keys = keys or []
+    a = left.select(*keys, F.coalesce("val", F.lit(1 << 62)).alias("v"), F.col("prob").alias("pa"), F.lit(0.0).alias("pb"))
+    b = right.select(*keys, F.coalesce("val", F.lit(-(1 << 62))).alias("v"), F.lit(0.0).alias("pa"), F.col("prob").alias("pb"))
+    per = a.union(b).groupBy(*keys, "v").agg(F.sum("pa").alias("pa"), F.sum("pb").alias("pb"))
+    order = Window.partitionBy(*keys)  # distinct values of a group
+    below = F.coalesce(F.sum("pb").over(order.orderBy("v").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0))
+    per = per.withColumn("below", below).withColumn("above", F.sum("pb").over(order.orderBy(F.desc("v")).rowsBetween(Window.unboundedPreceding, 0)) - F.col("pb"))
     part = {"=": F.col("pb"), "<>": F.col("below") + F.col("above"), "<": F.col("above"), "<=": F.col("above") + F.col("pb"), ">": F.col("below"), ">=": F.col("below") + F.col("pb")}[theta]
-    return per.agg(F.sum(F.col("pa") * part).alias("prob"))
+    return per.groupBy(*keys).agg(F.sum(F.col("pa") * part).alias("prob"))
+
+
+def compare_constants(pmf: DataFrame, keys: list[str], thetas: dict[str, str], constants: list[int]) -> DataFrame:
+    """keys, name, constant, prob: many comparisons of one distribution, which is made once."""
+    c = F.explode(F.array(*(F.struct(F.lit(n).alias("name"), F.lit(k).cast("long").alias("constant")) for n in thetas for k in constants))).alias("c")
+    rows = pmf.select(*keys, "val", "prob", c).select(*keys, "val", "prob", "c.name", "c.constant")
+    holds = reduce(lambda out, n: F.when(F.col("name") == n, F.expr(f"val {thetas[n]} constant")).otherwise(out), thetas, F.lit(False))
+    return rows.groupBy(*keys, "name", "constant").agg(F.sum(F.when(holds, F.col("prob")).otherwise(0.0)).alias("prob"))
 
 
 def mixture_count(outer: DataFrame, inner: DataFrame, key: str) -> DataFrame:
@@ -183,23 +229,19 @@ def mixture_count(outer: DataFrame, inner: DataFrame, key: str) -> DataFrame:
     return counts.join(outer.select(key, F.col("p").alias("__p")), key).select(key, "low", first(F.col("masses"), F.col("__p")).alias("masses"))
 
 
-def convolve_all(vectors: DataFrame, fan: int = 64) -> DataFrame:
-    """(val, prob) of the sum over all vectors, merged in rounds of ``fan``."""
-    n = vectors.count()
-    schema = "part long, low long, masses array<double>"
-
-    def merge(group: tuple, rows: pa.Table) -> pa.Table:
-        done = sorted((np.asarray(x) for x in rows.column("masses").to_pylist()), key=lambda x: (len(x), x.tobytes()))
-        while len(done) > 1:
-            done = [grid_convolve(done[i], done[i + 1]) if i + 1 < len(done) else done[i] for i in range(0, len(done), 2)]
-        return pa.table({"part": pa.array([group[0].as_py()], pa.int64()), "low": pa.array([sum(rows.column("low").to_pylist())], pa.int64()), "masses": pa.array([done[0]], pa.list_(pa.float64()))})
-
-    parts = max(1, math.ceil(n / fan))
-    out = vectors.select((F.monotonically_increasing_id() % parts).alias("part"), "low", "masses").groupBy("part").applyInArrow(merge, schema)
+def convolve_all(vectors: DataFrame, keys: list[str] | None = None, fan: int = 64, max_support: int = 20_000_000) -> DataFrame:
+    """keys, val, prob of the sum over a group's vectors, merged in rounds of ``fan``, in parts by the hash of a vector and
+    the columns beside it."""
+    keys = keys or []
+    vectors = settled(vectors, "vectors")
+    most = vectors.groupBy(*keys).count().agg(F.max("count")).first()[0] or 1
+    parts = max(1, math.ceil(most / fan))
+    out = vectors.select(*keys, F.pmod(F.xxhash64(*vectors.columns), F.lit(parts)).alias("__part"), "low", "masses")
+    out = _by_runs(out, keys, _merge(max_support))
     while parts > 1:
         parts = math.ceil(parts / fan)
-        out = out.withColumn("part", F.floor(F.col("part") / fan)).groupBy("part").applyInArrow(merge, schema)
-    return unpacked(out, [])
+        out = _by_runs(out.withColumn("__part", F.floor(F.col("__part") / fan)), keys, _merge(max_support))
+    return unpacked(out, keys)
 
 
 def pmf_moments(pmf: DataFrame, keys: list[str]) -> DataFrame:
@@ -208,6 +250,14 @@ def pmf_moments(pmf: DataFrame, keys: list[str]) -> DataFrame:
     return pmf.groupBy(*keys).agg(m.alias("mean"), (F.sum(F.col("val") * F.col("val") * F.col("prob")) - m * m).alias("variance"))
 
 
+def vector_digest(vectors: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, least and most value, mass, mean, variance and third central moment of vectors, read where they lie."""
+    at = lambda f: F.aggregate(F.zip_with("masses", F.sequence(F.lit(0).cast("long"), F.size("masses").cast("long") - 1), f), F.lit(0.0), lambda a, x: a + x)
+    one = vectors.withColumn("mass", at(lambda m, i: m)).withColumn("mean", at(lambda m, i: m * (i + F.col("low"))))
+    central = lambda k: at(lambda m, i: m * F.pow(i + F.col("low") - F.col("mean"), F.lit(k)))
+    return one.select(*keys, "low", (F.col("low") + F.size("masses") - 1).cast("long").alias("high"), "mass", "mean", central(2).alias("variance"), central(3).alias("third"))
+
+
 def pmf_tail(pmf: DataFrame, keys: list[str], c: int) -> DataFrame:
     """keys, prob that the value is c or more."""
     return pmf.groupBy(*keys).agg(F.sum(F.when(F.col("val") >= c, F.col("prob")).otherwise(0.0)).alias("prob"))

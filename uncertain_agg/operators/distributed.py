@@ -11,15 +11,11 @@ Both cut lineage by tables in the cluster's shared checkpoint folder, never by c
 
 from __future__ import annotations
 
-import os
-import re
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -28,27 +24,12 @@ from ..functions import expr as E
 from ..functions.algebra import CODES, MONOIDS, SEMIRINGS
 from ..functions.pmf import THETAS, BudgetExceeded, Pmf, finite, many
 from .frame import ANN, AnnotatedFrame
-
-
-def scratch_path(spark: SparkSession, name: str) -> str:
-    """A new folder that all executors share; a local temporary one only for a local master that names none."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        if not re.match(r"local(\[|$)", spark.sparkContext.master):
-            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
-        root = os.path.join(tempfile.gettempdir(), "checkpoints", f"local-{os.getpid()}")
-    return f"{root.rstrip('/')}/{spark.sparkContext.applicationId}/{name}-{uuid.uuid4().hex}"
-
-
-def settled(df: DataFrame, name: str) -> DataFrame:
-    """df written to the shared folder and read again."""
-    path = scratch_path(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+from .scratch import scratch_path, settled  # noqa: F401
 
 
 def long_terms(frame: AnnotatedFrame, keys: list[str], monoid: str, value: str | None) -> DataFrame:
-    """keys, term, ann, val of an aggregation, without gathering groups."""
+    """keys, term, ann, val of an aggregation, without gathering groups.  Term ids hold once the table is written, which
+    components() does before it reads them twice."""
     v = F.lit(1).cast("long") if monoid == "COUNT" else F.col(value).cast("long")
     return frame.df.select(*keys, F.xxhash64(F.monotonically_increasing_id(), F.spark_partition_id()).alias("term"), F.col(ANN).alias("ann"), v.alias("val"))
 

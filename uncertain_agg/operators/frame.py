@@ -18,11 +18,13 @@ from pyspark.sql import types as T
 
 from ..functions import dtree as D
 from ..functions import expr as E
-from ..functions.algebra import CODES, MONOIDS, SEMIRINGS, pair
+from ..functions.algebra import CODES, MONOIDS, SEMIRINGS, own_registrations, pair, restore
 from ..functions.pmf import finite
+from . import closed_form
 
-ANN = "__ann"
-PACKED_MAX_TERMS = 10_000
+ANN, PROB = "__ann", "__p"
+#: Terms of a group in one cell, some 12 MB; and from how many on distributions leave cells for rows of their own.
+PACKED_MAX_TERMS, LONG_FROM = 250_000, 10_000
 
 
 class UnsupportedNegation(ValueError):
@@ -30,8 +32,12 @@ class UnsupportedNegation(ValueError):
 
 
 class AnnotatedFrame:
-    def __init__(self, df: DataFrame, wsums: dict[str, str] | None = None, semiring: str = "N", allow_unlawful: bool = False):
+    """``simple``: each row is a variable of its own, with the probability in PROB.  ``origin``: the frame that was grouped to
+    this one, its keys and aggregates; what is asked of a group of simple rows needs no expressions."""
+
+    def __init__(self, df: DataFrame, wsums: dict[str, str] | None = None, semiring: str = "N", allow_unlawful: bool = False, simple: bool = False, origin: tuple | None = None):
         self.df, self.wsums, self.semiring, self.allow_unlawful = df, dict(wsums or {}), semiring, allow_unlawful
+        self.simple, self.origin = simple, origin
 
     # --- construction: the four semantics, alternatives, worlds --------------------------------------------------------
 
@@ -50,7 +56,7 @@ class AnnotatedFrame:
         """Each row its own two-valued variable."""
         p, tid = (F.col(x) if isinstance(x, str) else x for x in (p, tid))
         checked = F.when((p >= 0) & (p <= 1), p).otherwise(F.raise_error(F.lit("a probability is outside 0..1")).cast("double"))
-        return AnnotatedFrame(df.withColumn(ANN, E.var(tid, checked)), semiring=semiring, allow_unlawful=allow_unlawful)
+        return AnnotatedFrame(df.withColumns({ANN: E.var(tid, checked), PROB: checked}), semiring=semiring, allow_unlawful=allow_unlawful, simple=True)
 
     @staticmethod
     def multiplicity(df: DataFrame, dist: str, tid: str = "tid") -> AnnotatedFrame:
@@ -84,63 +90,69 @@ class AnnotatedFrame:
 
     @property
     def plain(self) -> list[str]:
-        return [c for c in self.df.columns if c != ANN and c not in self.wsums]
+        return [c for c in self.df.columns if c not in (ANN, PROB) and c not in self.wsums]
+
+    @property
+    def bare(self) -> DataFrame:
+        return self.df.drop(PROB)
 
-    def _with(self, df: DataFrame, wsums: dict[str, str] | None = None) -> AnnotatedFrame:
-        return AnnotatedFrame(df, self.wsums if wsums is None else wsums, self.semiring, self.allow_unlawful)
+    def _with(self, df: DataFrame, wsums: dict[str, str] | None = None, simple: bool = False, origin: tuple | None = None) -> AnnotatedFrame:
+        return AnnotatedFrame(df, self.wsums if wsums is None else wsums, self.semiring, self.allow_unlawful, simple, origin)
 
     def where(self, condition) -> AnnotatedFrame:
         """Filter on constants: rows go, presences stay."""
-        return self._with(self.df.where(condition))
+        return self._with(self.df.where(condition), simple=self.simple)
 
     def where_agg(self, column: str, theta: str, other) -> AnnotatedFrame:
         """Filter on a weighted sum: the presence is multiplied by the comparison.  other: a weighted sum's column name,
         a Column of constants, or a number."""
         right = F.col(other) if isinstance(other, str) else E.const(other)
-        return self._with(self.df.withColumn(ANN, E.times(F.col(ANN), E.cond(F.col(column), theta, right))))
+        return self._with(self.bare.withColumn(ANN, E.times(F.col(ANN), E.cond(F.col(column), theta, right))))
 
     having = where_agg
 
     def select(self, *columns) -> AnnotatedFrame:
         """Projection that keeps rows apart."""
-        return self._with(self.df.select(*columns, ANN), {k: v for k, v in self.wsums.items() if k in columns})
+        kept = self.origin if self.origin and {c for c in columns if isinstance(c, str)} >= set(self.origin[1]) and len(columns) == sum(isinstance(c, str) for c in columns) else None
+        return self._with(self.df.select(*columns, ANN, *([PROB] if self.simple else [])), {k: v for k, v in self.wsums.items() if k in columns}, self.simple, kept)
 
     def alias(self, **names: str) -> AnnotatedFrame:
         """Rename columns: new=old."""
         old = {v: k for k, v in names.items()}
         df = self.df.select(*(F.col(c).alias(old.get(c, c)) for c in self.df.columns))
-        return self._with(df, {old.get(k, k): v for k, v in self.wsums.items()})
+        return self._with(df, {old.get(k, k): v for k, v in self.wsums.items()}, self.simple)
 
     def project(self, columns: list[str]) -> AnnotatedFrame:
         """Projection that merges equal tuples: their presences add up, in a fixed order."""
         merged = self.df.groupBy(*columns).agg(F.array_sort(F.collect_list(ANN)).alias("__all"))
-        return self._with(merged.withColumn(ANN, E.plus_all(F.col("__all"))).drop("__all"), {})
+        merged = merged.withColumn("__all", _bounded(merged, "__all"))
+        return self._with(merged.withColumn(ANN, E.plus_all(F.col("__all"))).drop("__all"), {}, origin=(self, list(columns), {}))
 
     def distinct(self) -> AnnotatedFrame:
         return self.project(self.plain)
 
     def union(self, other: AnnotatedFrame) -> AnnotatedFrame:
         """Bag union; project() merges duplicates."""
-        return self._with(self.df.unionByName(other.df), self.wsums | other.wsums)
+        return self._with(self.bare.unionByName(other.bare), self.wsums | other.wsums)
 
     def join(self, other: AnnotatedFrame, on, how: str = "inner") -> AnnotatedFrame:
         """Equi-join on column names, or any condition: presences multiply."""
-        right = other.df.withColumnRenamed(ANN, "__right")
-        both = self.df.join(right, on, how)
+        right = other.bare.withColumnRenamed(ANN, "__right")
+        both = self.bare.join(right, on, how)
         ann = E.times(F.col(ANN), F.col("__right"))
         return self._with(both.withColumn(ANN, ann).drop("__right"), self.wsums | other.wsums)
 
     def cross(self, other: AnnotatedFrame) -> AnnotatedFrame:
         """Product; for tables of a few rows."""
-        right = other.df.withColumnRenamed(ANN, "__right")
-        return self._with(self.df.crossJoin(right).withColumn(ANN, E.times(F.col(ANN), F.col("__right"))).drop("__right"), self.wsums | other.wsums)
+        right = other.bare.withColumnRenamed(ANN, "__right")
+        return self._with(self.bare.crossJoin(right).withColumn(ANN, E.times(F.col(ANN), F.col("__right"))).drop("__right"), self.wsums | other.wsums)
 
     def join_range(self, other: AnnotatedFrame, point: str, lo: str, hi: str, on: list[str], bucket_days: int = 365) -> AnnotatedFrame:
         """Join on equal columns and lo <= point < hi (dates): intervals go to the buckets that they touch, so the join
         stays an equi-join."""
         bucket = lambda c: F.floor(F.datediff(c, F.lit("1970-01-01").cast("date")) / bucket_days)
-        right = other.df.withColumnRenamed(ANN, "__right").withColumn("__bucket", F.explode(F.sequence(bucket(F.col(lo)), bucket(F.date_sub(F.col(hi), 1)))))
-        left = self.df.withColumn("__bucket", bucket(F.to_date(point)))
+        right = other.bare.withColumnRenamed(ANN, "__right").withColumn("__bucket", F.explode(F.sequence(bucket(F.col(lo)), bucket(F.date_sub(F.col(hi), 1)))))
+        left = self.bare.withColumn("__bucket", bucket(F.to_date(point)))
         both = left.join(right, [*on, "__bucket"]).where((F.to_date(point) >= F.col(lo)) & (F.to_date(point) < F.col(hi)))
         return self._with(both.withColumn(ANN, E.times(F.col(ANN), F.col("__right"))).drop("__right", "__bucket"), self.wsums | other.wsums)
 
@@ -148,7 +160,7 @@ class AnnotatedFrame:
         """Tuples with a partner, in Boolean terms: presence times the comparison of the partners' sum with zero."""
         found = other.project(on)
         right = found.df.withColumn("__right", E.cond(F.col(ANN), "<>", E.const(0))).drop(ANN)
-        return self._with(self.df.join(right, on).withColumn(ANN, E.times(F.col(ANN), F.col("__right"))).drop("__right"))
+        return self._with(self.bare.join(right, on).withColumn(ANN, E.times(F.col(ANN), F.col("__right"))).drop("__right"))
 
     def intersect(self, other: AnnotatedFrame) -> AnnotatedFrame:
         """Tuples of both: presences of merged duplicates multiply."""
@@ -158,7 +170,7 @@ class AnnotatedFrame:
         """Tuples without a partner in a certain table."""
         if isinstance(other, AnnotatedFrame):
             raise UnsupportedNegation("the right side of a difference must be certain: negation is not in the algebra")
-        return self._with(self.df.join(other, on or self.plain, "left_anti"))
+        return self._with(self.df.join(other, on or self.plain, "left_anti"), simple=self.simple)
 
     def group_by(self, *keys: str) -> Grouped:
         return Grouped(self, list(keys))
@@ -171,7 +183,7 @@ class AnnotatedFrame:
 
     def _kernel(self, columns: list[str], outputs: list[tuple[str, str]], kernel: Callable) -> DataFrame:
         """Run kernel(exprs, laws) -> iterable of output tuples on each row's expressions; plain columns are repeated."""
-        plain, semiring = self.plain, self.semiring
+        plain, semiring, own = self.plain, self.semiring, own_registrations()
         names = [n for n, _ in outputs]
         source = self.df.select(*plain, *columns)
         kinds = T._parse_datatype_string(", ".join(f"{n} {t}" for n, t in outputs))
@@ -179,6 +191,7 @@ class AnnotatedFrame:
         arrow = [{"bigint": pa.int64(), "double": pa.float64(), "boolean": pa.bool_(), "string": pa.string()}[f.dataType.simpleString()] for f in kinds.fields]
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            restore(own)
             for b in batches:
                 laws: list[dict] = [{} for _ in range(b.num_rows)]
                 decoded = [E.from_arrow(b.column(b.schema.get_field_index(c)), laws) for c in columns]
@@ -193,8 +206,16 @@ class AnnotatedFrame:
 
         return source.mapInArrow(run, schema)
 
+    def _grouped_simply(self, rules) -> bool:
+        """Whether this is a group of rows that are variables of their own, with nothing but its keys beside the sums."""
+        return bool(self.origin) and self.origin[0].simple and rules == D.ALL_RULES and self.plain == self.origin[1]
+
     def confidence(self, rules=D.ALL_RULES) -> DataFrame:
-        """Plain columns and the probability that the tuple is there."""
+        """Plain columns and the probability that the tuple is there.  Of merged or grouped rows that are variables of their
+        own it is a product of absences, in a partial aggregate; for others expressions are compiled."""
+        if self._grouped_simply(rules) and self.origin[1]:
+            source, keys, _ = self.origin
+            return closed_form.exists_prob(source.df, keys, PROB).withColumnRenamed("prob", "confidence")
 
         def kernel(exprs, laws, semiring):
             c = D.Compiler(laws, semiring, rules)
@@ -204,7 +225,19 @@ class AnnotatedFrame:
         return self._kernel([ANN], [("confidence", "double")], kernel)
 
     def distribution(self, column: str, rules=D.ALL_RULES) -> DataFrame:
-        """Plain columns, val, prob of one weighted sum, whether the tuple is there or not; NULL is an infinite neutral."""
+        """Plain columns, val, prob of one weighted sum, whether the tuple is there or not; NULL is an infinite neutral.
+
+        An aggregate of rows that are variables of their own goes to the closed forms, which have no bound on a group's size.
+        A group of others with over LONG_FROM terms goes to rows of their own, whose components are compiled apart."""
+        if self.origin and rules == D.ALL_RULES and column in self.origin[2] and self.plain == self.origin[1]:
+            source, keys, aggregates = self.origin
+            monoid, value = aggregates[column]
+            if source.simple and monoid in ("SUM", "COUNT", "MIN", "MAX") and (self.semiring == "N" or MONOIDS[monoid].idempotent):
+                return closed_form.aggregate_pmf(source.df, keys, monoid, value, PROB)
+            if not source.simple and keys and source.df.groupBy(*keys).count().where(F.col("count") > LONG_FROM).limit(1).count():
+                from . import distributed  # which builds on this module
+
+                return distributed.component_pmf(distributed.long_terms(source, keys, monoid, value), keys, monoid, self.semiring)
 
         def kernel(exprs, laws, semiring):
             for v, p in D.Compiler(laws, semiring, rules).distribution(exprs[0]).items():
@@ -300,7 +333,12 @@ class AnnotatedFrame:
         """The deterministic table of each world: assignments has world_id and at, a map of variable id to value.
         Columns: world_id, plain columns, weighted sums' values, multiplicity (rows with multiplicity 0 go)."""
         columns = list(self.wsums)
-        both = self.df.join(F.broadcast(assignments), how="cross") if assignments.limit(10_001).count() <= 10_000 else self.df.crossJoin(assignments)
+        n = assignments.count()
+        if n > 10_000:  # in blocks, each of a size that is fit to be broadcast
+            blocks = -(-n // 5_000)
+            parts = [assignments.where(F.pmod(F.xxhash64("world_id"), F.lit(blocks)) == k) for k in range(blocks)]
+            return reduce(DataFrame.unionByName, [self.valuate(part) for part in parts])
+        both = self.bare.join(F.broadcast(assignments), how="cross")
         pairs = F.transform(F.map_entries("at"), lambda e: F.struct(e["key"].alias("k"), e["value"].alias("v")))
         moved = AnnotatedFrame(both.withColumn("__at", pairs).drop("at"), self.wsums, self.semiring)
         plain, semiring = [c for c in moved.plain if c != "__at"], self.semiring
@@ -325,12 +363,17 @@ class AnnotatedFrame:
     def to_worlds(self, limit: int = 4096) -> DataFrame:
         """All worlds: world_id, prob, plain columns, multiplicity; refused beyond ``limit`` worlds."""
         spark = self.df.sparkSession
-        points: dict[int, list[tuple[int, float]]] = {}
-        laws: dict = {}
-        for row in self.df.select(ANN).toArrow().column(ANN).chunks:  # an uncertain table small enough to enumerate
-            for found in E.from_arrow(row):
-                laws.update(found[1])
-        points = {x: law.items() for x, law in sorted(laws.items())}
+
+        def laws_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in batches:
+                found = {x: law for _, laws in E.from_arrow(b.column(0)) for x, law in laws.items() if len(law) > 1}
+                yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.int64()), pa.array([v.values for v in found.values()], pa.list_(pa.int64())), pa.array([v.masses for v in found.values()], pa.list_(pa.float64()))], ["x", "vals", "masses"])
+
+        every = self.df.select(ANN).mapInArrow(laws_of, "x long, vals array<long>, masses array<double>").dropDuplicates(["x"])
+        rows = every.limit(limit.bit_length() + 1).collect()  # each doubles the worlds at least
+        if len(rows) >= limit.bit_length() + 1:
+            raise D.BudgetExceeded(f"over {limit} worlds")
+        points = {r.x: list(zip(r.vals, r.masses, strict=True)) for r in sorted(rows)}
         worlds: list[tuple[dict, float]] = [({}, 1.0)]
         for x, law in points.items():
             worlds = [(at | {x: v}, p * q) for at, p in worlds for v, q in law]
@@ -351,7 +394,7 @@ class Grouped:
     def agg(self, **aggregates: tuple[str, str | None]) -> AnnotatedFrame:
         """name=(monoid, column), one shuffle with partial lists: a weighted sum for each aggregate, and the group's
         presence, the comparison of its tuples' sum with zero.  Packed cells have at most PACKED_MAX_TERMS terms; for
-        larger groups use operators.closed_form, which keeps one row per term."""
+        one aggregate of larger groups distribution() goes around cells."""
         f = self.frame
         values = {}
         for name, (monoid, column) in aggregates.items():
@@ -359,9 +402,7 @@ class Grouped:
             values[name] = F.lit(1).cast("long") if monoid == "COUNT" else F.col(column).cast("long")
         packed = F.struct(F.col(ANN).alias("ann"), *(v.alias(n) for n, v in values.items()))
         grouped = f.df.groupBy(*self.keys).agg(F.array_sort(F.collect_list(packed)).alias("__terms"))
-        terms = F.when(F.size("__terms") <= PACKED_MAX_TERMS, F.col("__terms")).otherwise(F.raise_error(F.lit(f"a group has over {PACKED_MAX_TERMS} terms: use the closed forms")).cast(grouped.schema["__terms"].dataType))
-        grouped = grouped.withColumn("__terms", terms)
-        out = grouped
+        out = grouped.withColumn("__terms", _bounded(grouped, "__terms"))
         for name, (monoid, _) in aggregates.items():
             out = out.withColumn(name, E.msum_all(F.transform("__terms", _term_of(name, monoid)), monoid))
         if self.keys:
@@ -369,7 +410,19 @@ class Grouped:
             out = out.withColumn(ANN, E.cond(total, "<>", E.const(0)))
         else:
             out = out.withColumn(ANN, E.const(1))
-        return f._with(out.drop("__terms"), {n: m for n, (m, _) in aggregates.items()})
+        return f._with(out.drop("__terms"), {n: m for n, (m, _) in aggregates.items()}, origin=(f, self.keys, dict(aggregates)))
+
+    def average(self, column: str, name: str = "mean") -> DataFrame:
+        """keys, mean (NULL for no tuple), prob of AVG: the ratio of a SUM and a COUNT that are distributed jointly."""
+        both = self.agg(__total=("SUM", column), __n=("COUNT", None)).joint()
+        ratio = both.withColumn(name, F.when(F.col("__n") > 0, F.col("__total") / F.col("__n")))
+        return ratio.groupBy(*self.keys, name).agg(F.sum("prob").alias("prob"))
+
+
+def _bounded(df: DataFrame, column: str) -> Column:
+    """A packed cell, refused beyond PACKED_MAX_TERMS: distributions and confidences of single aggregates don't read it."""
+    refused = F.raise_error(F.lit(f"a group has over {PACKED_MAX_TERMS} terms: ask for one aggregate's distribution, or use the closed forms"))
+    return F.when(F.size(column) <= PACKED_MAX_TERMS, F.col(column)).otherwise(refused.cast(df.schema[column].dataType))
 
 
 def _term_of(name: str, monoid: str) -> Callable[[Column], Column]:
@@ -387,6 +440,6 @@ def nested(outer: AnnotatedFrame, sub: AnnotatedFrame, on: list[str], monoid: st
     compares with the neutral element, hence the left join."""
     grouped = sub.group_by(*on).agg(__sub=(monoid, column)).df.select(*on, "__sub")
     empty = F.array(E.token(E.MSUM, 0, CODES.index(monoid)))
-    both = outer.df.join(grouped, on, "left").withColumn("__sub", F.coalesce("__sub", empty))
+    both = outer.bare.join(grouped, on, "left").withColumn("__sub", F.coalesce("__sub", empty))
     ann = E.times(F.col(ANN), E.cond(F.col("__sub"), theta, E.const(attribute)))
     return AnnotatedFrame(both.withColumn(ANN, ann).drop("__sub"), outer.wsums, outer.semiring)

@@ -98,7 +98,8 @@ def annotated(q) -> AnnotatedFrame:
     if isinstance(q, Scan):
         if q.p is None:
             return AnnotatedFrame.certain(q.df)
-        return AnnotatedFrame.independent(q.df, q.p, q.tid)._with(AnnotatedFrame.independent(q.df, q.p, q.tid).df.drop(q.p, q.tid))
+        frame = AnnotatedFrame.independent(q.df, q.p, q.tid)
+        return frame._with(frame.df.drop(q.p, q.tid), simple=True)
     if isinstance(q, Filter):
         return annotated(q.child).where(q.condition)
     if isinstance(q, Project):

@@ -5,8 +5,10 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..operators import closed_form
+from ..operators.frame import AnnotatedFrame
 from .hierarchy import Query, tractability
 
 
@@ -32,9 +34,21 @@ def choose(query: Query, monoid: str, n_terms: int, max_value: int = 1, all_cert
 
 
 def run_independent(df: DataFrame, keys: list[str], monoid: str, value: str | None, strategy: Strategy) -> DataFrame:
-    """The distribution of an aggregate over one table of independent tuples, by the strategy chosen."""
+    """An aggregate over one table of independent tuples (p, tid beside its columns) by the strategy chosen.
+
+    plain, closed form, vectors and kernel give keys, val, prob (EXISTS: keys, prob); bounds gives keys, val, lower, upper,
+    steps; moments gives keys, n, mean, variance."""
     if strategy.name == "closed form":
-        return closed_form.exists_prob(df, keys) if monoid == "EXISTS" else closed_form.minmax_pmf(df, keys, value, monoid)
+        return closed_form.exists_prob(df, keys) if monoid == "EXISTS" else closed_form.aggregate_pmf(df, keys, monoid, value)
     if strategy.name == "vectors":
-        return closed_form.sum_pmf(df, keys, value if monoid == "SUM" else None)
-    return closed_form.moments(df, keys, None if monoid == "COUNT" else df[value])
+        return closed_form.aggregate_pmf(df, keys, monoid, value)
+    if strategy.name == "plain":
+        v = F.count("*") if monoid == "COUNT" else {"SUM": F.sum, "MIN": F.min, "MAX": F.max, "PROD": F.product}[monoid](F.col(value).cast("long"))
+        return df.groupBy(*keys).agg(v.cast("long").alias("val")).withColumn("prob", F.lit(1.0))
+    if strategy.name == "moments":
+        return closed_form.moments(df, keys, None if monoid == "COUNT" else df[value])
+    if strategy.name in ("kernel", "bounds"):
+        grouped = AnnotatedFrame.independent(df).group_by(*keys).agg(x=(monoid, value))
+        packed = AnnotatedFrame(grouped.df, grouped.wsums)
+        return packed.distribution("x") if strategy.name == "kernel" else packed.bounds("x")
+    raise ValueError(f"no strategy {strategy.name!r}")

@@ -1,8 +1,8 @@
 """Random weighted sums for the sweeps, as a Spark data source and as expressions.
 
 Choices where the experiments leave them open: a term's presence is a sum of ``summands`` products of ``factors`` distinct
-variables; its value is uniform in 0..max_value; variable i has the probability of part i; all draws hash (seed, term,
-position), so that any engine and any partitioning makes the same expressions.
+variables; its value is uniform in 0..max_value; variable i has the probability of part i; all draws are arithmetic on
+(seed, side, term, summand, position), so that any engine, SQL too, and any partitioning makes the same expressions.
 """
 
 from __future__ import annotations
@@ -10,7 +10,6 @@ from __future__ import annotations
 from collections.abc import Iterator
 from dataclasses import dataclass
 
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
@@ -33,30 +32,60 @@ class Shape:
     constant: int = 3
 
 
-def _draw(*parts) -> int:
-    return xxhash.xxh64_intdigest("|".join(map(str, parts)).encode(), 7)
+#: The modulus of draws, factors of their five coordinates, factor and increment of a round.
+MODULUS, COORDINATES, ROUND = 2_147_483_647, (1_000_003, 500_009, 7_919, 104_729, 1_299_709), (48_271, 11)
+
+
+def draw(*at: int) -> int:
+    """A number below MODULUS for (seed, side, term, summand, position): three rounds of a quadratic step, plain arithmetic
+    on 64 bits, so that SQL draws the same."""
+    x = (sum(k * c for k, c in zip(at, COORDINATES, strict=True)) + 12_345) % MODULUS
+    for _ in range(3):
+        x = (x * x + ROUND[0] * x + ROUND[1]) % MODULUS
+    return x
+
+
+def draw_sql(seed: str, side: str, term: str, summand: str, position: str) -> str:
+    """The same in SQL."""
+    x = f"(({' + '.join(f'{k} * {c}' for k, c in zip((seed, side, term, summand, position), COORDINATES, strict=True))} + 12345) % {MODULUS})"
+    step = "list_reduce([CAST({0} AS BIGINT), 0, 0, 0], lambda x, y: (x * x + {1} * x + {2}) % {3})"
+    return step.format(x, *ROUND, MODULUS)
 
 
 def probability(var_id: int) -> float:
     return ((31 * var_id + 17) % 89 + 5) / 100.0
 
 
+def probability_sql(var_id: str) -> str:
+    return f"((31 * {var_id} + 17) % 89 + 5) / 100.0"
+
+
 def terms(seed: int, shape: Shape, side: str) -> Iterator[tuple[int, list[list[int]], int]]:
-    """(term, variables of each product, value)."""
+    """(term, variables of each product, value).  The n-th variable of a product is drawn from those not yet chosen."""
     if shape.factors > shape.variables:
         raise ValueError("a product needs distinct variables")
+    place = int(side == "right")
     for t in range(shape.left if side == "left" else shape.right):
         products = []
         for s in range(shape.summands):
             chosen: list[int] = []
-            tries = 0
-            while len(chosen) < shape.factors:
-                x = _draw(seed, side, t, s, len(chosen), tries) % shape.variables
-                tries += 1
-                if x not in chosen:
-                    chosen.append(x)
+            for f in range(shape.factors):
+                x = draw(seed, place, t, s, f) % (shape.variables - f)
+                for c in sorted(chosen):
+                    x += x >= c
+                chosen.append(x)
             products.append(chosen)
-        yield t, products, _draw(seed, side, t, "value") % (shape.max_value + 1)
+        yield t, products, draw(seed, place, t, shape.summands, 0) % (shape.max_value + 1)
+
+
+def terms_sql(shapes: str, summands: int, factors: int) -> str:
+    """(v, seed, t, val, s, a, b, c) of each product of the left side, as ``terms`` has them.  shapes: SQL of v, seed, terms,
+    max_value; up to three factors, c NULL with two."""
+    chosen = f"{draw_sql('seed', '0', 't', 's', '2')} % (v - 2)" if factors == 3 else "NULL"
+    return f"""SELECT v, seed, t, val, s, a, b, CASE WHEN z IS NULL THEN NULL WHEN z >= least(a, b) AND z + 1 >= greatest(a, b) THEN z + 2 WHEN z >= least(a, b) THEN z + 1 ELSE z END AS c
+ FROM (SELECT v, seed, t, val, s, a, CASE WHEN y >= a THEN y + 1 ELSE y END AS b, z FROM (SELECT v, seed, t, s, {draw_sql("seed", "0", "t", str(summands), "0")} % (max_value + 1) AS val,
+ {draw_sql("seed", "0", "t", "s", "0")} % v AS a, {draw_sql("seed", "0", "t", "s", "1")} % (v - 1) AS y, {chosen} AS z
+ FROM (SELECT *, unnest(range(CAST(0 AS BIGINT), terms)) AS t FROM ({shapes}) x) y, (SELECT unnest(range(CAST(0 AS BIGINT), {summands})) AS s) z) q) w"""
 
 
 def expression(seed: int, shape: Shape) -> tuple[tuple, dict[int, Pmf]]:
