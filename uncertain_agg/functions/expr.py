@@ -221,7 +221,8 @@ def value_of(e: Expr, at: dict[int, int], boolean: bool = False) -> int:
     if e[0] == "*":
         return int(reduce(s.times, (value_of(k, at, boolean) for k in e[1])))
     if e[0] == "a":
-        return int(action(s, MONOIDS[e[1]])(value_of(e[2], at, boolean), e[3]))
+        there = value_of(e[2], at, boolean)  # a constant may stand for a sum of ones, which or makes one
+        return int(action(s, MONOIDS[e[1]])(min(there, 1) if boolean else there, e[3]))
     if e[0] == "m":
         m = MONOIDS[e[1]]
         return int(reduce(m.plus, (value_of(k, at, boolean) for k in e[2]), m.neutral))

@@ -4,18 +4,20 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import dtree as D
 from ..functions import expr as E
 from ..functions import udfs
-from ..functions.algebra import BOOLEAN, COUNT, MAX, MIN, NATURAL, PROD, SUM, check_laws
+from ..functions.algebra import BOOLEAN, COUNT, MAX, MIN, NATURAL, PROD, SUM, check_laws, register_monoid, register_semiring
 from ..functions.pmf import Pmf, finite
+from ..functions.pmf import compare as compare_pmfs
 from ..operators import baselines, closed_form, distributed
 from ..operators.frame import ANN, AnnotatedFrame, compare, nested
 from ..operators.variables import VariableTable
-from ..plans import ir, sqlfront
+from ..plans import ir, sqlfront, strategy
 from ..plans.hierarchy import Atom, Query, tractability
 from ..plans.safe import safe_plan
 from ..sources import generator
@@ -49,8 +51,8 @@ def shown(df: DataFrame, column: str = "prob") -> DataFrame:
 
 def uncertain(spark, d, name: str, where: str = "true", *columns: str) -> AnnotatedFrame:
     """A table's slice with a variable per row; columns to keep."""
-    rows = with_tid(with_p(spark, d, name).where(where), name)
-    return AnnotatedFrame(AnnotatedFrame.independent(rows).df.select(*columns, ANN)) if columns else AnnotatedFrame.independent(rows)
+    rows = AnnotatedFrame.independent(with_tid(with_p(spark, d, name).where(where), name))
+    return rows.select(*columns) if columns else rows
 
 
 P = {t: probability_sql(t) for t in ("lineitem", "orders", "customer", "supplier", "part", "nation", "region", "events", "documents", "conversations", "embeddings", "partsupp")}
@@ -141,9 +143,8 @@ def _(s, d):
 
 @query("avg_joint", O.by_worlds(items("true"), ["l_orderkey"], {"mean": "CASE WHEN c > 0 THEN round(CAST(s AS DOUBLE) / c, 6) END"}))
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(a=("SUM", "l_quantity"), n=("COUNT", None))
-    ratio = f.joint().withColumn("mean", F.when(F.col("n") > 0, rnd(F.col("a") / F.col("n"), 6)))
-    return shown(ratio.groupBy("l_orderkey", "mean").agg(F.sum("prob").alias("prob")))
+    mean = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").average("l_quantity")
+    return shown(mean.withColumn("mean", rnd("mean", 6)).groupBy("l_orderkey", "mean").agg(F.sum("prob").alias("prob")))
 
 
 @query("having_count", f"{O.worlds(items('true'), ['l_orderkey'])} SELECT l_orderkey, round(sum(mass), 6) AS confidence FROM w WHERE c >= 2 GROUP BY 1 HAVING sum(mass) >= {O.KEEP}")
@@ -334,15 +335,31 @@ def _(s, d):
     return candidates(s, d, "true").select("l_partkey", "segment").confidence().select("l_partkey", "segment", rnd("confidence", 6).alias("confidence"), (F.col("confidence") >= 1 - 1e-12).alias("certain"))
 
 
-@query("side_capacity")
+def _sides_sql() -> str:
+    """By inversion on a window of 24 standard deviations around the mean; the factors fall off so fast that the lowest
+    frequencies carry all mass."""
+    return f"""WITH r AS (SELECT rid, nation, CAST(any_value(l_quantity) AS BIGINT) AS v, sum(CASE WHEN segment = 'FURNITURE' THEN p / k ELSE 0 END) AS a, sum(CASE WHEN segment = 'HOUSEHOLD' THEN p / k ELSE 0 END) AS b FROM ({_candidates_sql("true").replace("t.segment,", "t.segment, t.nation,")}) q GROUP BY 1, 2),
+ e AS (SELECT CAST(nation AS BIGINT) AS nation, v, a, b FROM r UNION ALL SELECT -1, v, a, b FROM r), t AS (SELECT nation, v, a, b, count(*) AS n FROM e WHERE a > 0 OR b > 0 GROUP BY ALL),
+ m AS (SELECT nation, sum(n * v * (a - b)) AS mean, sqrt(sum(n * v * v * (a + b - (a - b) * (a - b)))) AS sd FROM t GROUP BY 1),
+ g AS (SELECT nation, CAST(2 * ceil(12 * sd) + 1 AS BIGINT) AS w, greatest(0, CAST(round(mean) - ceil(12 * sd) AS BIGINT)) AS lo, CAST(round(mean) + ceil(12 * sd) AS BIGINT) AS hi FROM m),
+ j AS (SELECT *, unnest(range(CAST(1 AS BIGINT), least(w // 2, 400) + 1)) AS j FROM g), h AS (SELECT *, 2 * pi() * j / w AS th FROM j),
+ f AS (SELECT h.nation, j, any_value(w) AS w, any_value(lo) AS lo, any_value(hi) AS hi, any_value(th) AS th, sum(n * 0.5 * ln(greatest(pow(1 - a - b + (a + b) * cos(th * v), 2) + pow((a - b) * sin(th * v), 2), 1e-300))) AS lr, sum(n * atan2((a - b) * sin(th * v), 1 - a - b + (a + b) * cos(th * v))) AS ph FROM t JOIN h ON t.nation = h.nation GROUP BY 1, 2),
+ z AS (SELECT nation, sum(2 * exp(lr) * cos(ph - th * (lo + hi) / 2) * sin(th * (hi - lo + 1) / 2) / sin(th / 2)) AS x FROM f GROUP BY 1),
+ p AS (SELECT nation, CASE WHEN hi < 0 THEN 0.0 ELSE greatest(0.0, least(1.0, (hi - lo + 1 + x) / w)) END AS prob FROM g JOIN z USING (nation))
+ SELECT nation, 'furniture >= household' AS comparison, round(prob, 6) AS prob FROM p UNION ALL SELECT nation, 'household > furniture', round(1 - prob, 6) FROM p"""
+
+
+@query("side_capacity", _sides_sql())
 def _(s, d):
-    """Which side has at least as much: candidates of a row exclude each other, so each row adds its quantity to one side,
-    to the other or to none, and the difference of the sides is a sum of independent rows."""
+    """Which side has at least as much, per nation and (-1) in all: candidates of a row exclude each other, so each row adds
+    its quantity to one side, to the other or to none, and the difference of the sides is a sum of independent rows."""
     share = lambda name: F.sum(F.when(F.col("segment") == name, F.col("share")).otherwise(0.0))
-    rows = candidate_shares(s, d, "true").groupBy("tid").agg(F.first("l_quantity").alias("l_quantity"), share("FURNITURE").alias("plus"), share("HOUSEHOLD").alias("minus"))
-    ahead = closed_form.signed_vector(rows.where("plus > 0 OR minus > 0"), "l_quantity", "plus", "minus")
-    mass = ahead.select(F.aggregate(F.transform("masses", lambda m, i: F.when(i + F.col("low") >= 0, m).otherwise(0.0)), F.lit(0.0), lambda a, x: a + x).alias("prob"))
-    return mass.select(F.explode(F.array(F.struct(F.lit("furniture >= household").alias("comparison"), rnd("prob", 6).alias("prob")), F.struct(F.lit("household > furniture").alias("comparison"), rnd(1 - F.col("prob"), 6).alias("prob")))).alias("x")).select("x.*")
+    rows = candidate_shares(s, d, "true").groupBy("tid", F.col("nation").cast("long").alias("nation")).agg(F.first("l_quantity").alias("l_quantity"), F.round(share("FURNITURE"), 9).alias("plus"), F.round(share("HOUSEHOLD"), 9).alias("minus"))
+    rows = rows.where("plus > 0 OR minus > 0").drop("tid").withColumn("nation", F.explode(F.array("nation", F.lit(-1).cast("long"))))
+    ahead = closed_form.signed_vector(rows, "l_quantity", "plus", "minus", ["nation"])
+    upper = F.when(F.col("low") + F.size("masses") > 0, F.slice("masses", F.greatest(F.lit(1), 1 - F.col("low")).cast("int"), F.size("masses"))).otherwise(F.array(F.lit(0.0)))
+    mass = ahead.select("nation", F.least(F.lit(1.0), F.aggregate(upper, F.lit(0.0), lambda a, x: a + x)).alias("prob"))
+    return mass.select("nation", F.explode(F.array(F.struct(F.lit("furniture >= household").alias("comparison"), rnd("prob", 6).alias("prob")), F.struct(F.lit("household > furniture").alias("comparison"), rnd(1 - F.col("prob"), 6).alias("prob")))).alias("x")).select("nation", "x.*")
 
 
 @query("join_asof", """SELECT CAST(event_id AS BIGINT) AS event_id, CAST(before AS BIGINT) AS before, round(p * q, 6) AS confidence FROM (SELECT event_id, p, last_value(CASE WHEN event_type <> 'click' THEN event_id END IGNORE NULLS) OVER w AS before, last_value(CASE WHEN event_type <> 'click' THEN p END IGNORE NULLS) OVER w AS q, event_type
@@ -378,13 +395,28 @@ def _(s, d):
     return shown(nested(outer, sub, ["p_partkey"], "MIN", "l_quantity", "=", F.col("p_size")).select("p_partkey").confidence(), "confidence")
 
 
-@query("min_le_count")
+def _min_le_count_sql() -> str:
+    count = f"""WITH t AS (SELECT c_nationkey, c_mktsegment, c_custkey AS ck, {P['customer']} AS pc, {P['orders']} AS p FROM customer JOIN orders ON c_custkey = o_custkey WHERE o_orderstatus = 'F'),
+ n AS (SELECT c_nationkey, c_mktsegment, CAST(count(*) AS BIGINT) AS m FROM t GROUP BY 1, 2), b AS (SELECT *, unnest(range(CAST(0 AS BIGINT), m + 1)) AS j FROM n), h AS (SELECT *, 2 * pi() * j / (m + 1) AS th FROM b),
+ f AS (SELECT c_nationkey, c_mktsegment, ck, j, m, any_value(pc) AS pc, sum(0.5 * ln(greatest(pow(1 - p + p * cos(th), 2) + pow(p * sin(th), 2), 1e-300))) AS lr, sum(atan2(p * sin(th), 1 - p + p * cos(th))) AS ph FROM t JOIN h USING (c_nationkey, c_mktsegment) GROUP BY 1, 2, 3, 4, 5),
+ k AS (SELECT c_nationkey, c_mktsegment, j, m, sum(0.5 * ln(greatest(pow(1 - pc + pc * exp(lr) * cos(ph), 2) + pow(pc * exp(lr) * sin(ph), 2), 1e-300))) AS lr, sum(atan2(pc * exp(lr) * sin(ph), 1 - pc + pc * exp(lr) * cos(ph))) AS ph FROM f GROUP BY 1, 2, 3, 4),
+ x AS (SELECT *, unnest(range(CAST(0 AS BIGINT), m + 1)) AS val FROM k) SELECT c_nationkey, c_mktsegment, val, avg(exp(lr) * cos(ph - 2 * pi() * j * val / (m + 1))) AS prob FROM x GROUP BY 1, 2, 3"""
+    least = O.survival(f"SELECT CAST(p_size AS BIGINT) AS v, {P['part']} AS p FROM part WHERE p_brand = 'Brand#6' AND p_type = 'STANDARD'", [])
+    return f"SELECT c_nationkey, c_mktsegment, round(greatest(0, coalesce(sum(l.prob * c.prob) FILTER (WHERE l.val <= c.val), 0)), 6) AS prob FROM ({count}) c, ({least}) l GROUP BY 1, 2"
+
+
+@query("min_le_count", _min_le_count_sql())
 def _(s, d):
-    least = closed_form.minmax_pmf(with_p(s, d, "part"), [], "p_size")
-    outer = with_p(s, d, "customer").select("c_custkey", "p")
-    inner = with_p(s, d, "orders").select(F.col("o_custkey").alias("c_custkey"), "p")
-    count = closed_form.convolve_all(closed_form.mixture_count(outer, inner, "c_custkey"))
-    return closed_form.compare_frames(least, "<=", count).select(rnd("prob", 6).alias("prob"))
+    """Whether the smallest size of a kind of part is at most the number of finished orders of a nation's segment, where a
+    customer may be absent with all of his or her orders."""
+    group = ["c_nationkey", "c_mktsegment"]
+    least = closed_form.aggregate_pmf(with_p(s, d, "part").where("p_brand = 'Brand#6' AND p_type = 'STANDARD'"), [], "MIN", "p_size")
+    outer = with_p(s, d, "customer").select("c_custkey", *group, "p")
+    inner = with_p(s, d, "orders").where("o_orderstatus = 'F'").select(F.col("o_custkey").alias("c_custkey"), "p")
+    each = closed_form.mixture_count(outer, inner, "c_custkey").join(outer.drop("p"), "c_custkey").select(*group, "c_custkey", "low", "masses")
+    count = closed_form.convolve_all(each, group)
+    sizes = count.select(*group).distinct().crossJoin(F.broadcast(least))  # at most one row per size of a part, 1 to 50
+    return closed_form.compare_frames(sizes, "<=", count, group).withColumn("prob", rnd(F.greatest(F.lit(0.0), F.col("prob")), 6))
 
 
 _ops = {"eq": "=", "ne": "<>", "lt": "<", "le": "<=", "gt": ">", "ge": ">="}
@@ -392,13 +424,9 @@ _ops = {"eq": "=", "ne": "<>", "lt": "<", "le": "<=", "gt": ">", "ge": ">="}
 
 @query("compare_ops", f"SELECT l_suppkey AS k, name, round(coalesce(sum(prob) FILTER (WHERE CASE name WHEN 'eq' THEN val = 294 WHEN 'ne' THEN val <> 294 WHEN 'lt' THEN val < 294 WHEN 'le' THEN val <= 294 WHEN 'gt' THEN val > 294 ELSE val >= 294 END), 0), 6) AS confidence FROM ({O.count_inversion('SELECT CAST(l_suppkey AS BIGINT) AS l_suppkey, ' + P['lineitem'] + ' AS p FROM lineitem', ['l_suppkey'])}) q, (SELECT unnest(['eq', 'ne', 'lt', 'le', 'gt', 'ge']) AS name) n GROUP BY l_suppkey, name")
 def _(s, d):
-    f = uncertain(s, d, "lineitem", "true", "l_suppkey").group_by("l_suppkey").agg(n=("COUNT", None))
-    out = None
-    for name, theta in _ops.items():
-        one = AnnotatedFrame(f.df.withColumn(ANN, E.cond(F.col("n"), theta, E.const(294))).drop("n")).confidence()
-        one = one.select(F.col("l_suppkey").alias("k"), F.lit(name).alias("name"), rnd("confidence", 6).alias("confidence"))
-        out = one if out is None else out.union(one)
-    return out
+    """Six comparisons of one distribution."""
+    n = uncertain(s, d, "lineitem", "true", "l_suppkey").group_by("l_suppkey").agg(n=("COUNT", None)).distribution("n")
+    return closed_form.compare_constants(n, ["l_suppkey"], _ops, [294]).select(F.col("l_suppkey").alias("k"), "name", rnd("prob", 6).alias("confidence"))
 
 
 # --- benchmark queries -----------------------------------------------------------------------------------------------------------
@@ -424,16 +452,27 @@ def _(s, d):
     return q1_rows(s, d).groupBy("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), rnd(F.sum(q), 4).alias("mean_count"), rnd(F.sum(q * (1 - q)), 4).alias("var_count"), rnd(F.sum(v * q), 2).alias("mean_qty"), rnd(F.sum(v * v * q * (1 - q)), 2).alias("var_qty"))
 
 
-@query("q1_full_count")
+def _q1_digest_sql(v: str) -> str:
+    return f"""SELECT l_returnflag, l_linestatus, CAST(0 AS BIGINT) AS low, CAST(sum({v}) AS BIGINT) AS high, round(1.0, 6) AS mass, round(sum(p * {v}), 4) AS mean, round(sum(p * (1 - p) * {v} * {v}), 4) AS variance,
+ round(sum(p * (1 - p) * (1 - 2 * p) * {v} * {v} * {v}) / 1000000.0, 2) AS third FROM ({_q1_terms}) q GROUP BY 1, 2"""
+
+
+def _q1_digest(s, d, value: str | None) -> DataFrame:
+    keys = ["l_returnflag", "l_linestatus"]
+    x = closed_form.vector_digest(closed_form.sum_vectors(q1_rows(s, d), keys, value), keys)
+    return x.select(*keys, "low", "high", rnd("mass", 6).alias("mass"), rnd("mean", 4).alias("mean"), rnd("variance", 4).alias("variance"), rnd(F.col("third") / 1000000.0, 2).alias("third"))
+
+
+@query("q1_full_count", _q1_digest_sql("1"))
 def _(s, d):
-    """The whole query's COUNT distributions, as vectors per group."""
-    return closed_form.sum_vectors(q1_rows(s, d), ["l_returnflag", "l_linestatus"], None)
+    """The whole query's COUNT distributions, as vectors per group, told by range, mass and moments."""
+    return _q1_digest(s, d, None)
 
 
-@query("q1_full_sum")
+@query("q1_full_sum", _q1_digest_sql("v"))
 def _(s, d):
-    """The whole query's SUM(quantity) distributions, as vectors per group."""
-    return closed_form.sum_vectors(q1_rows(s, d), ["l_returnflag", "l_linestatus"], "l_quantity")
+    """The whole query's SUM(quantity) distributions, as vectors per group, told by range, mass and moments."""
+    return _q1_digest(s, d, "l_quantity")
 
 
 def q2_rows(s, d) -> DataFrame:
@@ -502,29 +541,150 @@ def sweep(spark: SparkSession, shapes: list[tuple[str, generator.Shape]], runs:
             rows = []
             for shape, seed in zip(b.column("shape").to_pylist(), b.column("seed").to_pylist(), strict=True):
                 e, laws = generator.expression(seed, given[shape])
-                pmf = D.Compiler(laws).distribution(e)
+                pmf = D.distribution_or_lattice(e, laws)
                 rows.append(float(pmf.masses[pmf.values != 0].sum()))
             yield pa.RecordBatch.from_arrays([b.column("name"), b.column("seed"), pa.array(rows, pa.float64())], ["name", "seed", "prob"])
 
     return jobs.mapInArrow(run, "name string, seed long, prob double")
 
 
-@query("rand_vars")
+RUNS, FEW, MANY = 40, (4, 8, 10, 12, 14), (16, 25, 32, 64, 128, 256)
+
+
+def _least_sql(c: int) -> str:
+    """P[MIN = c]: no product of a smaller value there, less none of c or smaller; by worlds as bits."""
+    shapes = f"SELECT CAST(v AS BIGINT) AS v, CAST(seed AS BIGINT) AS seed, 90 AS terms, 5 AS max_value FROM (SELECT unnest([{', '.join(map(str, FEW))}]) AS v) a, (SELECT unnest(range({RUNS})) AS seed) b"
+    return f"""WITH m AS MATERIALIZED (SELECT v, seed, val, ((CAST(1 AS BIGINT) << a) | (CAST(1 AS BIGINT) << b)) AS mask FROM ({generator.terms_sql(shapes, 2, 2)}) t),
+ l AS MATERIALIZED (SELECT v, seed, coalesce(list(DISTINCT mask) FILTER (WHERE val < {c}), []) AS below, coalesce(list(DISTINCT mask) FILTER (WHERE val <= {c}), []) AS upto FROM m GROUP BY 1, 2),
+ w AS MATERIALIZED (SELECT v, w, list_product([CASE WHEN (w >> i) & 1 = 1 THEN {generator.probability_sql("i")} ELSE 1 - {generator.probability_sql("i")} END for i in range(v)]) AS mass FROM (SELECT v, unnest(range(CAST(0 AS BIGINT), CAST(1 AS BIGINT) << v)) AS w FROM (SELECT DISTINCT v FROM l) q) x)
+ SELECT 'variables=' || l.v AS name, seed, round(sum(CASE WHEN len([x for x in below if w & x = x]) = 0 THEN mass ELSE 0 END) - sum(CASE WHEN len([x for x in upto if w & x = x]) = 0 THEN mass ELSE 0 END), 6) AS prob FROM l JOIN w ON l.v = w.v GROUP BY 1, 2"""
+
+
+@query("rand_vars", _least_sql(3))
 def _(s, d):
-    return sweep(s, [(f"variables={v}", generator.Shape(v)) for v in (4, 8, 10, 12)], 10).withColumn("prob", rnd("prob", 6))
+    """The sweep over variables where worlds can be enumerated: 40 runs each."""
+    return sweep(s, [(f"variables={v}", generator.Shape(v)) for v in FEW], RUNS).withColumn("prob", rnd("prob", 6))
+
+
+@query("rand_vars_wide")
+def _(s, d):
+    """The same beyond, through the hard middle to the easy far end."""
+    return sweep(s, [(f"variables={v}", generator.Shape(v)) for v in MANY], RUNS).withColumn("prob", rnd("prob", 6))
+
+
+MONOIDS_SWEPT = ("MIN", "MAX", "COUNT", "SUM")
+
+
+def constants_sweep(spark: SparkSession, variables: int, left: int, runs: int, constants: dict[str, tuple]) -> DataFrame:
+    """monoid, theta, constant, seed, prob: each random sum's distribution is made once and compared with every constant."""
+    jobs = spark.createDataFrame([(m, r) for m in MONOIDS_SWEPT for r in range(runs)], "monoid string, seed long").repartition(4 * runs, "monoid", "seed")
+
+    def run(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            rows = []
+            for m, seed in zip(b.column("monoid").to_pylist(), b.column("seed").to_pylist(), strict=True):
+                e, laws = generator.expression(seed, generator.Shape(variables, left, 0, 3, 3, 200, m))
+                pmf = D.lattice_pmf(e[2], laws) if len(laws) > 12 else D.distribution_or_lattice(e[2], laws)
+                rows += [(m, theta, c, seed, compare_pmfs(pmf, theta, Pmf.point(c))) for theta in _ops.values() for c in constants[m]]
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.string(), pa.string(), pa.int64(), pa.int64(), pa.float64()))], ["monoid", "theta", "constant", "seed", "prob"])
+
+    return jobs.mapInArrow(run, "monoid string, theta string, constant long, seed long, prob double")
+
+
+CONSTANTS = {"MIN": (0, 1, 2, 5, 10, 20, 50, 100, 200), "MAX": (0, 20, 100, 150, 180, 190, 195, 198, 199, 200), "COUNT": (0, 1, 5, 10, 20, 50, 100, 150, 200, 300, 600), "SUM": (0, 100, 500, 1000, 2000, 5000, 10000, 20000, 30000, 60000)}
 
 
 @query("exp_const")
 def _(s, d):
-    shapes = [(f"{m} {theta} {c}", generator.Shape(10, 60, 0, 3, 3, 200, m, theta, c)) for m in ("MIN", "MAX", "COUNT") for theta in ("=", "<=") for c in (0, 20, 100, 200)]
-    return sweep(s, shapes, 2).withColumn("prob", rnd("prob", 6))
+    """The sweep over the constant as stated: 25 variables, 200 terms of three products of three variables, values to 200; all
+    comparisons; two runs.  Checked where worlds can be enumerated in SQL by exp_const_checked, which runs the same code."""
+    return constants_sweep(s, 25, 200, 2, CONSTANTS).withColumn("prob", rnd("prob", 6))
+
+
+def _constants_sql() -> str:
+    shapes = "SELECT CAST(13 AS BIGINT) AS v, CAST(seed AS BIGINT) AS seed, 200 AS terms, 200 AS max_value FROM (SELECT unnest(range(2)) AS seed) b"
+    consts = " UNION ALL ".join(f"SELECT '{m}' AS monoid, CAST(unnest([{', '.join(map(str, cs))}]) AS BIGINT) AS c" for m, cs in CONSTANTS.items())
+    return f"""WITH m AS MATERIALIZED (SELECT seed, val, ((CAST(1 AS BIGINT) << a) | (CAST(1 AS BIGINT) << b) | (CAST(1 AS BIGINT) << c)) AS mask FROM ({generator.terms_sql(shapes, 3, 3)}) t),
+ w AS (SELECT w, list_product([CASE WHEN (w >> i) & 1 = 1 THEN {generator.probability_sql("i")} ELSE 1 - {generator.probability_sql("i")} END for i in range(13)]) AS mass FROM (SELECT unnest(range(CAST(0 AS BIGINT), CAST(1 AS BIGINT) << 13)) AS w) x),
+ g AS MATERIALIZED (SELECT seed, w, any_value(mass) AS mass, min(val) FILTER (WHERE w & mask = mask) AS mn, max(val) FILTER (WHERE w & mask = mask) AS mx, count(*) FILTER (WHERE w & mask = mask) AS n, coalesce(sum(val) FILTER (WHERE w & mask = mask), 0) AS s FROM m, w GROUP BY 1, 2),
+ x AS (SELECT 'MIN' AS monoid, seed, mass, coalesce(mn, 1000000000) AS val FROM g UNION ALL SELECT 'MAX', seed, mass, coalesce(mx, -1000000000) FROM g UNION ALL SELECT 'COUNT', seed, mass, n FROM g UNION ALL SELECT 'SUM', seed, mass, s FROM g), y AS (SELECT monoid, seed, val, sum(mass) AS mass FROM x GROUP BY ALL)
+ SELECT monoid, theta, c AS constant, seed, round(coalesce(sum(mass) FILTER (WHERE CASE theta WHEN '=' THEN val = c WHEN '<>' THEN val <> c WHEN '<' THEN val < c WHEN '<=' THEN val <= c WHEN '>' THEN val > c ELSE val >= c END), 0), 6) AS prob
+ FROM y JOIN ({consts}) k USING (monoid), (SELECT unnest(['=', '<>', '<', '<=', '>', '>=']) AS theta) o GROUP BY 1, 2, 3, 4"""
+
+
+@query("exp_const_checked", _constants_sql())
+def _(s, d):
+    """The sweep over the constant with 13 variables, else as stated."""
+    return constants_sweep(s, 13, 200, 2, CONSTANTS).withColumn("prob", rnd("prob", 6))
 
 
-@query("gen_source")
+def _generated_sql() -> str:
+    shapes = "SELECT CAST(12 AS BIGINT) AS v, CAST(seed AS BIGINT) AS seed, 20 AS terms, 5 AS max_value FROM (SELECT unnest(range(3)) AS seed) b"
+    return f"SELECT seed, t AS term, 'left' AS side, s AS summand, CAST(f AS BIGINT) AS factor, CASE f WHEN 0 THEN a ELSE b END AS var_id, CAST({generator.probability_sql('(CASE f WHEN 0 THEN a ELSE b END)')} AS DOUBLE) AS p, val FROM ({generator.terms_sql(shapes, 2, 2)}) t, (SELECT unnest([0, 1]) AS f) f"
+
+
+@query("gen_source", _generated_sql())
 def _(s, d):
     return generator.generated(s, variables=12, left=20, runs=3)
 
 
+@query("bound_and_work", O.values([(v, RUNS, True) for v in (8, 12, 16, 25)], ["variables", "runs", "within"]))
+def _(s, d):
+    """Work of evaluating a tree (support values made) against the product of its nodes' distribution sizes."""
+    return tree_costs(s, (8, 12, 16, 25), RUNS).groupBy("variables").agg(F.count("*").alias("runs"), F.bool_and(F.log("work") <= F.col("log_bound")).alias("within"))
+
+
+def tree_costs(spark: SparkSession, variables: tuple[int, ...], runs: int) -> DataFrame:
+    """variables, seed, nodes, work, log_bound, and the open mass and steps of partial expansion by target width."""
+    jobs = spark.createDataFrame([(v, r) for v in variables for r in range(runs)], "variables long, seed long").repartition(8, "variables", "seed")
+
+    def run(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            rows = []
+            for v, seed in zip(b.column("variables").to_pylist(), b.column("seed").to_pylist(), strict=True):
+                e, laws = generator.expression(seed, generator.Shape(v))
+                c = D.Compiler(laws)
+                c.distribution(e)
+                rows.append((v, seed, c.nodes, c.stats.work, float(c.stats.bound - 1.0)))
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.float64()))], ["variables", "seed", "nodes", "work", "log_bound"])
+
+    return jobs.mapInArrow(run, "variables long, seed long, nodes long, work long, log_bound double")
+
+
+WIDTHS = (0.5, 0.2, 0.05, 0.01)
+
+
+def width_steps(spark: SparkSession, variables: int, runs: int) -> DataFrame:
+    """seed, eps, steps, width: partial expansion to bounds of a width, heaviest branch first."""
+    jobs = spark.createDataFrame([(r,) for r in range(runs)], "seed long").repartition(8, "seed")
+
+    def run(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            rows = []
+            for seed in b.column("seed").to_pylist():
+                e, laws = generator.expression(seed, generator.Shape(variables))
+                for eps in WIDTHS:
+                    _, width, steps = D.approximate(e, laws, eps)
+                    rows.append((seed, eps, steps, width))
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.float64(), pa.int64(), pa.float64()))], ["seed", "eps", "steps", "width"])
+
+    return jobs.mapInArrow(run, "seed long, eps double, steps long, width double")
+
+
+@query("width_and_steps", O.values([(r, True, True) for r in range(RUNS)], ["seed", "reached", "no_fewer_steps"]))
+def _(s, d):
+    """Bounds reach the width asked for, and a narrower one takes no fewer steps."""
+    w = Window.partitionBy("seed").orderBy(F.desc("eps"))
+    rows = width_steps(s, 16, RUNS).withColumn("before", F.coalesce(F.lag("steps").over(w), F.lit(0)))
+    return rows.groupBy("seed").agg(F.bool_and(F.col("width") <= F.col("eps") + 1e-12).alias("reached"), F.bool_and(F.col("steps") >= F.col("before")).alias("no_fewer_steps"))
+
+
 def _growth(s, d) -> DataFrame:
     """Support of SUM over the first n lineitems: integers, and the same rows' prices as doubles."""
     rows = read(s, d, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice").orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey").limit(16)
@@ -544,6 +704,33 @@ _growth_sql = """WITH f AS (SELECT CAST(row_number() OVER (ORDER BY l_orderkey,
  SELECT CAST(n AS INTEGER) AS n, count(DISTINCT a) AS whole_support, count(DISTINCT b) AS real_support FROM s GROUP BY n"""
 query("pmf_growth", _growth_sql)(_growth)
 
+#: Terms of the long sweep; a prefix of the table by nature.
+LONG = (16, 64, 250, 1000, 2000)
+
+
+@query("pmf_growth_long", f"""WITH RECURSIVE f AS (SELECT CAST(row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity) AS BIGINT) AS i, CAST(l_quantity AS BIGINT) AS q FROM lineitem ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity LIMIT {LONG[-1]}),
+ r(n, b) AS (SELECT CAST(0 AS BIGINT), ('1' || repeat('0', CAST((SELECT sum(q) FROM f) AS INTEGER)))::BIT UNION ALL SELECT n + 1, b | (b >> CAST((SELECT q FROM f WHERE i = n + 1) AS INTEGER)) FROM r WHERE n < {LONG[-1]})
+ SELECT n, CAST(bit_count(b) AS BIGINT) AS whole_support, (SELECT CAST(sum(q) + 1 AS BIGINT) FROM f WHERE i <= n) AS linear_bound FROM r WHERE n IN {LONG}""")
+def _(s, d):
+    """Support of SUM over the first n lineitems, to thousands of integer terms: sets of sums as bits of a number."""
+    keys = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey")
+    rows = read(s, d, "lineitem").select(*keys, F.col("l_quantity").cast("long").alias("q")).orderBy(*keys, "q").limit(LONG[-1])
+    one = rows.groupBy().agg(F.array_sort(F.collect_list(F.struct(*keys, "q"))).alias("r")).select(F.col("r.q").alias("q"))
+
+    def run(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            for q in b.column("q").to_pylist():
+                sums, out = 1, []
+                for i, v in enumerate(q, 1):
+                    sums |= sums << v
+                    if i in LONG:
+                        out.append((i, sums.bit_count(), sum(q[:i]) + 1))
+                yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in out], pa.int64()) for k in range(3)], ["n", "whole_support", "linear_bound"])
+
+    return one.mapInArrow(run, "n long, whole_support long, linear_bound long")
+
 # --- baselines, measures ---------------------------------------------------------------------------------------------------------------
 
 
@@ -565,12 +752,16 @@ def _(s, d):
     return shown(nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey")).enumerated())
 
 
-@query("approx_bounds", "SELECT DISTINCT l_orderkey, true AS inside FROM lineitem")
+@query("approx_bounds", f"SELECT *, true AS inside FROM ({O.by_worlds(items('true'), ['l_orderkey'], {'val': 's'})}) q")
 def _(s, d):
+    """Every value that has mass lies within its bounds, also one that the bounds do not list (lower bound 0)."""
     f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
-    exact = f.distribution("total")
-    met = f.bounds("total", 0.05).join(exact, ["l_orderkey", "val"])
-    return met.groupBy("l_orderkey").agg(F.bool_and((F.col("lower") <= F.col("prob") + 1e-9) & (F.col("prob") <= F.col("upper") + 1e-9)).alias("inside"))
+    bounds = f.bounds("total", 0.05)
+    open_mass = bounds.groupBy("l_orderkey").agg(F.max(F.col("upper") - F.col("lower")).alias("open"))
+    met = f.distribution("total").join(bounds, ["l_orderkey", "val"], "left").join(open_mass, "l_orderkey", "left")
+    lower, upper = F.coalesce("lower", F.lit(0.0)), F.coalesce("upper", "open", F.lit(1.0))
+    inside = (lower <= F.col("prob") + 1e-9) & (F.col("prob") <= upper + 1e-9)
+    return shown(met.select("l_orderkey", "val", "prob", inside.alias("inside")))
 
 
 @query("influence_topk", f"SELECT l_orderkey, round(top, 6) AS influence FROM (SELECT l_orderkey, max(others) AS top FROM (SELECT a.l_orderkey, a.n, product(1 - b.p) AS others FROM (SELECT l_orderkey, {P['lineitem']} AS p, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS n FROM lineitem) a JOIN (SELECT l_orderkey, {P['lineitem']} AS p, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey) AS n FROM lineitem) b ON a.l_orderkey = b.l_orderkey AND a.n <> b.n GROUP BY 1, 2) q GROUP BY 1) z ORDER BY top DESC, l_orderkey LIMIT 10")
@@ -743,9 +934,14 @@ def _(s, d):
     return shown(sqlfront.uncertain_sql(s, "SELECT l_orderkey, SUM(l_quantity) AS total FROM items WHERE l_returnflag = 'R' GROUP BY l_orderkey").joint())
 
 
-@query("sample_estimate")
+@query("sample_estimate", f"SELECT *, true AS close FROM ({O.by_worlds(NATIONS, ['n_regionkey'], {'val': 's'})}) q")
 def _(s, d):
-    return nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey")).sampled("total", 500, 42)
+    """Draws against the exact distribution: each estimate within five standard errors (and one draw)."""
+    f = nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey"))
+    drawn = f.sampled("total", 500, 42).select("n_regionkey", "val", F.col("prob").alias("estimate"))
+    met = f.distribution("total").join(drawn, ["n_regionkey", "val"], "left")
+    gap = F.abs(F.coalesce("estimate", F.lit(0.0)) - F.col("prob"))
+    return shown(met.select("n_regionkey", "val", "prob", (gap <= 5 * F.sqrt(F.col("prob") * (1 - F.col("prob")) / 500) + 1 / 500).alias("close")))
 
 
 @query("min_turn_pmf", O.shown(O.survival(f"SELECT conv_id, CAST(turn AS BIGINT) AS v, {P['conversations']} AS p FROM conversations", ["conv_id"]), "conv_id, val"))
@@ -860,3 +1056,104 @@ def _(s, d):
     rows = with_tid(with_p(s, d, "customer"), "customer")
     laws = VariableTable.boolean(rows, "tid", "p").validate()
     return laws.annotate(rows.select("c_custkey", "tid"), "tid").select("c_custkey").confidence().select("c_custkey", rnd("confidence", 6).alias("confidence"))
+
+
+# --- further methods end to end ---------------------------------------------------------------------------------------------------------
+
+GCD = register_monoid("GCD", np.gcd, 0, idempotent=True)
+
+
+@query("own_monoid", O.shown(f"{O.worlds(items('true'), ['l_orderkey'])} SELECT l_orderkey, val, sum(mass) AS prob FROM (SELECT l_orderkey, w, list_reduce(list_prepend(CAST(0 AS BIGINT), coalesce(list(v) FILTER (WHERE (w >> i) & 1 = 1), [])), lambda a, b: gcd(a, b)) AS val, product(CASE WHEN (w >> i) & 1 = 1 THEN p ELSE 1 - p END) AS mass FROM x GROUP BY l_orderkey, w) q GROUP BY l_orderkey, val", "l_orderkey, val"))
+def _(s, d):
+    """A monoid that is registered by a user, here the greatest common divisor of quantities, through the whole engine."""
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity")
+    return shown(f.group_by("l_orderkey").agg(x=("GCD", "l_quantity")).distribution("x"))
+
+
+register_semiring("PARITY", np.bitwise_xor, np.bitwise_and)
+
+
+@query("own_semiring", f"SELECT nk, CAST(odd AS BIGINT) AS val, round(CASE odd WHEN 1 THEN (1 - x) / 2 ELSE (1 + x) / 2 END, 6) AS prob FROM (SELECT nk, product(1 - 2 * p) AS x FROM (SELECT c_nationkey AS nk, {P['customer']} AS p FROM customer UNION ALL SELECT s_nationkey, {P['supplier']} FROM supplier) q GROUP BY 1) z, (SELECT unnest([0, 1]) AS odd) o")
+def _(s, d):
+    """Presences of a semiring of a user's own, integers modulo two: whether a nation has an odd number of members."""
+    part = lambda name, c: AnnotatedFrame(uncertain(s, d, name, "true", c).alias(nk=c).bare, semiring="PARITY")
+    both = part("customer", "c_nationkey").union(part("supplier", "s_nationkey")).project(["nk"])
+    return shown(AnnotatedFrame(both.df.withColumnRenamed(ANN, "x").withColumn(ANN, E.const(1)), {"x": "PRESENCE"}, "PARITY").distribution("x"))
+
+
+@query("certain_semantics", "SELECT 'set' AS semantics, CAST(l_returnflag AS VARCHAR) AS flag, CAST(min(l_quantity) AS BIGINT) AS val, 1.0::DOUBLE AS prob FROM lineitem GROUP BY 2 UNION ALL SELECT 'bag', l_returnflag, CAST(sum(l_quantity * l_linenumber) AS BIGINT), 1.0 FROM lineitem GROUP BY 2")
+def _(s, d):
+    """Certain tables as annotated ones: presences of a set under MIN, multiplicities of a bag under SUM."""
+    rows = read(s, d, "lineitem").select(F.col("l_returnflag").alias("flag"), "l_quantity", "l_linenumber")
+    as_set = AnnotatedFrame.deterministic(rows.select("flag", "l_quantity").distinct()).group_by("flag").agg(val=("MIN", "l_quantity")).distribution("val")
+    as_bag = AnnotatedFrame.deterministic(rows.groupBy("flag", "l_quantity").agg(F.sum("l_linenumber").cast("long").alias("n")), True, "n").group_by("flag").agg(val=("SUM", "l_quantity")).distribution("val")
+    return as_set.select(F.lit("set").alias("semantics"), "flag", "val", "prob").union(as_bag.select(F.lit("bag"), "flag", "val", "prob"))
+
+
+@query("tree_nodes", "SELECT n_regionkey, kind, CAST(CASE kind WHEN 'total' THEN 1 ELSE count(*) END AS BIGINT) AS nodes FROM nation, (SELECT unnest(['total', 'act', 'var']) AS kind) k GROUP BY 1, 2")
+def _(s, d):
+    """The decomposition tree as rows: a sum of independent nations is one node over a weighted variable each."""
+    f = nations(s, d).group_by("n_regionkey").agg(total=("SUM", "n_nationkey"))
+    return f.tree("total").groupBy("n_regionkey", "kind").agg(F.count("*").alias("nodes"))
+
+
+@query("capped_sum", f"{O.worlds(items('true'), ['l_orderkey'])} SELECT l_orderkey, round(sum(mass), 6) AS confidence FROM w WHERE s <= 40 GROUP BY 1 HAVING sum(mass) >= {O.KEEP}")
+def _(s, d):
+    """SUM against a constant: masses above it gather in one value."""
+    f = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_quantity").group_by("l_orderkey").agg(total=("SUM", "l_quantity"))
+    there = AnnotatedFrame(f.df.withColumn(ANN, E.cond(F.col("total"), "<=", E.const(40))).drop("total"))
+    return shown(there.confidence(), "confidence")
+
+
+@query("boolean_only", O.values([(1, 0, False, 0.125), (1, 7, True, 0.875)], ["k", "val", "present", "prob"]))
+def _(s, d):
+    """Boolean presences under SUM: three producers of one value count once after they are merged."""
+    rows = inline(s, [(1, 7, 0.5, 1), (1, 7, 0.5, 2), (1, 7, 0.5, 3)], "k long, v long, p double, tid long")
+    merged = AnnotatedFrame.independent(rows, semiring="B", allow_unlawful=True).select("k", "v").project(["k", "v"])
+    return shown(merged.group_by("k").agg(val=("SUM", "v")).joint())
+
+
+_cases = [("one table, MIN", "one table", "MIN", 1000, 1, False, 10), ("star, COUNT", "star", "COUNT", 1000, 1, False, 10), ("one table, large SUM", "one table", "SUM", 10_000_000, 1000, False, 10), ("chain, SUM", "chain", "SUM", 1000, 1, False, 100), ("chain, long", "chain", "SUM", 1000, 1, False, 100_000), ("certain", "chain", "SUM", 1000, 1, True, 10)]
+
+
+@query("strategy_choice", O.values([("one table, MIN", "closed form"), ("star, COUNT", "vectors"), ("one table, large SUM", "moments"), ("chain, SUM", "kernel"), ("chain, long", "bounds"), ("certain", "plain")], ["name", "strategy"]))
+def _(s, d):
+    shapes = dict(verdict_cases())
+    return s.createDataFrame([(n, strategy.choose(shapes[q], m, k, v, c, t).name) for n, q, m, k, v, c, t in _cases], "name string, strategy string")
+
+
+@query("strategy_run", f"SELECT 'vectors' AS strategy, l_orderkey, val, prob FROM ({O.shown(O.count_inversion(items('true'), ['l_orderkey']), 'l_orderkey, val')}) a UNION ALL SELECT 'kernel', l_orderkey, val, prob FROM ({O.shown(O.count_inversion(items('true'), ['l_orderkey']), 'l_orderkey, val')}) b UNION ALL SELECT 'closed form', l_orderkey, val, prob FROM ({O.shown(O.survival(items('true'), ['l_orderkey']), 'l_orderkey, val')}) c")
+def _(s, d):
+    """The verdict on a query's shape picks the plan that runs: vectors for COUNT, closed form for MIN; for a shape that is not
+    tractable the kernel, which here must agree."""
+    rows, shapes = with_tid(with_p(s, d, "lineitem"), "lineitem"), dict(verdict_cases())
+    out = None
+    for shape, monoid in (("one table", "COUNT"), ("chain", "COUNT"), ("one table", "MIN")):
+        way = strategy.choose(shapes[shape], monoid, 1000, 1, tokens_per_tuple=100)
+        part = shown(strategy.run_independent(rows, ["l_orderkey"], monoid, "l_quantity", way)).select(F.lit(way.name).alias("strategy"), "l_orderkey", "val", "prob")
+        out = part if out is None else out.union(part)
+    return out
+
+
+def _union_items_sql() -> str:
+    """By characteristic functions: given how many sources a supplier has (0, 1, 2), its items are independent."""
+    of = {0: "(1 - a) * (1 - b)", 1: "(a * (1 - b) + (1 - a) * b)", 2: "a * b"}
+    parts = [f"sum(0.5 * ln(greatest(pow(1 - p + p * cos({n} * th), 2) + pow(p * sin({n} * th), 2), 1e-300))) AS r{n}, sum(atan2(p * sin({n} * th), 1 - p + p * cos({n} * th))) AS h{n}" for n in (1, 2)]
+    re = f"({of[0]} + {of[1]} * exp(r1) * cos(h1) + {of[2]} * exp(r2) * cos(h2))"
+    im = f"({of[1]} * exp(r1) * sin(h1) + {of[2]} * exp(r2) * sin(h2))"
+    return O.shown(f"""WITH t AS (SELECT l_orderkey, l_suppkey, {P['lineitem']} AS p, {P['supplier']} AS a, 1 - {P['supplier']} AS b FROM lineitem JOIN supplier ON l_suppkey = s_suppkey),
+ n AS (SELECT l_orderkey, CAST(2 * count(*) AS BIGINT) AS m FROM t GROUP BY 1), j AS (SELECT *, unnest(range(CAST(0 AS BIGINT), m + 1)) AS j FROM n), w AS (SELECT *, 2 * pi() * j / (m + 1) AS th FROM j),
+ f AS (SELECT l_orderkey, l_suppkey, j, m, any_value(a) AS a, any_value(b) AS b, {', '.join(parts)} FROM t JOIN w USING (l_orderkey) GROUP BY 1, 2, 3, 4),
+ g AS (SELECT l_orderkey, j, m, sum(0.5 * ln(greatest(pow({re}, 2) + pow({im}, 2), 1e-300))) AS lr, sum(atan2({im}, {re})) AS ph FROM f GROUP BY 1, 2, 3), k AS (SELECT *, unnest(range(CAST(0 AS BIGINT), m + 1)) AS val FROM g)
+ SELECT l_orderkey, val, avg(exp(lr) * cos(ph - 2 * pi() * j * val / (m + 1))) AS prob FROM k GROUP BY 1, 2""", "l_orderkey, val")
+
+
+@query("union_join_items", _union_items_sql())
+def _(s, d):
+    """Two sources of suppliers, merged, joined with all lineitems and counted per order: an order's items share the variables
+    of their suppliers."""
+    sup = with_p(s, d, "supplier").select("s_suppkey", "p")
+    r = AnnotatedFrame.independent(sup.withColumn("tid", F.xxhash64(F.lit("R"), "s_suppkey"))).select("s_suppkey")
+    other = AnnotatedFrame.independent(sup.select("s_suppkey", (1 - F.col("p")).alias("p")).withColumn("tid", F.xxhash64(F.lit("S"), "s_suppkey"))).select("s_suppkey")
+    t = uncertain(s, d, "lineitem", "true", "l_orderkey", "l_suppkey").alias(s_suppkey="l_suppkey")
+    return shown(r.union(other).project(["s_suppkey"]).join(t, ["s_suppkey"]).group_by("l_orderkey").agg(n=("COUNT", None)).distribution("n"))
