@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from uncertain_agg.functions import expr as E
 from uncertain_agg.operators import baselines, closed_form
+from uncertain_agg.operators import frame as frame_module
 from uncertain_agg.operators.frame import ANN, AnnotatedFrame, UnsupportedNegation, compare, nested
 from uncertain_agg.plans import ir, strategy
 from uncertain_agg.plans.hierarchy import Atom, Query
@@ -102,10 +103,62 @@ def test_refusals(spark, r):
         assert_unique(r.union(r))
 
 
-def test_packed_limit(spark):
-    many = spark.range(10_001).select(F.lit(1).alias("g"), F.col("id").alias("v"), F.lit(0.5).alias("p"), F.col("id").alias("tid"))
+def test_packed_limit(spark, monkeypatch):
+    """Groups beyond a packed cell: refused where expressions are needed, exact where one aggregate is asked for."""
+    monkeypatch.setattr(frame_module, "PACKED_MAX_TERMS", 10_000)
+    many = spark.range(12_001).select(F.lit(1).alias("g"), (F.col("id") % 3).alias("v"), F.lit(0.5).alias("p"), F.col("id").alias("tid"))
+    grouped = AnnotatedFrame.independent(many).select("g", "v").group_by("g").agg(x=("SUM", "v"), n=("COUNT", None), low=("MIN", "v"))
     with pytest.raises(PySparkException, match="closed forms"):
-        AnnotatedFrame.independent(many).select("g", "v").group_by("g").agg(x=("SUM", "v")).distribution("x").collect()
+        grouped.joint().collect()
+    for column, mean in (("x", 6000.0), ("n", 6000.5)):
+        got = grouped.distribution(column).collect()
+        assert abs(sum(r.prob for r in got) - 1) < 1e-9 and abs(sum(r.val * r.prob for r in got) - mean) < 1e-6
+    assert [(r.val, round(r.prob, 12)) for r in grouped.distribution("low").collect() if r.prob > 1e-12] == [(0, 1.0)]
+    merged = AnnotatedFrame.independent(many).select("g").project(["g"])
+    assert merged.confidence().first().confidence == 1.0
+
+
+def test_large_groups_that_share_variables(spark, monkeypatch):
+    monkeypatch.setattr(frame_module, "LONG_FROM", 3)
+    left = AnnotatedFrame.independent(rows(spark, [(k, 0.5, k) for k in range(4)], "k long, p double, tid long")).select("k")
+    right = AnnotatedFrame.independent(rows(spark, [(1, i % 4, 0.5, 100 + i) for i in range(9)], "g long, k long, p double, tid long")).select("g", "k")
+    f = left.join(right, ["k"]).group_by("g").agg(n=("COUNT", None))
+    long = {r.val: r.prob for r in f.distribution("n").collect()}
+    monkeypatch.setattr(frame_module, "LONG_FROM", 100)
+    packed = {r.val: r.prob for r in f.distribution("n").collect()}
+    assert long.keys() == packed.keys() and all(abs(long[v] - packed[v]) < 1e-12 for v in long)
+
+
+def test_vectors_do_not_depend_on_the_order_of_rows(spark):
+    """The same parts, hence the same bits, whatever task has which rows and however often it runs."""
+    df = spark.range(3000).select((F.col("id") % 2).alias("g"), (F.col("id") % 37 - 5).alias("v"), ((F.col("id") * 7 % 89 + 1) / 100).alias("p"))
+    one = {r.g: (r.low, r.masses) for r in closed_form.sum_vectors(df, ["g"], "v", part_terms=50).collect()}
+    two = {r.g: (r.low, r.masses) for r in closed_form.sum_vectors(df.orderBy(F.desc("id")).repartition(7), ["g"], "v", part_terms=50).collect()}
+    whole = {r.g: (r.low, r.masses) for r in closed_form.sum_vectors(df, ["g"], "v").collect()}
+    assert one == two
+    for g in (0, 1):
+        assert one[g][0] == whole[g][0] and max(abs(a - b) for a, b in zip(one[g][1], whole[g][1], strict=True)) < 1e-12
+        assert abs(sum(one[g][1]) - 1) < 1e-9
+    empty = closed_form.aggregate_pmf(df.where("false"), [], "SUM", "v")
+    assert [(r.val, r.prob) for r in empty.collect()] == [(0, 1.0)]
+    assert [(r.val, r.prob) for r in closed_form.aggregate_pmf(df.where("false"), [], "MIN", "v").collect()] == [(None, 1.0)]
+
+
+def test_strategies_that_run(spark):
+    df = rows(spark, [(1, 3, 0.5, 1), (1, 4, 0.25, 2)], "g long, v long, p double, tid long")
+    for name in ("vectors", "kernel"):
+        got = strategy.run_independent(df, ["g"], "SUM", "v", strategy.Strategy(name, ""))
+        assert {r.val: round(r.prob, 12) for r in got.collect()} == {0: 0.375, 3: 0.375, 4: 0.125, 7: 0.125}
+    assert strategy.run_independent(df, ["g"], "SUM", "v", strategy.Strategy("plain", "")).collect()[0].val == 7
+    assert "upper" in strategy.run_independent(df, ["g"], "SUM", "v", strategy.Strategy("bounds", "")).columns
+    with pytest.raises(ValueError, match="no strategy"):
+        strategy.run_independent(df, ["g"], "SUM", "v", strategy.Strategy("other", ""))
+
+
+def test_worlds_are_counted_before_they_are_made(spark):
+    df = AnnotatedFrame.independent(rows(spark, [(i, 0.5, i) for i in range(200)], "v long, p double, tid long"))
+    with pytest.raises(RuntimeError, match="worlds"):
+        df.select("v").to_worlds()
 
 
 def test_alternatives_exclude_each_other(spark):

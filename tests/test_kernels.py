@@ -11,7 +11,8 @@ from uncertain_agg.functions import dtree as D
 from uncertain_agg.functions import expr as E
 from uncertain_agg.functions import pmf as P
 from uncertain_agg.functions.algebra import BOOLEAN, COUNT, MAX, MIN, MONOIDS, NATURAL, PROD, SUM, UnlawfulPair, laws, pair, register_monoid, register_semiring
-from uncertain_agg.functions.pmf import Pmf
+from uncertain_agg.functions.pmf import BudgetExceeded, Pmf, binomial, grid_of_terms
+from uncertain_agg.sources import generator
 
 
 def random_pmf(rng, n=6, low=-3, high=9):
@@ -190,3 +191,68 @@ def test_impossible_condition():
 
 def test_monoids_registered():
     assert {"SUM", "COUNT", "MIN", "MAX", "PROD"} <= MONOIDS.keys()
+
+
+def test_all_worlds_at_once():
+    """Subset sums and minima, elimination and compilation agree; so do few and many bits done at once."""
+    for monoid in ("SUM", "COUNT", "MIN", "MAX"):
+        for seed in range(3):
+            e, laws = generator.expression(seed, generator.Shape(9, 25, 0, 3, 3, 40, monoid))
+            want = dict(D.Compiler(laws).distribution(e[2]).items())
+            found = [D.lattice_pmf(e[2], laws), D.lattice_pmf(e[2], laws, low_bits=4)]
+            if monoid in ("MIN", "MAX"):
+                found.append(D.extreme_pmf(e[2], laws))
+            for pmf in found:
+                got = dict(pmf.items())
+                assert all(abs(got.get(v, 0.0) - want.get(v, 0.0)) < 1e-12 for v in got.keys() | want.keys())
+
+
+def test_elimination_beyond_enumeration():
+    """A chain of 60 variables of which no two neighbours may be there: a linear recurrence gives the same."""
+    p = 0.3
+    none = D.absence_by_elimination({frozenset((i, i + 1)) for i in range(59)}, dict.fromkeys(range(60), p))
+    off, on = 1 - p, p
+    for _ in range(59):
+        off, on = (off + on) * (1 - p), off * p
+    assert abs(none - off - on) < 1e-12
+    with pytest.raises(BudgetExceeded):
+        D.absence_by_elimination({frozenset((i, j)) for i in range(30) for j in range(i)}, dict.fromkeys(range(30), p), widest=10)
+
+
+def test_draws_are_plain_arithmetic():
+    import duckdb
+
+    got = duckdb.sql(f"SELECT s, t, {generator.draw_sql('s', '1', 't', '2', '0')} FROM (SELECT unnest(range(5)) AS s) a, (SELECT unnest(range(7)) AS t) b").fetchall()
+    assert all(x == generator.draw(s, 1, t, 2, 0) for s, t, x in got) and len({x for *_, x in got}) == 35
+
+
+def test_grid_of_repeated_signed_terms():
+    """Counted terms of both signs against all worlds of them."""
+    from itertools import product as worlds
+
+    law = [(3, 0.2, 0.5, 2), (-2, 0.4, 0.1, 1), (0, 0.3, 0.3, 3), (5, 0.0, 1.0, 1), (1, 1.0, 0.0, 2)]
+    v, up, down, n = (np.array(x) for x in zip(*law))
+    low, masses = grid_of_terms(v, up, counts=n, down=down)
+    want = {}
+    terms = [(a, b, c) for a, b, c, k in law for _ in range(k)]
+    for steps in worlds((1, 0, -1), repeat=len(terms)):
+        mass, total = 1.0, 0
+        for s, (a, b, c) in zip(steps, terms):
+            mass *= b if s > 0 else c if s < 0 else 1 - b - c
+            total += s * a
+        want[total] = want.get(total, 0.0) + mass
+    assert all(abs(masses[k - low] - p) < 1e-12 for k, p in want.items() if p > 0)
+    assert abs(binomial(1000, 0.3).sum() - 1) < 1e-12 and abs(binomial(1000, 0.3) @ np.arange(1001) - 300) < 1e-9
+
+
+def test_joint_of_capped_sums():
+    laws = {i: Pmf.bernoulli(0.3 + 0.001 * i) for i in range(200)}
+    total = E.msum("SUM", [("a", "SUM", ("v", i), 1 + i % 3) for i in range(200)])
+    some = ("?", ">=", E.msum("SUM", [("a", "SUM", ("v", i), 1) for i in range(0, 200, 9)]), ("c", 3))
+    both = D.joint((total, some), laws)
+    alone = dict(D.Compiler(laws).distribution(total).items())
+    seen = {}
+    for (v, _), p in both.items():
+        seen[v] = seen.get(v, 0.0) + p
+    assert all(abs(seen.get(v, 0.0) - p) < 1e-12 for v, p in alone.items())
+    assert abs(sum(p for (_, s), p in both.items() if s) - float(D.Compiler(laws).distribution(some).masses[-1])) < 1e-12

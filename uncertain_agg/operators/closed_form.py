@@ -100,7 +100,7 @@ def sum_vectors(df: DataFrame, keys: list[str], value: str | None, p: str = "p",
     return _vectors(df.select(*keys, v.alias("__v"), F.col(p).cast("double").alias("__up"), F.lit(0.0).alias("__down")), keys, part_terms, max_support)
 
 
-def signed_vector(df: DataFrame, value: str, plus: str, minus: str, keys: list[str] | None = None, part_terms: int = 4096, max_support: int = 20_000_000) -> DataFrame:
+def signed_vector(df: DataFrame, value: str, plus: str, minus: str, part_terms: int = 4096, max_support: int = 20_000_000, keys: list[str] | None = None) -> DataFrame:
     """keys, low, masses: the sum of independent rows that add their value with probability plus, take it off with
     probability minus, else do nothing."""
     return _vectors(df.select(*(keys or []), F.col(value).cast("long").alias("__v"), F.col(plus).cast("double").alias("__up"), F.col(minus).cast("double").alias("__down")), keys or [], part_terms, max_support)

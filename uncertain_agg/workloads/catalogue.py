@@ -356,7 +356,7 @@ def _(s, d):
     share = lambda name: F.sum(F.when(F.col("segment") == name, F.col("share")).otherwise(0.0))
     rows = candidate_shares(s, d, "true").groupBy("tid", F.col("nation").cast("long").alias("nation")).agg(F.first("l_quantity").alias("l_quantity"), F.round(share("FURNITURE"), 9).alias("plus"), F.round(share("HOUSEHOLD"), 9).alias("minus"))
     rows = rows.where("plus > 0 OR minus > 0").drop("tid").withColumn("nation", F.explode(F.array("nation", F.lit(-1).cast("long"))))
-    ahead = closed_form.signed_vector(rows, "l_quantity", "plus", "minus", ["nation"])
+    ahead = closed_form.signed_vector(rows, "l_quantity", "plus", "minus", keys=["nation"])
     upper = F.when(F.col("low") + F.size("masses") > 0, F.slice("masses", F.greatest(F.lit(1), 1 - F.col("low")).cast("int"), F.size("masses"))).otherwise(F.array(F.lit(0.0)))
     mass = ahead.select("nation", F.least(F.lit(1.0), F.aggregate(upper, F.lit(0.0), lambda a, x: a + x)).alias("prob"))
     return mass.select("nation", F.explode(F.array(F.struct(F.lit("furniture >= household").alias("comparison"), rnd("prob", 6).alias("prob")), F.struct(F.lit("household > furniture").alias("comparison"), rnd(1 - F.col("prob"), 6).alias("prob")))).alias("x")).select("nation", "x.*")
