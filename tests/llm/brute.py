@@ -119,20 +119,23 @@ def within(a, b, most):
     return row.get(len(b), far) <= most
 
 
-def line_dedup(docs, most=1, min_chars=20):
-    """(doc_id, class_id, n_lines, removed line numbers, n_links) of each document."""
+def line_dedup(docs, most=1, min_chars=20, short=False):
+    """(doc_id, class_id, n_lines, removed line numbers, n_links) of each document; short: shorter lines that are not blank are
+    judged by equal texts alone."""
+    judged = lambda x: len(x) >= min_chars or (short and blank_words(x))
     place = lambda d, i: ((d is not None, d or 0), i)
     first = {}
     for d, text in docs:
         for i, line in enumerate((text or "").split("\n")):
-            if len(line) >= min_chars:
+            if judged(line):
                 first[line] = min(first.get(line, place(d, i)), place(d, i))
-    links = {x: [y for y in first if y != x and within(x, y, most)] for x in first}
+    long = [x for x in first if len(x) >= min_chars]
+    links = {x: [y for y in long if y != x and within(x, y, most)] if len(x) >= min_chars else [] for x in first}
     out = []
     for d, text in docs:
         lines, gone, n, least = (text or "").split("\n"), [], 0, [d]
         for i, line in enumerate(lines):
-            if len(line) >= min_chars:
+            if judged(line):
                 n += len(links[line])
                 least += [first[x][0][1] if first[x][0][0] else None for x in (line, min(links[line], key=first.get, default=line))]
                 if first[line] < place(d, i) or any(first[y] < first[line] for y in links[line]):
@@ -229,3 +232,27 @@ def bad_pages(pages, docs, labels, ending=3, buckets=8192):
         shown = html.unescape(re.sub(r"(?s)<[^>]*>", " ", shown))
         out.append(int(sum(weight(bucket(w)) for w in blank_words(shown)) > 0))
     return out
+
+
+def similar_components(docs, width=5, least=0.8):
+    """The smallest doc_id of each document's component, by the similarity of sets of word shingles."""
+    sets = []
+    for _, text in docs:
+        w = blank_words(lower(text))
+        sets.append({tuple(w[i : i + width]) for i in range(max(1, len(w) - width + 1))} if w else set())
+    root = list(range(len(docs)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i in range(len(docs)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if sets[i] == sets[j] or (both and both >= least * (len(sets[i]) + len(sets[j]) - both)):
+                root[max(find(i), find(j))] = min(find(i), find(j))
+    low = {}
+    for i, (d, _) in enumerate(docs):
+        low[find(i)] = min(d, low.get(find(i), d))
+    return [low[find(i)] for i in range(len(docs))]

@@ -37,12 +37,12 @@ def test_toxicity(spark, tiny, staged):
 
 def test_lines(staged):
     before = rows(staged[1])
-    assert sorted(rows(staged[2])) == sorted(brute.line_dedup_text(before))
+    assert sorted(rows(staged[2])) == sorted(brute.line_dedup_text(before, short=True))
 
 
 def test_near_copies(staged):
     before = rows(staged[2])
-    want = sorted((d, t) for (d, t), (_, _, c) in zip(before, brute.components([(d, brute.fingerprint(t)) for d, t in before])) if d == c)
+    want = sorted((d, t) for (d, t), c in zip(before, brute.similar_components(before)) if d == c)
     assert sorted(rows(staged[3])) == want
 
 
