@@ -90,21 +90,25 @@ def plain_docs(docs: DataFrame, *more: str) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").cast("binary").alias("text"), *more)
 
 
+#: Keys of up to HUB_ROWS rows are never hubs, and no round has over MOST_HUBS of them (16 bytes each to broadcast).
+HUB_ROWS, MOST_HUBS = 4096, 20_000
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Connected components of edges (a, b: long) as (node, root); root is the smallest node of the component.
 
     Alternating large-star and small-star rounds.  Every round keeps at most the edges it was given, minima are
-    combined before the shuffle, and a hub's rows meet it in a sort-merge join, which AQE deals out when it is skewed.
+    combined before the shuffle, and the rows of hubs meet their minimum where they are (see ``_with_least``).
     Only a row count and a checksum reach the driver.
     """
     now = materialize(edges.where("a != b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     mark = _mark(now)
     for _ in range(max_rounds):
+        bar = max(HUB_ROWS, 2 * mark[0] // MOST_HUBS)
         both = now.select(F.col("u").alias("x"), F.col("v").alias("y")).union(now.select("v", "u"))
-        low = both.groupBy("x").agg(F.min("y").alias("y")).select("x", F.least("x", "y").alias("m"))
-        large = both.where("y > x").join(low.hint("merge"), "x").select(F.col("y").alias("u"), F.col("m").alias("v")).where("u != v").distinct()
+        large = _with_least(both, "x", "y", bar).where("y > x").select(F.col("y").alias("u"), F.least("x", "m").alias("v")).where("u != v").distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least.hint("merge"), "u").where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        small = _with_least(large, "u", "v", bar).where("v != m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         after = materialize(small.union(least.select("u", F.col("m").alias("v"))).distinct(), "edges")
         discard(now)
         now, before, mark = after, mark, _mark(after)
@@ -113,6 +117,15 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")
 
 
+def _with_least(rows: DataFrame, key: str, value: str, bar: int) -> DataFrame:
+    """The rows with m, the least value of their key.  Keys of more than ``bar`` rows are broadcast with their m, so that
+    their rows stay where they are: at most rows / bar keys, which components() holds to MOST_HUBS.  Others are joined."""
+    least = rows.groupBy(key).agg(F.min(value).alias("m"), F.count("*").alias("n"))
+    hubs = F.broadcast(least.where(F.col("n") > bar).select(key, "m"))
+    rest = rows.join(hubs, key, "left_anti").join(least.where(F.col("n") <= bar).select(key, "m").hint("merge"), key)
+    return rest.unionByName(rows.join(hubs, key))
+
+
 def _mark(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
