@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tests.llm import brute
-from uncertain_agg.llm import common, decontaminate, exchange, lines, lm_score, mixing, quality, shingles, simhash, substring, tokens, toxicity, urls
+from uncertain_agg.llm import decontaminate, exchange, lines, lm_score, mixing, quality, shingles, simhash, substring, tokens, toxicity, urls
 from uncertain_agg.llm.common import components
 from uncertain_agg.llm.exchange import unpack_docs
 
@@ -114,8 +114,7 @@ def test_keep_one(spark, odd):
     assert kept.count() == len(want)
 
 
-def test_components_with_hubs(spark, monkeypatch):
-    monkeypatch.setattr(common, "HUB_ROWS", 20)
+def test_components_with_hubs(spark):
     edges = [(500, i) for i in range(1000, 1200)] + [(i, 7000 - i) for i in range(1000, 1100)] + [(5990, i) for i in range(300, 340)]
     edges += [(1, 2), (2, 3), (8000, 8000)] + [(9000 + i, 9500) for i in range(30)]
     root = {}
