@@ -30,6 +30,8 @@ from pyspark.sql import functions as F
 from .common import materialize, plain_docs
 
 BUCKETS = 1 << 18
+#: Features of a block of documents in training, 2 MB an array.
+BLOCK = 1 << 18
 _ENDS = re.compile(r"[.!?\n。]+")
 _TOKEN = re.compile(r"\w+")
 
@@ -134,21 +136,27 @@ def _select(counts: np.ndarray, n: np.ndarray, most: int) -> np.ndarray:
 def _train(feature: np.ndarray, sizes: np.ndarray, times: np.ndarray, n_sentences: np.ndarray, y: np.ndarray, k: int, steps: int) -> dict:
     """Adam on the noisy-or likelihood; same result on every run.  feature: of all distinct sentences in turn, which have
     ``sizes`` features and occur ``times`` times; n_sentences: distinct sentences of each document."""
-    sentence_of = np.repeat(np.arange(len(sizes), dtype=np.int32), sizes)
-    doc_of = np.repeat(np.arange(len(n_sentences), dtype=np.int32), n_sentences)
+    y, n = y.astype(float), len(n_sentences)
+    # documents go in blocks of bounded size, so that what a step needs besides the features stays small
+    to_sentence, to_feature = (np.concatenate(([0], np.cumsum(x, dtype=np.int64))) for x in (n_sentences, sizes))
+    cuts = np.flatnonzero(np.diff(to_feature[to_sentence] // BLOCK, prepend=-1))
+    blocks = list(zip(cuts.tolist(), [*cuts[1:].tolist(), n], strict=True)) if n else []
     theta = np.zeros(k + 2)
     theta[k], theta[k + 1] = -5.0, np.log(0.02)
     m, v = np.zeros_like(theta), np.zeros_like(theta)
-    y, n = y.astype(float), len(n_sentences)
     for t in range(1, steps + 1):
-        z = np.clip(theta[k] + np.bincount(sentence_of, theta[feature], len(doc_of)), -30, 30)
-        soft = times * np.logaddexp(0, z)  # minus log of the complement
-        leak = np.exp(min(theta[k + 1], -0.8))
-        away = np.bincount(doc_of, soft, n) + leak  # minus log P(clean)
-        ratio = np.where(y > 0, -1.0 / np.expm1(np.maximum(away, 1e-9)), 1.0)  # gradient of the loss by `away`
-        ratio = np.clip(ratio, -1e4, 1.0) / n
-        g_z = ratio[doc_of] * times / (1 + np.exp(-z))
-        grad = np.concatenate((np.bincount(feature, g_z[sentence_of], k), [g_z.sum(), ratio.sum() * leak]))
+        leak, grad = np.exp(min(theta[k + 1], -0.8)), np.zeros_like(theta)
+        for d, e in blocks:
+            s, o = slice(*to_sentence[[d, e]]), slice(*to_feature[to_sentence[[d, e]]])
+            sentence_of, doc_of = np.repeat(np.arange(s.stop - s.start), sizes[s]), np.repeat(np.arange(e - d), n_sentences[d:e])
+            z = np.clip(theta[k] + np.bincount(sentence_of, theta[feature[o]], len(doc_of)), -30, 30)
+            soft = times[s] * np.logaddexp(0, z)  # minus log of the complement
+            away = np.bincount(doc_of, soft, e - d) + leak  # minus log P(clean)
+            ratio = np.where(y[d:e] > 0, -1.0 / np.expm1(np.maximum(away, 1e-9)), 1.0)  # gradient of the loss by `away`
+            ratio = np.clip(ratio, -1e4, 1.0) / n
+            g_z = ratio[doc_of] * times[s] / (1 + np.exp(-z))
+            grad[:k] += np.bincount(feature[o], g_z[sentence_of], k)
+            grad[k:] += g_z.sum(), ratio.sum() * leak
         grad[:k] += 1e-6 * theta[:k]
         m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad * grad
         theta -= 0.1 * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
