@@ -50,6 +50,15 @@ def test_holds(spark, theta):
         assert seen(f.holds("total", theta, c)) == seen(by_kernel(f).holds("total", theta, c))
 
 
+def test_holds_up_to_a_constant(spark):
+    f = frame(spark, [r for r in ROWS if r[1] >= 0]).group_by("k").agg(total=("SUM", "v"))
+    for c in (0, 3, 9, 100):
+        want = seen(by_kernel(f).holds("total", "<=", c))
+        assert seen(f.holds("total", "<=", c)) == want
+        rows = f.origin[0].df
+        assert seen(closed_form.sum_at_most(rows, ["k"], "v", c, PROB, most_terms=1)) == want
+
+
 def test_holds_makes_no_expressions(spark, no_kernel):
     assert frame(spark).group_by("k").agg(total=("SUM", "v")).holds("total", "<=", 3).count() == 4
 
