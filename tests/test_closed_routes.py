@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from uncertain_agg.functions.pmf import BudgetExceeded, grid_of_terms
 from uncertain_agg.operators import baselines, closed_form
 from uncertain_agg.operators.frame import ANN, PROB, AnnotatedFrame
 
@@ -113,3 +115,24 @@ def test_conditions_on_large_groups(spark):
     mass, mean = closed_form.conditioned_pmf(large, ["k"], "v", "g").agg(F.sum("prob"), F.sum(F.col("prob") * F.col("val"))).first()
     assert abs(mass - 1) < 1e-9 and abs(mean - large.agg(F.sum(F.col("v") * F.col("p"))).first()[0]) < 1e-3
     assert PROB
+
+
+def test_long_supports_are_windows():
+    """A vector beyond the bound keeps the window around its mean: the same masses there, nothing that counts outside."""
+    rng = np.random.default_rng(8)
+    values, p = rng.integers(-3, 40, 900), rng.uniform(0, 1, 900)
+    down, counts = rng.uniform(0, 1, 900) * (1 - p), rng.integers(1, 9, 900)
+    for less in (None, down):
+        low, whole = grid_of_terms(values, p, 20_000_000, counts, less)
+        at, part = grid_of_terms(values, p, len(whole) // 2, counts, less)
+        assert len(part) < len(whole) // 2 and at > low
+        assert np.abs(whole[at - low : at - low + len(part)] - part).max() < 1e-15 and abs(part.sum() - 1) < 1e-11
+    with pytest.raises(BudgetExceeded):
+        grid_of_terms(values, p, 5000, counts)
+
+
+def test_parts_meet_in_windows(spark):
+    df = spark.range(6000).select((F.col("id") % 50 + 1).alias("v"), ((F.col("id") * 37 % 99 + 1) / 100).alias("p"))
+    whole = {r.val: r.prob for r in closed_form.sum_pmf(df, [], "v").where("prob > 1e-12").collect()}
+    part = {r.val: r.prob for r in closed_form.sum_pmf(df, [], "v", part_terms=400, max_support=80_000).where("prob > 1e-12").collect()}
+    assert len(whole) > 1000 and max(abs(whole.get(v, 0) - part.get(v, 0)) for v in {*whole, *part}) < 1e-14
