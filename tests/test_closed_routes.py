@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from uncertain_agg.functions.pmf import BudgetExceeded, grid_of_terms
-from uncertain_agg.operators import baselines, closed_form
+from uncertain_agg.operators import baselines, closed_form, distributed
 from uncertain_agg.operators.frame import ANN, PROB, AnnotatedFrame
 
 ROWS = [("a", 3, 0.5, 1), ("a", 3, 0.25, 2), ("a", 7, 0.4, 3), ("a", 9, 1.0, 4), ("b", 2, 0.3, 5), ("b", -4, 0.6, 6), ("c", 8, 0.0, 7), (None, 1, 0.2, 8), (None, 5, 0.9, 9)]
@@ -136,3 +136,13 @@ def test_parts_meet_in_windows(spark):
     whole = {r.val: r.prob for r in closed_form.sum_pmf(df, [], "v").where("prob > 1e-12").collect()}
     part = {r.val: r.prob for r in closed_form.sum_pmf(df, [], "v", part_terms=400, max_support=80_000).where("prob > 1e-12").collect()}
     assert len(whole) > 1000 and max(abs(whole.get(v, 0) - part.get(v, 0)) for v in {*whole, *part}) < 1e-14
+
+
+def test_waves_of_components(spark):
+    """Components branch apart, below any budget of a task, and meet in the group's distribution."""
+    one = AnnotatedFrame.independent(spark.createDataFrame([(g, k, 0.3 + k / 20, 100 * k + ord(g)) for g in "ab" for k in range(6)], "g string, k long, p double, tid long")).select("g", "k")
+    two = AnnotatedFrame.independent(spark.createDataFrame([(i % 6, 3 + i, 0.1 + i / 30, 5000 + i) for i in range(20)], "k long, v long, p double, tid long")).select("k", "v")
+    joined = one.join(two, ["k"])
+    want = seen(joined.group_by("g").agg(x=("SUM", "v")).distribution("x"))
+    for limits in ({}, {"max_nodes": 3, "branches": 4}):
+        assert seen(distributed.component_waves(distributed.long_terms(joined, ["g"], "SUM", "v"), ["g"], "SUM", **limits)) == want
