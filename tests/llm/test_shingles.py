@@ -8,6 +8,7 @@ import corpus_pipeline
 
 from tests.llm import brute
 from tests.llm.test_operators import frame
+from uncertain_agg.llm import shingles
 
 
 def kept(rows, width=5, least=0.8):
@@ -56,3 +57,14 @@ def test_repeated_rows_and_no_ids(spark):
     got = corpus_pipeline.drop_near_copies(spark, frame(spark, rows), "")
     assert sorted(((r.doc_id, r.text) for r in got.collect()), key=repr) == [(7, text), (None, "another one")]
     assert corpus_pipeline.drop_near_copies(spark, frame(spark, []), "").collect() == []
+
+
+def test_fingerprints_link_too(spark, monkeypatch):
+    """Texts within two bits are one component although none of their five-word shingles agree."""
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    prints = {a: 0b1011, b: 0b1000, c: 1 << 40 | 1 << 50 | 1 << 60}
+    signed = shingles.signatures(frame(spark, [(1, a), (2, b), (3, c)]), 5).select("doc_id", "own", "node", "keys")
+    fps = spark.createDataFrame([(1, prints[a]), (2, prints[b]), (3, prints[c])], "doc_id long, fp long")
+    monkeypatch.setattr(shingles, "signatures", lambda docs, width: signed.join(fps, "doc_id").select("doc_id", "own", "node", "fp", "keys"))
+    got = shingles.keep_one(frame(spark, [(1, a), (2, b), (3, c)])).collect()
+    assert sorted(r.doc_id for r in got) == [1, 3]
