@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 from uncertain_agg.functions.pmf import BudgetExceeded, grid_of_terms
 from uncertain_agg.operators import baselines, closed_form, distributed
 from uncertain_agg.operators.frame import ANN, PROB, AnnotatedFrame
+from uncertain_agg.workloads import catalogue
 
 ROWS = [("a", 3, 0.5, 1), ("a", 3, 0.25, 2), ("a", 7, 0.4, 3), ("a", 9, 1.0, 4), ("b", 2, 0.3, 5), ("b", -4, 0.6, 6), ("c", 8, 0.0, 7), (None, 1, 0.2, 8), (None, 5, 0.9, 9)]
 
@@ -146,3 +147,10 @@ def test_waves_of_components(spark):
     want = seen(joined.group_by("g").agg(x=("SUM", "v")).distribution("x"))
     for limits in ({}, {"max_nodes": 3, "branches": 4}):
         assert seen(distributed.component_waves(distributed.long_terms(joined, ["g"], "SUM", "v"), ["g"], "SUM", **limits)) == want
+
+
+def test_shared_multiplicities(spark, tiny):
+    """Items that share a supplier's multiplicity: no expressions, and the same rows as by annotated tables."""
+    got = catalogue.QUERIES["union_join_items"](spark, tiny)
+    assert "Python" not in got._jdf.queryExecution().toString() and "Arrow" not in got._jdf.queryExecution().toString()
+    assert seen(got) == seen(catalogue.union_join_items_annotated(spark, tiny))
