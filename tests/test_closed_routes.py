@@ -46,6 +46,27 @@ def test_min_and_max_makes_no_expressions(spark, no_kernel):
     assert frame(spark).group_by("k").agg(low=("MIN", "v"), high=("MAX", "v")).joint().count()
 
 
+def test_bounds(spark):
+    """Groups of one leaf by closed forms, longer ones expanded: the same rows as by expressions alone."""
+    rows = [*ROWS, *((None, v, p, 10 + v) for v, p in ((2, 1.0), (6, 0.5))), *(("long", v % 5, 0.3 + v / 100, 100 + v) for v in range(24))]
+    for monoid in ("SUM", "COUNT"):
+        f = frame(spark, rows).group_by("k").agg(x=(monoid, "v" if monoid == "SUM" else None))
+        order = lambda df: sorted(((r.k, r.val, r.steps, round(r.lower, 9), round(r.upper, 9)) for r in df.collect() if r.upper > 1e-12), key=repr)
+        got = order(f.bounds("x", 0.05))
+        assert got == order(by_kernel(f).bounds("x", 0.05))
+        assert {k for k, _, steps, *_ in got if steps > 1} == {"long"}
+        met = f.bounded_distribution("x", 0.05)
+        assert seen(met.select("k", "val", "prob")) == seen(f.distribution("x"))
+        limits = {(k, v): (lower, upper) for k, v, _, lower, upper in got}
+        for r in met.where("prob > 1e-12").collect():
+            assert r.lower - 1e-9 <= r.prob <= r.upper + 1e-9
+            assert (round(r.lower, 9), round(r.upper, 9)) == limits.get((r.k, r.val), (0.0, round(r.upper, 9)))
+
+
+def test_bounds_of_small_groups_make_no_expressions(spark, no_kernel):
+    assert frame(spark).group_by("k").agg(x=("SUM", "v")).bounds("x").count()
+
+
 @pytest.mark.parametrize("theta", ["=", "<>", "<", "<=", ">", ">="])
 def test_holds(spark, theta):
     f = frame(spark).group_by("k").agg(total=("SUM", "v"))
