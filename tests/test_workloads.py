@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from uncertain_agg.operators import closed_form, distributed
 from uncertain_agg.operators.frame import AnnotatedFrame, compare
+from uncertain_agg.plans.hierarchy import tractability
 from uncertain_agg.sources.tables import with_p, with_tid
 from uncertain_agg.workloads import catalogue, metrics
 
@@ -50,3 +51,21 @@ def test_growth_is_linear_for_whole_numbers(spark, small):
     rows = {r.n: (r.whole_support, r.real_support) for r in catalogue.QUERIES["pmf_growth"](spark, small).collect()}
     assert [rows[n][0] for n in (4, 8, 12, 16)] == [15, 81, 291, 413] and [rows[n][1] for n in (4, 8, 12, 16)] == [16, 256, 4096, 65536]
     assert metrics.growth([(2, 4.0), (4, 16.0), (8, 64.0)]) == pytest.approx(2.0)
+
+
+def test_verdicts_of_orders():
+    assert not tractability(catalogue.order_query([("1", "fA sF q0", False), ("2", "fA sF q1", False), ("3", "fB sF q0", True)])).tractable
+    assert tractability(catalogue.order_query([("1", "fA sO q0", False), ("2", "fA sO q0", False), ("3", "fB sO q1", True)])).tractable
+    assert not tractability(catalogue.order_query([("1", "fA sO q0", False), ("1", "fA sO q0", True)])).tractable  # a table twice
+    crossing = [("1", "fA sO q0"), ("2", "fA sF q0"), ("3", "fB sO q1")]  # the status crosses the flag, and is in the head of the whole alone
+    assert tractability(catalogue.order_query([(*a, False) for a in crossing])).tractable
+    assert not tractability(catalogue.order_query([(*a, True) for a in crossing])).tractable
+
+
+def test_verdicts_read_a_table(spark, tiny):
+    assert any(f.endswith("lineitem.parquet") for f in catalogue.QUERIES["hierarchy_verdicts"](spark, tiny).inputFiles())
+
+
+def test_named_verdicts():
+    got = {name: tractability(q).tractable for name, q in catalogue.verdict_cases()}
+    assert [n for n, t in got.items() if not t] == ["chain", "self-join", "nested chain"] and len(got) == 9
