@@ -62,8 +62,9 @@ def test_verdicts_of_orders():
     assert not tractability(catalogue.order_query([(*a, True) for a in crossing])).tractable
 
 
-def test_verdicts_read_a_table(spark, tiny):
-    assert any(f.endswith("lineitem.parquet") for f in catalogue.QUERIES["hierarchy_verdicts"](spark, tiny).inputFiles())
+@pytest.mark.parametrize("name", ["hierarchy_verdicts", "gen_source"])
+def test_reads_lineitem(spark, tiny, name):
+    assert any(f.endswith("lineitem.parquet") for f in catalogue.QUERIES[name](spark, tiny).inputFiles())
 
 
 def test_named_verdicts():
