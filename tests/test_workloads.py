@@ -62,7 +62,7 @@ def test_verdicts_of_orders():
     assert not tractability(catalogue.order_query([(*a, True) for a in crossing])).tractable
 
 
-@pytest.mark.parametrize("name", ["hierarchy_verdicts", "gen_source", "exp_const", "exp_const_checked"])
+@pytest.mark.parametrize("name", ["hierarchy_verdicts", "gen_source", "exp_const", "exp_const_checked", "bound_and_work"])
 def test_reads_lineitem(spark, tiny, name):
     assert any(f.endswith("lineitem.parquet") for f in catalogue.QUERIES[name](spark, tiny).inputFiles())
 
